@@ -10,7 +10,7 @@ from .common import lower_ascii
 # Fixed value: a word, with A-Z still in place (they are lower-cased after the split).
 WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 WINDOW = 10
-#: Windows of the items up to which their hashes travel with the plan and their texts by broadcast.
+#: Windows of the items up to which a set of their hashes travels with the plan and their texts by broadcast.
 MAX_BROADCAST_WINDOWS = 200_000
 
 
@@ -29,16 +29,46 @@ def _with_hashes(df: DataFrame, window: int) -> DataFrame:
     return df
 
 
-def _span_hash(length: int, at: str) -> str:
-    """SQL for the hash of `length` words from place `at` on, from the hashes of powers of two."""
+def _span_hash(length: int, at: str, first: str | None = None) -> str:
+    """SQL for the hash of `length` words from place `at` on, from the hashes of powers of two.
+
+    first: what stands for the longest power's element at `at`. Where a lambda runs over that array
+    it must be the lambda's own variable, or the optimiser may inline the array into the lambda.
+    """
     parts, done = [], 0
     for bit in reversed(range(length.bit_length())):
         if length >> bit & 1:
-            parts.append(f"get(h{1 << bit}, {at} + {done})")
+            parts.append(first if first and not done else f"get(h{1 << bit}, {at} + {done})")
             done += 1 << bit
     return f"xxhash64({length}, {', '.join(parts)})"
 
 
+def _longest(length: int) -> str:
+    return f"h{1 << length.bit_length() - 1}"
+
+
+def _hash_set(hashes: list[int]) -> list[int]:
+    """A set of hashes as words of 64 bits, at least 64 bits for each member."""
+    words_ = 1
+    while words_ < len(hashes):
+        words_ *= 2
+    bits = [0] * words_
+    for h in hashes:
+        for probe in (0, 1):
+            at = ((h & (2**64 - 1)) >> (32 * probe)) & (64 * words_ - 1) & 0x7FFFFFFF
+            bits[at >> 6] |= 1 << (at & 63)
+    return [b - (1 << 64) if b >> 63 else b for b in bits]
+
+
+def _in_set(bits: list[int], hash_sql: str) -> str:
+    """SQL: may the hash be in the set? Two probes; the set is one constant of the plan."""
+    literal = f"cast(split('{','.join(map(str, bits))}', ',') as array<bigint>)"
+    mask = (64 * len(bits) - 1) & 0x7FFFFFFF
+    probe = lambda shift: f"(CAST(shiftrightunsigned(q, {shift}) & {mask}L AS INT))"
+    bit = lambda shift: f"(shiftrightunsigned(get({literal}, shiftright({probe(shift)}, 6)), {probe(shift)} & 63) & 1L) = 1L"
+    return f"exists(array({hash_sql}), q -> {bit(0)} AND {bit(32)})"
+
+
 def item_windows(items: DataFrame, window: int = WINDOW, id_col: str = "item_id", text_col: str = "text") -> DataFrame:
     """Distinct windows of the items: win, len, hash, item_ids. Items without words have none."""
     base = items.select(F.col(id_col).alias("item_id"), words(F.col(text_col)).alias("words")).filter(F.size("words") > 0)
@@ -71,17 +101,17 @@ def scan(
     """
     row = F.struct(*[docs[c] for c in docs.columns]) if carry else F.lit(None).cast("string")
     windows = item_windows(items, window)
-    lengths = {r.len: [] for r in windows.select("len").distinct().collect()}
     n = windows.count()
     small = n <= max_broadcast
-    if small:
-        for r in windows.select("len", "hash").distinct().collect():
-            lengths[r.len].append(r.hash)
-    base = _with_hashes(docs.select(F.monotonically_increasing_id().alias("uid"), "doc_id", row.alias("row"), words(F.col("text")).alias("words")), max([1, *lengths]))
-    parts = []
-    for length, hashes in sorted(lengths.items()):
-        test = f"{_span_hash(length, 'i')} IN ({', '.join(f'{h}L' if h > -(2**63) else f'bigint({h})' for h in hashes)})" if small else "true"
-        parts.append(f"array_compact(transform(h1, (x, i) -> CASE WHEN i <= size(words) - {length} AND {test} THEN named_struct('place', i, 'len', {length}) END))")
+    lengths = sorted(r.len for r in windows.select("len").distinct().collect())
+    held = _hash_set([r.hash for r in windows.select("hash").distinct().collect()]) if small else None
+    base = _with_hashes(
+        docs.select(F.monotonically_increasing_id().alias("uid"), "doc_id", row.alias("row"), words(F.col("text")).alias("words")), max([1, *lengths])
+    )
+    parts = [
+        f"array_compact(transform({_longest(length)}, (x, i) -> CASE WHEN i <= size(words) - {length}{' AND ' + _in_set(held, _span_hash(length, 'i', 'x')) if small else ''} THEN named_struct('place', i, 'len', {length}) END))"
+        for length in lengths
+    ]
     cand = f"concat({', '.join(parts)})" if parts else "cast(array() as array<struct<place:int,len:int>>)"
     found = base.select("uid", "doc_id", "row", F.size("words").cast("long").alias("n_words"), F.expr(cand).alias("cand"), "words")
     each = found.select("uid", "doc_id", "row", "n_words", F.explode_outer("cand").alias("c"), "words").select(

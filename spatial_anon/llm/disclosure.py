@@ -54,9 +54,13 @@ def _starts(df: DataFrame, found: str, between: str, out: str) -> DataFrame:
     at = lambda i: (i / c).cast("int")
     df = df.withColumn(
         out,
-        F.transform(
-            adv,
-            lambda x, i: F.get(F.col(cp), at(i)) + F.aggregate(F.slice(F.col(adv), at(i) * c + 1, F.pmod(i, c)), F.lit(0), add) + F.char_length(F.get(F.col(between), i)),
+        # Named outside the lambda too, so that the optimiser does not inline it there.
+        F.when(
+            F.size(cp) >= 0,
+            F.transform(
+                adv,
+                lambda x, i: F.get(F.col(cp), at(i)) + F.aggregate(F.slice(F.col(adv), at(i) * c + 1, F.pmod(i, c)), F.lit(0), add) + F.char_length(F.get(F.col(between), i)),
+            ),
         ),
     )
     return df.drop(adv, cs, cp)

@@ -71,7 +71,8 @@ def scan_licenses(
         f"named_struct('id', '{i.replace(chr(39), chr(92) + chr(39))}', 'n', {n}, 'grams', array({', '.join(f'{g}L' if g > -(2**63) else f'bigint({g})' for g in grams)}))"
         for i, n, grams in known
     )
-    base = docs.select(F.col(id_col).alias("doc_id"), F.posexplode(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n")).alias("line_no", "line"), F.monotonically_increasing_id().alias("uid"))
+    rows = docs.select(F.monotonically_increasing_id().alias("uid"), F.col(id_col).alias("doc_id"), F.split(F.coalesce(F.col(text_col), F.lit("")), "\n").alias("lines"))
+    base = rows.select("uid", "doc_id", F.posexplode("lines").alias("line_no", "line"))
     grams = base.select("uid", "doc_id", "line_no", normalised_words(F.col("line")).alias("w")).select(
         "uid", "doc_id", "line_no", bigrams(F.col("w")).alias("g")
     )
