@@ -2,14 +2,22 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def queries():
-    return {}
+from pyspark.sql import DataFrame, SparkSession
 
+from spatial_anon.plans import methods, surface
 
-def oracle_sql():
-    return {}
 
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    assert surface  # registers its queries beside those of methods
+    return dict(methods.QUERIES)
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+
+def oracle_sql() -> dict[str, str]:
+    return dict(methods.SQL)
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The ordered clustering of the smoke workload: a mapping with a region for each site."""
+    return methods.bichrom_map(spark, sf_dir, 1000, 20, 5)[2]
