@@ -127,16 +127,21 @@ register("q_members_array", q(PART, select="SELECT group_id, list(user_id ORDER
 )
 
 # Windows.
-W = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
+def by_customer():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
 _W = "OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey"
 register("q_win_rank", "SELECT o_orderkey, row_number() OVER w AS rn, rank() OVER v AS rk, dense_rank() OVER v AS dr FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey), v AS (PARTITION BY o_custkey ORDER BY o_orderpriority)")(
-    lambda s, d: table(s, d, "orders").select("o_orderkey", F.row_number().over(W).cast("bigint").alias("rn"), *[f().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).cast("bigint").alias(n) for f, n in ((F.rank, "rk"), (F.dense_rank, "dr"))])
+    lambda s, d: table(s, d, "orders").select("o_orderkey", F.row_number().over(by_customer()).cast("bigint").alias("rn"), *[f().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).cast("bigint").alias(n) for f, n in ((F.rank, "rk"), (F.dense_rank, "dr"))])
 )
-register("q_win_lag", f"SELECT o_orderkey, lag(o_orderkey) {_W}) AS prev, lead(o_orderkey) {_W}) AS nxt FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.lag("o_orderkey").over(W).alias("prev"), F.lead("o_orderkey").over(W).alias("nxt")))
-register("q_win_running_min", f"SELECT o_orderkey, min(o_totalprice) {_W} ROWS UNBOUNDED PRECEDING) AS low FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.min("o_totalprice").over(W.rowsBetween(Window.unboundedPreceding, 0)).alias("low")))
-register("q_win_forward", f"SELECT o_orderkey, max(o_totalprice) {_W} ROWS BETWEEN CURRENT ROW AND {K - 1} FOLLOWING) AS high FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.max("o_totalprice").over(W.rowsBetween(0, K - 1)).alias("high")))
+register("q_win_lag", f"SELECT o_orderkey, lag(o_orderkey) {_W}) AS prev, lead(o_orderkey) {_W}) AS nxt FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.lag("o_orderkey").over(by_customer()).alias("prev"), F.lead("o_orderkey").over(by_customer()).alias("nxt")))
+register("q_win_running_min", f"SELECT o_orderkey, min(o_totalprice) {_W} ROWS UNBOUNDED PRECEDING) AS low FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.min("o_totalprice").over(by_customer().rowsBetween(Window.unboundedPreceding, 0)).alias("low")))
+register("q_win_forward", f"SELECT o_orderkey, max(o_totalprice) {_W} ROWS BETWEEN CURRENT ROW AND {K - 1} FOLLOWING) AS high FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.max("o_totalprice").over(by_customer().rowsBetween(0, K - 1)).alias("high")))
 register("q_win_range", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderkey RANGE BETWEEN 1000 PRECEDING AND CURRENT ROW) AS near FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.count(F.lit(1)).over(Window.partitionBy("o_custkey").orderBy("o_orderkey").rangeBetween(-1000, 0)).alias("near")))
-register("q_win_ntile", f"SELECT o_orderkey, ntile(4) {_W}) AS quarter FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.ntile(4).over(W).cast("bigint").alias("quarter")))
+register("q_win_ntile", f"SELECT o_orderkey, ntile(4) {_W}) AS quarter FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.ntile(4).over(by_customer()).cast("bigint").alias("quarter")))
 
 # Sort, top-k, sets.
 register("q_topk_regions", q(BK, select="SELECT site_id, area FROM mapping ORDER BY area DESC, site_id LIMIT 5"))(lambda s, d: bichrom_map(s, d)[2].select("site_id", "area").orderBy(F.desc("area"), "site_id").limit(5))
