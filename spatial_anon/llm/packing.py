@@ -12,9 +12,8 @@ whose fill is a power of two are not padded; these few lengths are looked up bes
 
 from __future__ import annotations
 
-import re
 import zlib
-from bisect import bisect_left
+from array import array
 from collections import deque
 from collections.abc import Iterator
 
@@ -30,17 +29,28 @@ SENTENCE_PENALTY = 4.0
 TOKEN_PENALTY = 32.0
 #: Tokens whose cuts are chosen together, and words kept with their ids.
 BLOCK_TOKENS = 1 << 17
-CACHE_WORDS = 400_000
+CACHE_WORDS = 1_000_000
 
-_SENTENCE = re.compile(r"[.!?]\s|\n")
-_AMBIGUOUS = re.compile(r"\s\s|^\s|\s\Z")
+#: Sentence ends are cuts at most once in so many tokens; short sequences are tried only where more padding would be saved.
+SPACING = 48
+SHORT = 32
+
+# White space besides blank and line feed.
+_RARE_SPACE = "\t\r\x0b\x0c\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"
+
+
+def _byte_of() -> dict[str, int]:
+    """Byte spelt by each character of a byte-level vocabulary: printable ones by themselves, the rest from U+0100 on."""
+    shown = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]
+    return {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in shown)}
 
 
 class Encoder:
     """Token ids of whole texts, with the ids of space-separated pieces kept.
 
     The vocabulary's pre-tokeniser never joins what a single space separates, so a text without
-    runs of white space, and none at its ends, is encoded piece by piece.
+    runs of white space, and none at its ends, is encoded piece by piece. New pieces go to a faster
+    engine over the same ranks if it agrees with the tokenizer on a probe.
     """
 
     def __init__(self, path: str):
@@ -49,29 +59,48 @@ class Encoder:
         self.whole = Tokenizer.from_file(path)
         self.whole.encode_special_tokens = True
         self.kept: dict[str, bytes] = {}
-        # Bytes of each id: a byte-level vocabulary spells one byte by one character.
         vocab = self.whole.get_vocab()
-        self.widths = np.zeros(max(vocab.values()) + 1, np.int64)
+        size = max(vocab.values()) + 1
+        self.ends, self.starts = np.zeros(size, bool), np.zeros(size, bool)
         for token, i in vocab.items():
-            self.widths[i] = len(token)
-
-    def _ids(self, texts: list[str]) -> list[bytes]:
-        found = self.whole.encode_batch_fast(texts, add_special_tokens=False)
-        return [np.asarray(e.ids, "<u4").tobytes() for e in found]
+            self.ends[i] = token[-1:] in ".!?\u010a"  # U+010A spells a line feed, U+0120 a blank
+            self.starts[i] = token[:1] in "\u0120\u010a" or token == "\u010a"
+        self.fast = self._fast(path, vocab)
+
+    def _fast(self, path: str, vocab: dict[str, int]):
+        import json
+
+        import tiktoken
+        from spatial_anon._tokenizer_assets import PATTERN
+
+        with open(path, encoding="utf-8") as f:
+            special = {t["content"] for t in json.load(f).get("added_tokens", [])}
+        byte = _byte_of()
+        try:
+            ranks = {bytes(map(byte.__getitem__, t)): i for t, i in vocab.items() if t not in special}
+            found = tiktoken.Encoding("ranks", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
+            probe = "".join(map(chr, range(9, 1200))) + " Of the étaient schön <|endoftext|> it's 12,345.67  \n\n x\r\n\ty !!!"
+            return found if found(probe) == self.whole.encode(probe, add_special_tokens=False).ids else None
+        except (KeyError, ValueError):
+            return None
+
+    def _ids(self, text: str) -> bytes:
+        found = self.fast(text) if self.fast else self.whole.encode(text, add_special_tokens=False).ids
+        return array("I", found).tobytes()
 
     def encode(self, text: str) -> np.ndarray:
         if not text:
             return np.empty(0, "<u4")
-        if _AMBIGUOUS.search(text) or " " not in text:
-            return np.frombuffer(self._ids([text])[0], "<u4")
+        words = text.count(" ") + text.count("\n")
+        if not words or len(text.split()) != words + 1 or any(map(text.__contains__, _RARE_SPACE)):
+            return np.frombuffer(self._ids(text), "<u4")
         first, *rest = text.split(" ")
-        if len(self.kept) > CACHE_WORDS:
-            self.kept.clear()
         kept = self.kept
-        new = [w for w in dict.fromkeys(rest) if w not in kept]
-        if new:
-            kept.update(zip(new, self._ids([" " + w for w in new]), strict=True))
-        return np.frombuffer(self._ids([first])[0] + b"".join(map(kept.__getitem__, rest)), "<u4")
+        if len(kept) > CACHE_WORDS:
+            kept.clear()
+        for w in set(rest).difference(kept):
+            kept[w] = self._ids(" " + w)
+        return np.frombuffer(self._ids(first) + b"".join(map(kept.__getitem__, rest)), "<u4")
 
 
 _ENCODERS: dict[str, Encoder] = {}
@@ -103,10 +132,11 @@ def choose_cuts(positions: np.ndarray, penalties: np.ndarray, length: int = LENG
             queue.popleft()
         i = queue[0]
         cost = length - here + value[i]
-        for p in powers:
-            x = place.get(here - p)
-            if x is not None and best[x] <= cost:
-                cost, i = best[x], x
+        if length - here + pos[i] > SHORT:
+            for p in powers:
+                x = place.get(here - p)
+                if x is not None and best[x] <= cost:
+                    cost, i = best[x], x
         best[j] = cost + pen[j]
         back[j] = i
         value[j] = best[j] + here
@@ -119,27 +149,15 @@ def choose_cuts(positions: np.ndarray, penalties: np.ndarray, length: int = LENG
     return cuts[::-1]
 
 
-def _sentence_cuts(text: str, ids: np.ndarray, widths: np.ndarray) -> np.ndarray:
-    """Token positions right after the ends of sentences; widths: bytes of each token id."""
-    ends = [m.end() - (m.group()[-1] == " ") for m in _SENTENCE.finditer(text)]
-    if not ends:
-        return np.empty(0, np.int64)
-    if not text.isascii():
-        parts, last = [], 0
-        for e in ends:
-            parts.append(len(text[last:e].encode("utf-8", "surrogatepass")))
-            last = e
-        ends = np.cumsum(parts)
-    reached = np.cumsum(widths[ids])
-    at = np.searchsorted(reached, ends)
-    at = np.minimum(at, len(reached) - 1)
-    return np.unique(at[reached[at] == np.asarray(ends)] + 1)
+def _sentence_cuts(ids: np.ndarray, enc: Encoder) -> np.ndarray:
+    """Token places right after the ends of sentences, one in SPACING tokens at most."""
+    at = np.flatnonzero(enc.ends[ids[:-1]] & enc.starts[ids[1:]]) + 1
+    return at[np.unique(at // SPACING, return_index=True)[1]]
 
 
 def pack_partition(rows: Iterator[tuple[int | None, str | None]], path: str, base: int, length: int = LENGTH) -> Iterator[tuple]:
     """Pieces of the documents of one partition, in order: the rows of pack()."""
     enc = encoder(path)
-    widths = enc.widths
     step = max(1, min(128, length // 16))
     docs: list[list] = []  # doc_id, ids, tokens of it that are placed already
     cuts: list[np.ndarray] = []
@@ -184,7 +202,7 @@ def pack_partition(rows: Iterator[tuple[int | None, str | None]], path: str, bas
         n = len(ids)
         marks = np.full(n + 1, np.inf)
         if n > 1:
-            marks[_sentence_cuts(text, body, widths)] = SENTENCE_PENALTY
+            marks[_sentence_cuts(body, enc)] = SENTENCE_PENALTY
         marks[0] = np.inf
         marks[n] = 0.0
         # Any token may end a sequence, at a price; few places suffice where sentences are short.
