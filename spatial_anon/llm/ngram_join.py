@@ -14,25 +14,28 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import staged
 
 SHINGLE = 5
-#: A shingle is called frequent if tasks together report it in so many texts.
-FREQUENT = 1000
+#: A shingle is called frequent if tasks together report it in so many texts, or in more where too
+#: many would be: which ones are called so decides the work, never the result.
+FREQUENT = 6
+MAX_FREQUENT = 1 << 22
 #: Classes of frequent shingles, and the set size up to which each shingle is a key by itself.
 CLASSES = 32
 SINGLES_UP_TO = 60
 #: Bits of the filters sent to all tasks; fixed, whatever the input.
-FILTER_BITS = 1 << 26
+FILTER_BITS = 1 << 27
 #: Keys with more members than this first link members to a few of them only.
 WHOLE_KEY = 8
 
 _U = np.uint64
-_SPACE = np.zeros(256, bool)
-_SPACE[[32, 9, 10, 11, 12, 13]] = True
+#: Hashes of words seen by this process.
+_WORDS: dict[bytes, int] = {}
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -43,18 +46,14 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 def shingle_set(data: bytes) -> np.ndarray:
     """Sorted distinct shingle hashes of a UTF-8 text."""
-    b = np.frombuffer(data.strip(), np.uint8)
-    if not len(b):
+    pieces = data.lower().split()  # bytes: only A-Z change, and only blanks of ASCII part words
+    if not pieces:
         return np.empty(0, _U)
-    solid = ~_SPACE[b]
-    edge = np.flatnonzero(np.diff(np.concatenate(([False], solid, [False])).view(np.int8)))
-    start, end = edge[::2], edge[1::2]
-    low = b.astype(_U)
-    low[(b >= 65) & (b <= 90)] += _U(32)
-    # A word's hash is the sum of the mixed (byte, place in the word): equal words are equal anywhere.
-    at = (np.arange(len(b)) - np.repeat(start, np.diff(np.append(start, len(b))))).astype(_U)
-    terms = np.where(solid, _mix(low + at * _U(0x9E3779B97F4A7C15)), _U(0))
-    words = _mix(np.add.reduceat(terms, start) + (end - start).astype(_U))
+    if len(_WORDS) > 1_000_000:
+        _WORDS.clear()
+    for w in set(pieces).difference(_WORDS):
+        _WORDS[w] = xxhash.xxh3_64_intdigest(w)
+    words = np.fromiter(map(_WORDS.__getitem__, pieces), _U, len(pieces))
     if len(words) < SHINGLE:
         out = words[:1]
         for w in words[1:]:
@@ -64,8 +63,9 @@ def shingle_set(data: bytes) -> np.ndarray:
     out = words[:n].copy()
     for j in range(1, SHINGLE):
         out = out * _U(0x2545F4914F6CDD1D) + words[j : j + n]
-        out = _mix(out)
-    return np.unique(out)
+    out = _mix(out)
+    out.sort()
+    return out[np.concatenate(([True], out[1:] != out[:-1]))]
 
 
 def _signature(s: np.ndarray) -> tuple[int, int]:
@@ -291,7 +291,13 @@ def _cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     yield pa.record_batch(list(map(pa.array, (sa[i], sb[i], n[i], sa[j], sb[j], n[j]))), names=["a1", "a2", "an", "b1", "b2", "bn"])
 
 
-def _wanted_sets(filter_bytes):
+#: Share of the hash range whose shingles are compared first.
+SLICE = 5
+
+
+def _wanted_sets(filter_bytes, sliced: bool):
+    """Sets of texts in the filter; sliced: only their shingles in the first part of the hash range."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         filt = np.frombuffer(filter_bytes.value, np.uint8)
         seen: set[tuple[int, int]] = set()
@@ -308,7 +314,7 @@ def _wanted_sets(filter_bytes):
                 seen.add(sig)
                 a.append(sig[0])
                 b.append(sig[1])
-                sets.append(_signed(s))
+                sets.append(_signed(s[: np.searchsorted(s, _U(2**64 // SLICE))] if sliced else s))
             if a:
                 yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["s1", "s2", "shingles"])
 
@@ -366,25 +372,39 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     tagged = staged(base.mapInArrow(_task_counts, "kind int, doc_id bigint, n bigint, sa bigint, sb bigint"), "shingles")
     rows = tagged.filter("kind = 0").select("doc_id", "n", "sa", "sb")
     classes = rows.filter("n > 0").groupBy("sa", "sb").agg(F.min("doc_id").alias("rep"))
-    frequent = tagged.filter("kind = 1").groupBy("doc_id").agg(F.sum("n").alias("df")).filter(F.col("df") >= FREQUENT).select("doc_id")
-    filt = _filter_of(frequent, "doc_id")
+    counted = tagged.filter("kind = 1").groupBy("doc_id").agg(F.sum("n").alias("df")).filter(F.col("df") >= FREQUENT)
+    counted = staged(counted, "frequent")
+    threshold, held = FREQUENT, 0
+    for r in counted.groupBy(F.floor(F.log2("df")).alias("power")).agg(F.count(F.lit(1)).alias("c")).orderBy(F.desc("power")).collect():
+        held += r.c
+        if held > MAX_FREQUENT:
+            threshold = 1 << r.power + 1
+            break
+    filt = _filter_of(counted.filter(F.col("df") >= threshold).select("doc_id"), "doc_id")
     entries = base.select("text").mapInArrow(_entry_batches(filt), "key bigint, sa bigint, sb bigint, ns int")
     found = staged(
         entries.repartition("key").sortWithinPartitions("key", "ns", "sa", "sb").mapInArrow(_candidates, "kind int, key bigint, a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int, small boolean"),
         "candidates",
     )
-    pairs = ["a1", "a2", "b1", "b2"]
+    pairs = ["a1", "a2", "an", "b1", "b2", "bn"]
+
+    def with_sets(c: DataFrame, sliced: bool) -> DataFrame:
+        """Pairs with their sets as x and y; only sets that a pair names leave their task."""
+        ends = c.select("a1").union(c.select("b1"))
+        sets = base.select("text").mapInArrow(_wanted_sets(_filter_of(ends, "a1"), sliced), "s1 bigint, s2 bigint, shingles array<bigint>").dropDuplicates(["s1", "s2"])
+        if sliced:
+            sets = staged(sets, "slices")
+        x = sets.select(F.col("s1").alias("a1"), F.col("s2").alias("a2"), F.col("shingles").alias("x"))
+        y = sets.select(F.col("s1").alias("b1"), F.col("s2").alias("b2"), F.col("shingles").alias("y"))
+        return c.join(x, ["a1", "a2"]).join(y, ["b1", "b2"])
 
     def verify(candidates: DataFrame) -> DataFrame:
-        # 100 * shared >= 80 * union
-        linked = 9 * F.size(F.array_intersect("x", "y")) >= 4 * (F.size("x") + F.size("y"))
         c = staged(candidates.select(*pairs).distinct(), "pairs")
-        ends = c.select(F.col("a1").alias("s1"), F.col("a2").alias("s2")).union(c.select("b1", "b2")).distinct()
-        wanted = _filter_of(ends, "s1")
-        sets = staged(base.select("text").mapInArrow(_wanted_sets(wanted), "s1 bigint, s2 bigint, shingles array<bigint>").join(ends, ["s1", "s2"], "left_semi"), "sets")
-        x = sets.select(F.col("s1").alias("a1"), F.col("s2").alias("a2"), F.col("shingles").alias("x")).dropDuplicates(["a1", "a2"])
-        y = sets.select(F.col("s1").alias("b1"), F.col("s2").alias("b2"), F.col("shingles").alias("y")).dropDuplicates(["b1", "b2"])
-        return staged(c.join(x, ["a1", "a2"]).join(y, ["b1", "b2"]).filter(linked).select(*pairs), "links")
+        shared = F.size(F.array_intersect("x", "y"))
+        # 100 * shared >= 80 * union leaves at most a ninth of nx + ny unshared; so many in a slice decide against.
+        likely = 9 * (F.size("x") + F.size("y") - 2 * shared) <= F.col("an") + F.col("bn")
+        c = staged(with_sets(c, True).filter(likely).select(*pairs), "likely")
+        return staged(with_sets(c, False).filter(9 * shared >= 4 * (F.size("x") + F.size("y"))).select(*pairs), "links")
 
     node = lambda p: F.struct(F.col(f"{p}1").alias("s1"), F.col(f"{p}2").alias("s2"))
     links = verify(found.filter("kind = 0"))
