@@ -434,4 +434,4 @@ def keep_one_of_each(docs: DataFrame) -> DataFrame:
     row = F.struct(*[docs[c] for c in docs.columns])
     rows = docs.select(row.alias("row"), F.col("doc_id").alias("kept_id"))
     kept = rows.join(comps, "kept_id", "left_semi")
-    return kept.union(rows.filter("kept_id is null")).select("row.*")
+    return kept.unionByName(rows.filter("kept_id is null")).select("row.*")
