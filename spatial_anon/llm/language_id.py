@@ -16,8 +16,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Bounds of the training sample: texts for each language, code points of a text to be eligible.
-TRAIN_PER_LANGUAGE = 1500
-TRAIN_MAX_CHARS = 20_000
+TRAIN_PER_LANGUAGE = 400
+TRAIN_MAX_CHARS = 10_000
 MAX_LANGUAGES = 64
 ORDERS = (1, 2, 3, 4)
 SLOTS = 1 << 20
@@ -137,9 +137,13 @@ def train(sample: list[tuple[str, str]]) -> Model:
     languages = sorted({lang for lang, _ in sample})[:MAX_LANGUAGES]
     per = []
     for language in languages:
-        h, _ = grams([t for lang, t in sample if lang == language])
-        token, count = np.unique(h, return_counts=True)
-        per.append((token[count >= MIN_COUNT], count[count >= MIN_COUNT] / max(1, len(h))))
+        texts = [t for lang, t in sample if lang == language]
+        token, count = np.empty(0, _U), np.empty(0, np.int64)
+        for i in range(0, len(texts), 40):  # bounds the driver's memory
+            t, c = np.unique(grams(texts[i : i + 40])[0], return_counts=True)
+            token, at = np.unique(np.concatenate((token, t)), return_inverse=True)
+            count = np.bincount(at, np.concatenate((count, c)), minlength=len(token)).astype(np.int64)
+        per.append((token[count >= MIN_COUNT], count[count >= MIN_COUNT] / max(1, count.sum())))
     filt = np.zeros(SLOTS, _U)
     fp = np.zeros(len(languages))
     if languages:
@@ -171,7 +175,7 @@ def training_sample(docs: DataFrame, per_language: int = TRAIN_PER_LANGUAGE, max
     for r in sizes:
         share = min(1.0, per_language / r["count"])
         chosen = chosen | ((F.col("lang") == r["lang"]) & (F.pmod(F.xxhash64("doc_id"), F.lit(1_000_003)) < int(share * 1_000_003) + 1))
-    rows = known.filter(chosen).select("lang", "text", "doc_id").toArrow()
+    rows = known.filter(chosen).select("lang", "text", "doc_id").limit(2 * per_language * MAX_LANGUAGES).toArrow()
     order = sorted(range(rows.num_rows), key=lambda i: (rows["doc_id"][i].as_py() is None, rows["doc_id"][i].as_py() or 0, rows["text"][i].as_py()))
     taken: dict[str, int] = {}
     out = []

@@ -293,10 +293,12 @@ def _cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 #: Share of the hash range whose shingles are compared first.
 SLICE = 5
+#: Ends of pairs up to which they are broadcast to the sets.
+MAX_BROADCAST_ENDS = 200_000
 
 
-def _wanted_sets(filter_bytes, sliced: bool):
-    """Sets of texts in the filter; sliced: only their shingles in the first part of the hash range."""
+def _wanted_sets(filter_bytes):
+    """Sets of texts in the filter."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         filt = np.frombuffer(filter_bytes.value, np.uint8)
@@ -314,7 +316,7 @@ def _wanted_sets(filter_bytes, sliced: bool):
                 seen.add(sig)
                 a.append(sig[0])
                 b.append(sig[1])
-                sets.append(_signed(s[: np.searchsorted(s, _U(2**64 // SLICE))] if sliced else s))
+                sets.append(_signed(s))
             if a:
                 yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["s1", "s2", "shingles"])
 
@@ -388,12 +390,16 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     )
     pairs = ["a1", "a2", "an", "b1", "b2", "bn"]
 
+    # One more pass over the texts makes the sets that any pair can name; they are few beside all texts.
+    named = found.select("a1").union(found.filter("kind = 0").select("b1"))
+    every = staged(base.select("text").mapInArrow(_wanted_sets(_filter_of(named, "a1")), "s1 bigint, s2 bigint, shingles array<bigint>"), "sets")
+
     def with_sets(c: DataFrame, sliced: bool) -> DataFrame:
-        """Pairs with their sets as x and y; only sets that a pair names leave their task."""
-        ends = c.select("a1").union(c.select("b1"))
-        sets = base.select("text").mapInArrow(_wanted_sets(_filter_of(ends, "a1"), sliced), "s1 bigint, s2 bigint, shingles array<bigint>").dropDuplicates(["s1", "s2"])
-        if sliced:
-            sets = staged(sets, "slices")
+        """Pairs with their sets as x and y; only sets that a pair names are dealt out."""
+        ends = staged(c.select(F.col("a1").alias("s1"), F.col("a2").alias("s2")).union(c.select("b1", "b2")).distinct(), "ends")
+        ends = F.broadcast(ends) if ends.count() <= MAX_BROADCAST_ENDS else ends
+        shingles = F.filter("shingles", lambda h: (h >= 0) & (h < 2**64 // SLICE)) if sliced else F.col("shingles")
+        sets = every.join(ends, ["s1", "s2"], "left_semi").select("s1", "s2", shingles.alias("shingles")).dropDuplicates(["s1", "s2"])
         x = sets.select(F.col("s1").alias("a1"), F.col("s2").alias("a2"), F.col("shingles").alias("x"))
         y = sets.select(F.col("s1").alias("b1"), F.col("s2").alias("b2"), F.col("shingles").alias("y"))
         return c.join(x, ["a1", "a2"]).join(y, ["b1", "b2"])
