@@ -240,7 +240,7 @@ def _(s, d):
     u, t = draw(s, d)
     both = u.select(F.lit("user").alias("kind"), F.col("user_id").alias("id"), "x", "y", "h", "rank").union(t.select(F.lit("site"), "site_id", "x", "y", "h", "rank"))
     both.withColumn("shard", F.lit(0)).createOrReplaceTempView("users_and_sites")
-    return s.sql(f"SELECT * FROM cloak(TABLE(users_and_sites) PARTITION BY shard ORDER BY rank, {K}, 'bichrom')")
+    return s.sql(f"SELECT * FROM cloak(TABLE(users_and_sites) PARTITION BY shard ORDER BY rank, k => {K}, method => 'bichrom')")
 
 
 @register("q_sql_surface", q(select="SELECT user_id, h, 0::BIGINT AS area FROM users"))

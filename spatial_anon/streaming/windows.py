@@ -14,7 +14,7 @@ EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string,
 
 
 def events(spark: SparkSession, path: str) -> DataFrame:
-    """Stream of a folder of event files; the event time becomes a TIMESTAMP, as watermarks need."""
+    """Stream of event files; the event time becomes a TIMESTAMP, as watermarks need."""
     return spark.readStream.schema(EVENTS).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
