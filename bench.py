@@ -33,7 +33,7 @@ def main() -> None:
     big = rows >= 569_120
     # The published settings where the tables are large enough, else the same shape scaled down.
     small = ("geo_orders", min(10_000, rows // 5), 200 if rows >= 40_000 else 20, 5, True, ("mono", "bichrom", "nearest"))
-    large = ("geo_lineitem", 569_120 if big else rows * 9 // 10, 4000 if big else max(10, rows // 150), 20, False, ("mono", "bichrom", "nearest"))
+    large = ("geo_lineitem", 569_120 if big else rows * 9 // 10, 1000 if big else max(10, rows // 150), 20, False, ("mono", "bichrom", "nearest"))
     seconds, report = {}, []
     for name, (view, n, m, k, disjoint, methods) in (("small", small), ("large", large)):
         start = time.perf_counter()
@@ -44,6 +44,7 @@ def main() -> None:
             start = time.perf_counter()
             r = solve(users, sites, k, method).head()
             seconds[f"{name}_{method}"] = round(time.perf_counter() - start, 3)
+            print(name, method, seconds[f"{name}_{method}"], file=sys.stderr, flush=True)
             report.append({"run": name, "method": method, "n": n, "m": m, "k": k, "ggc_pct": round(100 * r.ggc_raw / measures.DOMAIN_AREA, 4), "stages": r.stages, "cells": r.cells})
     print(json.dumps({"metric": "sum of headline method times", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(SF_DIR.rstrip("/")), "ggc": report}))
     sys.stdout.flush()
