@@ -32,8 +32,8 @@ BLOCK_TOKENS = 1 << 17
 CACHE_WORDS = 1_000_000
 
 #: Sentence ends are cuts at most once in so many tokens; short sequences are tried only where more padding would be saved.
-SPACING = 48
-SHORT = 32
+SPACING = 32
+SHORT = 8
 
 # White space besides blank and line feed.
 _RARE_SPACE = "\t\r\x0b\x0c\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"
@@ -124,7 +124,7 @@ def choose_cuts(positions: np.ndarray, penalties: np.ndarray, length: int = LENG
     back = [0] * n
     queue: deque[int] = deque([0])
     value = [pos[0]] + [0.0] * (n - 1)
-    powers = [1 << b for b in range(length.bit_length()) if 1 << b <= length]
+    powers = [1 << b for b in range(max(0, length.bit_length() - 5), length.bit_length()) if 1 << b <= length]
     place = {p: i for i, p in enumerate(pos)}
     for j in range(1, n):
         here = pos[j]
