@@ -19,7 +19,7 @@ def events(spark: SparkSession, path: str) -> DataFrame:
 
 
 def event_folder(sf_dir: str) -> str:
-    return f"{sf_dir}/events.parquet"
+    return f"{sf_dir}/events.parque[t]"  # a pattern, as a stream takes no single file
 
 
 def run_to_table(stream: DataFrame, mode: str) -> DataFrame:
