@@ -32,6 +32,8 @@ SINGLES_UP_TO = 60
 FILTER_BITS = 1 << 27
 #: Keys with more members than this first link members to a few of them only.
 WHOLE_KEY = 8
+#: Bits of the bitmaps that rule out pairs under larger keys.
+MARK_BITS = 1024
 
 _U = np.uint64
 #: Hashes of words seen by this process.
@@ -267,28 +269,48 @@ def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([pa.array(np.ones(k, np.int32)), *map(pa.array, (key[i], sa[i], sb[i], n[i])), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int32()), pa.array(small[i])], schema=_PAIR)
 
 
+def _marks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Bitmap of each set: bit b tells whether an odd number of its shingles fall on b."""
+    for batch in batches:
+        marks = []
+        for s in batch.column(batch.schema.get_field_index("shingles")):
+            at = (s.values.to_numpy().view(_U) >> _U(20) & _U(MARK_BITS - 1)).astype(np.int64)
+            marks.append(np.packbits((np.bincount(at, minlength=MARK_BITS) & 1).astype(bool)).tobytes())
+        at = batch.schema.get_field_index
+        yield pa.record_batch([batch.column(at("sa")), batch.column(at("sb")), pa.array(marks, pa.binary())], names=["sa", "sb", "mark"])
+
+
 def _cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Pairs of members of a key that stand in different components so far."""
+    """Pairs of members of a key that stand in different components so far and may reach the threshold.
+
+    A bit that differs between two bitmaps stands for at least one shingle that only one set holds,
+    and linked sets have at most a ninth of nx + ny such shingles: no link is lost by the bitmaps.
+    """
     for t in _runs(batches):
-        key, n, small = t.column("key").to_numpy(), t.column("n").to_numpy(), t.column("small").to_numpy(zero_copy_only=False)
+        key, n, small = t.column("key").to_numpy(), t.column("n").to_numpy().astype(np.int64), t.column("small").to_numpy(zero_copy_only=False)
         sa, sb, comp = t.column("sa").to_numpy(), t.column("sb").to_numpy(), t.column("comp").to_numpy()
+        bits = np.frombuffer(b"".join(t.column("mark").to_pylist()), _U).reshape(len(key), -1)
         start = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
         for s, e in zip(start, np.append(start[1:], len(key)), strict=True):
-            name, label, size = np.unique(comp[s:e], return_inverse=True, return_counts=True)
-            if len(name) < 2:
+            _, label, size = np.unique(comp[s:e], return_inverse=True, return_counts=True)
+            if len(size) < 2:
                 continue
             # Each member outside the largest component meets the members of the others once.
-            outside = s + np.flatnonzero(label != size.argmax())
-            for x in outside:
-                others = np.arange(s, e)
-                others = others[(comp[others] != comp[x]) & ((others < x) | (label[others - s] == size.argmax()))]
-                i = np.full(len(others), x)
-                ok = _allowed(n, small, i, others)
-                i, j = i[ok], others[ok]
+            largest = label == size.argmax()
+            outside, place = np.flatnonzero(~largest), np.arange(e - s)
+            for x in np.array_split(outside, 1 + len(outside) * (e - s) // 1_000_000):  # bounds the memory of a step
+                differ = np.zeros((len(x), e - s), np.int32)
+                for w in range(bits.shape[1]):
+                    differ += np.bitwise_count(bits[s + x, w][:, None] ^ bits[s:e, w])
+                may = (9 * differ <= n[s + x][:, None] + n[s:e]) & (label[x][:, None] != label) & ((place < x[:, None]) | largest)
+                i, j = np.nonzero(may)
+                i, j = s + x[i], s + j
+                ok = _allowed(n, small, i, j)
+                i, j = i[ok], j[ok]
                 swap = (sa[i] > sa[j]) | ((sa[i] == sa[j]) & (sb[i] > sb[j]))
                 i, j = np.where(swap, j, i), np.where(swap, i, j)
                 if len(i):
-                    yield pa.record_batch(list(map(pa.array, (sa[i], sb[i], n[i], sa[j], sb[j], n[j]))), names=["a1", "a2", "an", "b1", "b2", "bn"])
+                    yield pa.record_batch([*map(pa.array, (sa[i], sb[i], n[i].astype(np.int32), sa[j], sb[j], n[j].astype(np.int32)))], names=["a1", "a2", "an", "b1", "b2", "bn"])
 
 
 #: Share of the hash range whose shingles are compared first.
@@ -419,8 +441,11 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     own = F.struct(F.col("sa").alias("s1"), F.col("sb").alias("s2"))
     labelled = members.withColumn("node", own).join(comps, "node", "left").withColumn("comp", F.xxhash64(F.coalesce("comp", "node")))
     split = labelled.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("key")
-    left = labelled.join(split, "key", "left_semi").select("key", "sa", "sb", "n", "small", "comp")
-    more = staged(left.repartition("key").sortWithinPartitions("key", "n", "sa", "sb").mapInArrow(_cross, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
+    left = staged(labelled.join(split, "key", "left_semi").select("key", "sa", "sb", "n", "small", "comp"), "split")
+    # Bitmaps are made for these members only.
+    named = every.select(F.col("s1").alias("sa"), F.col("s2").alias("sb"), "shingles").join(left.select("sa", "sb").distinct(), ["sa", "sb"], "left_semi")
+    marks = named.mapInArrow(_marks, "sa bigint, sb bigint, mark binary").dropDuplicates(["sa", "sb"])
+    more = staged(left.join(marks, ["sa", "sb"]).repartition("key").sortWithinPartitions("key", "n", "sa", "sb").mapInArrow(_cross, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
     if more.limit(1).count():
         links = links.union(verify(more))
         comps = _components(links.select(node("a").alias("u"), node("b").alias("v")))

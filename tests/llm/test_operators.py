@@ -246,3 +246,26 @@ def test_recurring_lines_go(spark):
     assert all(out.text[i] == prose(i) for i in range(30)) and set(out.n_dropped) == {2}
     copies = every(line_templates.drop_recurring_lines(docs(spark, ["same text\nagain"] * 40))).text
     assert set(copies) == {"same text\nagain"}
+
+
+def test_jaccard_components_of_one_large_group(spark):
+    """Many copies of one text with a few to many words changed: most pairs lie around the threshold."""
+    rng = random.Random(5)
+    base = [f"w{rng.randrange(5000)}" for _ in range(150)]
+    texts = []
+    for i in range(160):
+        words = list(base)
+        for _ in range(rng.choice([1, 2, 4, 6, 8, 12])):
+            words[rng.randrange(150)] = f"z{rng.randrange(40)}"
+        texts.append(" ".join(words))
+    sets = [{tuple(t.split()[j : j + 5]) for j in range(146)} for t in texts]
+    comp = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            shared = len(sets[i] & sets[j])
+            if 100 * shared >= 80 * (len(sets[i]) + len(sets[j]) - shared) and comp[i] != comp[j]:
+                low, high = sorted((comp[i], comp[j]))
+                comp = [low if c == high else c for c in comp]
+    assert 1 < len(set(comp)) < len(texts)
+    got = every(ngram_join.jaccard_components(docs(spark, texts))).set_index("doc_id")
+    assert [got.component_id[i] for i in range(len(texts))] == comp
