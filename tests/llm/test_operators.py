@@ -248,6 +248,18 @@ def test_recurring_lines_go(spark):
     assert set(copies) == {"same text\nagain"}
 
 
+def letters(i):
+    return "".join("abcdefghij"[int(c)] for c in str(i))
+
+
+def test_lines_of_one_text_are_no_template(spark):
+    """A template counts in different texts: many lines of one text are content."""
+    texts = ["\n".join(f"The capital of {letters(i)}" for i in range(25))] + [f"plain {letters(i)} text" for i in range(3)]
+    assert every(line_templates.drop_recurring_lines(docs(spark, texts))).set_index("doc_id").text.to_dict() == dict(enumerate(texts))
+    spread = [f"plain {letters(i)}\nThe capital of {letters(i)}" for i in range(25)]
+    assert set(every(line_templates.drop_recurring_lines(docs(spark, spread))).text) == {f"plain {letters(i)}" for i in range(25)}
+
+
 def test_jaccard_components_of_one_large_group(spark):
     """Many copies of one text with a few to many words changed: most pairs lie around the threshold."""
     rng = random.Random(5)
