@@ -260,6 +260,14 @@ def test_lines_of_one_text_are_no_template(spark):
     assert set(every(line_templates.drop_recurring_lines(docs(spark, spread))).text) == {f"plain {letters(i)}" for i in range(25)}
 
 
+def test_two_templates_and_other_lines_in_one_leaf(spark):
+    kept = [f"Posted by our {letters(i)} a{letters(i)} b{letters(i)} c{letters(i)} d{letters(i)}" for i in range(60)]
+    texts = [f"Posted by our {letters(i)} on the blog page\n{kept[i]}" for i in range(30)] + [f"{kept[i]}\nPosted by our {letters(i)} in the news desk" for i in range(30, 60)]
+    # A word of a template replaced: such a line keeps no founder's key, but agrees in enough places.
+    texts[7] = f"Posted by our {letters(7)} on the blog site\n{kept[7]}"
+    assert every(line_templates.drop_recurring_lines(docs(spark, texts))).set_index("doc_id").text.to_dict() == dict(enumerate(kept))
+
+
 def test_jaccard_components_of_one_large_group(spark):
     """Many copies of one text with a few to many words changed: most pairs lie around the threshold."""
     rng = random.Random(5)
