@@ -268,6 +268,13 @@ def test_two_templates_and_other_lines_in_one_leaf(spark):
     assert every(line_templates.drop_recurring_lines(docs(spark, texts))).set_index("doc_id").text.to_dict() == dict(enumerate(kept))
 
 
+def test_long_lines_go_from_few_texts_on(spark):
+    passage = " ".join(f"word{letters(i)}" for i in range(60))
+    texts = [f"only {letters(i)}\nThat.\n{passage}" for i in range(5)]
+    assert set(every(line_templates.drop_recurring_lines(docs(spark, texts))).text) == {f"only {letters(i)}\nThat." for i in range(5)}
+    assert set(every(line_templates.drop_recurring_lines(docs(spark, texts[:4]))).text) == set(texts[:4])
+
+
 def test_jaccard_components_of_one_large_group(spark):
     """Many copies of one text with a few to many words changed: most pairs lie around the threshold."""
     rng = random.Random(5)
