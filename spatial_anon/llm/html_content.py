@@ -2,8 +2,9 @@
 
 A page is a sequence of text runs and tags. Words score positive, tags negative, by weights learnt
 from labelled pages; one linear scan finds the contiguous region with the highest sum. The region
-names the article: the smallest article-like element around it if the page marks one, else the
-region itself.
+is the article, widened to the borders of blocks. Article-like elements only label the pages that
+weights are learnt from: in the scan their own tags cost nothing, so marked and unmarked pages give
+the same text, and an article may be dealt over several elements.
 """
 
 from __future__ import annotations
@@ -154,20 +155,22 @@ TAG_WEIGHT = -1.5
 
 
 def train(pages: list[str]) -> dict[str, float]:
-    """Tag weights from labelled pages; the label is the article element that a page marks itself.
+    """Tag weights from labelled pages; the label is what a page's own article elements hold.
 
-    A tag weighs minus the log-odds of lying outside the article, and always costs something.
+    A tag weighs minus the log-odds of lying outside the article, and always costs something, save
+    the tags of the label itself.
     """
     inside, outside = Counter(), Counter()
     for page in pages:
         p = parse(page)
         if not p.containers:
             continue
-        start, end = max(p.containers, key=lambda c: c[1] - c[0])
+        held = {i for a, b in p.containers for i in range(a, b)}
         for i, item in enumerate(p.items):
             if item[0] == "g":
-                (inside if start <= i < end else outside)[item[1]] += 1
-    return {k: -max(0.25, 4 * (1 + math.log((outside[k] + 1) / (inside[k] + 1)))) for k in inside.keys() | outside.keys()}
+                (inside if i in held else outside)[item[1]] += 1
+    weights = {k: -max(0.25, 4 * (1 + math.log((outside[k] + 1) / (inside[k] + 1)))) for k in inside.keys() | outside.keys()}
+    return weights | dict.fromkeys(CONTAINERS, 0.0)
 
 
 def best_region(page: Page, weights: dict[str, float]) -> tuple[int, int]:
@@ -183,18 +186,25 @@ def best_region(page: Page, weights: dict[str, float]) -> tuple[int, int]:
     return best_range
 
 
+def snapped(page: Page, start: int, end: int) -> tuple[int, int]:
+    """A region widened to the next block tags, so that no block is cut."""
+    border = lambda i: page.items[i][0] == "g" and page.items[i][2]
+    while start > 0 and not border(start - 1):
+        start -= 1
+    while end < len(page.items) and not border(end):
+        end += 1
+    return start, end
+
+
 def main_text(page: str | None, weights: dict[str, float]) -> str:
     """The article's text: blocks in page order, white space squeezed; empty for null and wordless pages."""
     if not page:
         return ""
     p = parse(page)
     start, end = best_region(p, weights)
-    if start == end and not p.containers:
+    if start == end:
         return ""
-    words = lambda a, b: sum(len(i[1].split()) for i in p.items[a:b] if i[0] == "t")
-    marked = [(words(max(a, start), min(b, end)), -(b - a), -a, a, b) for a, b in p.containers]
-    if marked and (best := max(marked))[0] >= 0.5 * words(start, end):
-        start, end = best[3], best[4]
+    start, end = snapped(p, start, end)
     parts = [i[1] if i[0] == "t" else " " if i[2] else "" for i in p.items[start:end]]
     return " ".join("".join(parts).split())
 
