@@ -19,7 +19,8 @@ PATTERNS = {
 #: Words on either side of a protected value that count as seen with it, taken from so many characters.
 CONTEXT_WORDS = 5
 CONTEXT_CHARS = 160
-MIN_SUPPORT = 3
+#: Different texts that must hold a value, or a value with a term: also those seen once are judged.
+MIN_SUPPORT = 1
 THRESHOLD = 0.9
 TERM = r"\p{L}{3,}+"
 #: Pairs of value and term up to which they are broadcast.
@@ -123,27 +124,28 @@ def _named(spans: Column) -> Column:
 def disclosing_terms(found: DataFrame, texts: DataFrame, threshold: float = THRESHOLD, min_support: int = MIN_SUPPORT) -> DataFrame | None:
     """value, term, disclosure: terms that reveal a protected value, from counts over the whole corpus.
 
-    A value and a term are seen together where the term is among the words around the value; equal
-    surroundings count once, so that copies do not add up. With N contexts, disclosure is the
-    pointwise mutual information of value and term over the information of the value:
-    log(N c(v,t) / (c(v) c(t))) / log(N / c(v)); 1 means that the term gives the value away.
-    c(t) counts lines of different texts. None if no value has enough contexts.
+    All counts are of different texts, so that copies do not add up: N of all, c(v) of those that
+    hold the value, c(t) of those that hold the term, c(v,t) of those that have the term among the
+    words around the value. Disclosure is the pointwise mutual information of value and term over
+    the information of the value: log(N c(v,t) / (c(v) c(t))) / log(N / c(v)); 1 means that the term
+    gives the value away. None if no value has a term beside it in enough texts.
     """
-    seen = found.select(F.explode("spans").alias("s")).select(F.col("s.value").alias("value"), F.col("s.context").alias("context")).distinct()
-    often = seen.groupBy("value").agg(F.count(F.lit(1)).alias("c_v")).filter(F.col("c_v") >= min_support)
-    together = (
-        seen.join(often, "value").select("value", "c_v", F.explode("context").alias("term")).groupBy("value", "c_v", "term").agg(F.count(F.lit(1)).alias("c_vt")).filter(F.col("c_vt") >= min_support)
-    )
+    seen = found.select("text_key", F.explode("spans").alias("s")).select("text_key", F.col("s.value").alias("value"), F.col("s.context").alias("context"))
+    often = seen.select("value", "text_key").distinct().groupBy("value").agg(F.count(F.lit(1)).alias("c_v")).filter(F.col("c_v") >= min_support)
+    beside = seen.select("value", "text_key", F.explode("context").alias("term")).distinct()
+    together = beside.groupBy("value", "term").agg(F.count(F.lit(1)).alias("c_vt")).filter(F.col("c_vt") >= min_support).join(often, "value")
     together = staged(together, "together")
     n_pairs = together.count()
     if not n_pairs:
         return None
     terms = together.select("term").distinct()
     small = n_pairs <= MAX_BROADCAST_PAIRS
-    lines = texts.filter("text is not null").select(F.explode(F.array_distinct(F.split("text", "\n"))).alias("line"))
-    words = lines.select(F.explode(F.array_distinct(F.regexp_extract_all(F.lower("line"), F.lit(TERM), F.lit(0)))).alias("term"))
-    counts = words.join(F.broadcast(terms) if small else terms, "term", "left_semi").groupBy("term").agg(F.count(F.lit(1)).alias("c_t"))
-    n = lines.count()
+    keyed = texts.filter("text is not null").select("text", F.xxhash64("text").alias("text_key"))
+    # A text counts once: each of its n copies counts as one n-th.
+    rows = staged(keyed.groupBy("text_key").agg(F.count(F.lit(1)).alias("copies")), "copies")
+    n = rows.count()
+    words = keyed.join(rows.filter("copies > 1"), "text_key", "left").select(F.coalesce("copies", F.lit(1)).alias("copies"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(TERM), F.lit(0)))).alias("term"))
+    counts = words.join(F.broadcast(terms) if small else terms, "term", "left_semi").groupBy("term", "copies").agg(F.count(F.lit(1)).alias("c")).groupBy("term").agg(F.sum((F.col("c") / F.col("copies")).cast("bigint")).alias("c_t"))
     score = F.log(F.lit(float(n)) * F.col("c_vt") / (F.col("c_v") * F.greatest("c_t", "c_vt"))) / F.log(F.greatest(F.lit(float(n)), F.col("c_v") + 1.0) / F.col("c_v"))
     return together.join(counts, "term").withColumn("disclosure", score).filter(F.col("disclosure") >= threshold).select("value", "term", "disclosure")
 
