@@ -142,9 +142,10 @@ def disclosing_terms(found: DataFrame, texts: DataFrame, threshold: float = THRE
     small = n_pairs <= MAX_BROADCAST_PAIRS
     keyed = texts.filter("text is not null").select("text", F.xxhash64("text").alias("text_key"))
     # A text counts once: each of its n copies counts as one n-th.
-    rows = staged(keyed.groupBy("text_key").agg(F.count(F.lit(1)).alias("copies")), "copies")
-    n = rows.count()
-    words = keyed.join(rows.filter("copies > 1"), "text_key", "left").select(F.coalesce("copies", F.lit(1)).alias("copies"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(TERM), F.lit(0)))).alias("term"))
+    n = keyed.select("text_key").distinct().count()
+    # Written, so that its size is known and the texts are not shuffled for it where it is small.
+    copied = staged(keyed.groupBy("text_key").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
+    words = keyed.join(copied, "text_key", "left").select(F.coalesce("copies", F.lit(1)).alias("copies"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(TERM), F.lit(0)))).alias("term"))
     counts = words.join(F.broadcast(terms) if small else terms, "term", "left_semi").groupBy("term", "copies").agg(F.count(F.lit(1)).alias("c")).groupBy("term").agg(F.sum((F.col("c") / F.col("copies")).cast("bigint")).alias("c_t"))
     score = F.log(F.lit(float(n)) * F.col("c_vt") / (F.col("c_v") * F.greatest("c_t", "c_vt"))) / F.log(F.greatest(F.lit(float(n)), F.col("c_v") + 1.0) / F.col("c_v"))
     return together.join(counts, "term").withColumn("disclosure", score).filter(F.col("disclosure") >= threshold).select("value", "term", "disclosure")
@@ -170,8 +171,9 @@ def find(docs: DataFrame, threshold: float = THRESHOLD, min_support: int = MIN_S
         .groupBy(F.coalesce("doc_id", F.lit(-(2**63))).alias("id_key"), "text_key")
         .agg(F.collect_set("term").alias("wanted"))
     )
+    per_text = staged(per_text, "wanted")
     letters = r"\p{L}++"
-    hit = keyed.dropDuplicates(["doc_id", "text_key"]).select(F.coalesce("doc_id", F.lit(-(2**63))).alias("id_key"), "text_key", "text").join(per_text, ["id_key", "text_key"])
+    hit = keyed.select(F.coalesce("doc_id", F.lit(-(2**63))).alias("id_key"), "text_key", "text").join(per_text, ["id_key", "text_key"]).dropDuplicates(["id_key", "text_key"])
     hit = hit.withColumn("found", F.regexp_extract_all("text", F.lit(letters), F.lit(0))).withColumn("between", F.split("text", letters, -1))
     hit = _starts(hit, "found", "between", "at").select(
         "id_key",
