@@ -214,9 +214,9 @@ def _(s, d):
     """Users of each micro-batch published with the staged method; sites are the suppliers."""
     from spatial_anon.operators import mono
 
-    sites = locations.placed(locations.view(s, d, "geo_supplier").limit(10), "site_id")
+    sites = locations.placed(locations.view(s, d, "geo_supplier"), "site_id")
     x = F.least(F.floor(F.col("value") * 100) * 65535 / 60000, F.lit(65535)).cast("int")
-    y = ((F.hour("ts") * 3600 + F.minute("ts") * 60) * 65535 / 86399).cast("int")
+    y = ((F.hour("ts") * 3600 + F.minute("ts") * 60).cast("bigint") * 65535 / 86399).cast("int")
 
     def publish(batch: DataFrame, number: int) -> DataFrame:
         users = locations.placed(batch.select(F.col("event_id").alias("id"), x.alias("x"), y.alias("y")), "user_id", "drop")
