@@ -14,7 +14,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import xxhash
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,9 +35,15 @@ WHOLE_KEY = 8
 #: Bits of the bitmaps that rule out pairs under larger keys.
 MARK_BITS = 1024
 
+#: Members of a key that one task compares with one another; larger keys are dealt to several by blocks.
+BLOCK = 4096
+#: Bytes of text hashed at once, shingles counted at once, sets remembered by a task: bounds of its memory.
+HASH_BYTES = 1 << 19
+COUNT_SHINGLES = 2_000_000
+SEEN = 100_000
+RUN_ROWS = 500_000
+
 _U = np.uint64
-#: Hashes of words seen by this process.
-_WORDS: dict[bytes, int] = {}
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -46,28 +52,121 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _U(33))
 
 
-def shingle_set(data: bytes) -> np.ndarray:
-    """Sorted distinct shingle hashes of a UTF-8 text."""
-    pieces = data.lower().split()  # bytes: only A-Z change, and only blanks of ASCII part words
-    if not pieces:
-        return np.empty(0, _U)
-    if len(_WORDS) > 1_000_000:
-        _WORDS.clear()
-    for w in set(pieces).difference(_WORDS):
-        _WORDS[w] = xxhash.xxh3_64_intdigest(w)
-    words = np.fromiter(map(_WORDS.__getitem__, pieces), _U, len(pieces))
-    if len(words) < SHINGLE:
-        out = words[:1]
-        for w in words[1:]:
-            out = _mix(out * _U(0x2545F4914F6CDD1D) + w)
-        return _mix(out + _U(len(words)))
-    n = len(words) - SHINGLE + 1
+#: Odd base of the polynomial hash of a word's bytes, its inverse and the powers of both, all modulo 2**64.
+_BASE = 0x9E3779B97F4A7C15
+_INVERSE = pow(_BASE, -1, 2**64)
+_STEP = _U(0x2545F4914F6CDD1D)
+_BYTE = _mix(np.arange(256, dtype=_U) + _U(0x51ED270B))
+_BYTE[65:91] = _BYTE[97:123]  # A-Z count as a-z
+_BLANK = np.isin(np.arange(256), [9, 10, 11, 12, 13, 32])
+
+
+def _powers(base: int, n: int) -> np.ndarray:
+    out = np.full(n, base, _U)
+    out[0] = 1
+    return np.multiply.accumulate(out)
+
+
+_UP, _DOWN = _powers(_BASE, HASH_BYTES), _powers(_INVERSE, HASH_BYTES)
+
+
+def _word_sums(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Starts, ends and polynomial sums of the words of at most HASH_BYTES bytes; no word spans a bound."""
+    word = ~_BLANK[data]
+    first, last = word.copy(), word.copy()
+    first[1:] &= ~word[:-1]
+    last[:-1] &= ~word[1:]
+    inner = bounds[(bounds > 0) & (bounds < len(data))]
+    first[inner] = word[inner]
+    last[inner - 1] = word[inner - 1]
+    starts, ends = np.flatnonzero(first), np.flatnonzero(last) + 1
+    sums = np.empty(len(data) + 1, _U)
+    sums[0] = 0
+    np.cumsum(_BYTE[data] * _UP[: len(data)], out=sums[1:])
+    return starts, ends, (sums[ends] - sums[starts]) * _DOWN[starts]
+
+
+def _finished(sums: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    return _mix(sums + lengths.astype(_U) * _STEP)
+
+
+def _long_words(data: np.ndarray) -> np.ndarray:
+    """Word hashes of one text of any length, in pieces; words that go on in the next piece are put together."""
+    out = []
+    held, size = 0, 0  # sum and length of a word that reaches the end of the piece before
+    for at in range(0, len(data), HASH_BYTES):
+        piece = data[at : at + HASH_BYTES]
+        starts, ends, sums = _word_sums(piece, np.empty(0, np.int64))
+        lengths = ends - starts
+        if size and not (len(starts) and starts[0] == 0):
+            out.append(_finished(np.array([held], _U), np.array([size])))
+            held, size = 0, 0
+        elif size:
+            sums[0] = _U((held + int(sums[0]) * pow(_BASE, size, 2**64)) % 2**64)
+            lengths[0] += size
+            held, size = 0, 0
+        if len(ends) and ends[-1] == len(piece):
+            held, size = int(sums[-1]), int(lengths[-1])
+            sums, lengths = sums[:-1], lengths[:-1]
+        out.append(_finished(sums, lengths))
+    if size:
+        out.append(_finished(np.array([held], _U), np.array([size])))
+    return np.concatenate(out) if out else np.empty(0, _U)
+
+
+def _distinct(x: np.ndarray) -> np.ndarray:
+    x = np.sort(x)
+    return x[np.concatenate(([True], x[1:] != x[:-1]))]
+
+
+def _few_words(words: np.ndarray) -> np.ndarray:
+    """The one shingle of a text with fewer words than a shingle has."""
+    out = words[:1]
+    for w in words[1:]:
+        out = _mix(out * _STEP + w)
+    return _mix(out + _U(len(words)))
+
+
+def _shingles(words: np.ndarray) -> np.ndarray:
+    """Hash of the SHINGLE words from each place on."""
+    n = max(0, len(words) - SHINGLE + 1)
     out = words[:n].copy()
     for j in range(1, SHINGLE):
-        out = out * _U(0x2545F4914F6CDD1D) + words[j : j + n]
-    out = _mix(out)
-    out.sort()
-    return out[np.concatenate(([True], out[1:] != out[:-1]))]
+        out = out * _STEP + words[j : j + n]
+    return _mix(out)
+
+
+def _sets_of(data: np.ndarray, offsets: np.ndarray) -> Iterator[np.ndarray]:
+    """Sorted distinct shingle hashes of each text, text i being data[offsets[i]:offsets[i + 1]]."""
+    i, n = 0, len(offsets) - 1
+    none = np.empty(0, _U)
+    while i < n:
+        j = max(i + 1, int(np.searchsorted(offsets, offsets[i] + HASH_BYTES, "right")) - 1)
+        part = data[offsets[i] : offsets[j]]
+        if len(part) > HASH_BYTES:
+            words = _long_words(part)
+            ends = np.array([len(words)])
+        else:
+            bounds = offsets[i : j + 1] - offsets[i]
+            starts, stops, sums = _word_sums(part, bounds)
+            words = _finished(sums, stops - starts)
+            ends = np.searchsorted(starts, bounds[1:])
+        grams = _shingles(words)
+        at = 0
+        for end in ends.tolist():
+            if end - at >= SHINGLE:
+                yield _distinct(grams[at : end - SHINGLE + 1])
+            elif end > at:
+                yield _few_words(words[at:end])
+            else:
+                yield none
+            at = end
+        i = j
+
+
+def shingle_set(data: bytes) -> np.ndarray:
+    """Sorted distinct shingle hashes of a UTF-8 text: words part at ASCII blanks, A-Z count as a-z."""
+    return next(_sets_of(np.frombuffer(data, np.uint8), np.array([0, len(data)])))
 
 
 def _signature(s: np.ndarray) -> tuple[int, int]:
@@ -78,9 +177,13 @@ def _signature(s: np.ndarray) -> tuple[int, int]:
 
 
 def _sets(batch: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray]]:
-    column = batch.column(batch.schema.get_field_index("text"))
-    for i, text in enumerate(column.cast(pa.binary()).to_pylist()):
-        yield i, shingle_set(text) if text else np.empty(0, _U)
+    column = pc.fill_null(batch.column(batch.schema.get_field_index("text")).cast(pa.large_binary()), b"")
+    if not len(column):
+        return
+    _, offsets, data = column.buffers()
+    offsets = np.frombuffer(offsets, np.int64, len(column) + 1, column.offset * 8)
+    data = np.frombuffer(data, np.uint8) if data and data.size else np.empty(0, np.uint8)
+    yield from enumerate(_sets_of(data, offsets))
 
 
 def _signed(x) -> np.ndarray:
@@ -108,11 +211,13 @@ def _task_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             sa.append(a)
             sb.append(b)
             if len(s) and (a, b) not in seen:
+                if len(seen) >= SEEN:
+                    seen.clear()
                 seen.add((a, b))
                 held.append(s)
                 size += len(s)
         yield pa.record_batch([pa.array(np.zeros(len(ids), np.int32)), pa.array(ids, pa.int64()), pa.array(n, pa.int64()), pa.array(sa, pa.int64()), pa.array(sb, pa.int64())], schema=schema)
-        if size > 8_000_000:  # bounds the memory of a task
+        if size > COUNT_SHINGLES:
             yield frequent()
             held, seen, size = [], set(), 0
     yield frequent()
@@ -181,7 +286,7 @@ def _entry_batches(filter_bytes: bytes):
                 sig = _signature(s)
                 if sig in seen:
                     continue
-                if len(seen) >= 500_000:
+                if len(seen) >= SEEN:
                     seen.clear()
                 seen.add(sig)
                 keys, small = index_entries(s, _in_filter(filt, s))
@@ -197,9 +302,13 @@ def _entry_batches(filter_bytes: bytes):
 _PAIR = pa.schema([("kind", pa.int32()), ("key", pa.int64()), ("a1", pa.int64()), ("a2", pa.int64()), ("an", pa.int32()), ("b1", pa.int64()), ("b2", pa.int64()), ("bn", pa.int32()), ("small", pa.bool_())])
 
 
-def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
-    """Batches re-cut so that no key is split between two of them."""
+def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Table, int | None]]:
+    """Batches re-cut so that no key is split between two of them, but for keys with more than RUN_ROWS rows.
+
+    Such a key comes in parts, each with the last row of the part before; it is named with them.
+    """
     rest: pa.Table | None = None
+    large: int | None = None
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -208,14 +317,19 @@ def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
         first_of_last = int(np.searchsorted(key, key[-1]))
         if first_of_last == 0 and rest is not None and rest.column("key")[0].as_py() == key[-1]:
             rest = pa.concat_tables([rest, t])
+            if rest.num_rows > RUN_ROWS:
+                large = int(key[-1])
+                yield rest, large
+                rest = rest.slice(rest.num_rows - 1).combine_chunks()
             continue
         head = t.slice(0, first_of_last)
         done = pa.concat_tables([rest, head]) if rest is not None else head
         if done.num_rows:
-            yield done
+            yield done, large
+        large = None
         rest = t.slice(first_of_last)
     if rest is not None and rest.num_rows:
-        yield rest
+        yield rest, large
 
 
 def _allowed(n: np.ndarray, small: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
@@ -227,7 +341,7 @@ def _allowed(n: np.ndarray, small: np.ndarray, i: np.ndarray, j: np.ndarray) ->
 
 def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Pairs under keys with few members (kind 0); for larger ones links to some members and the members (kind 1)."""
-    for t in _runs(batches):
+    for t, large in _runs(batches):
         key, ns = t.column("key").to_numpy(), t.column("ns").to_numpy()
         sa, sb = t.column("sa").to_numpy(), t.column("sb").to_numpy()
         # Sorted by key, size, set: drop what tasks sent of the same set.
@@ -237,15 +351,17 @@ def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         start = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
         count = np.diff(np.append(start, len(key)))
         left, right, hot = [], [], []
+        part = key[start] == large if large is not None else np.zeros(len(start), bool)
         for size in range(2, WHOLE_KEY + 1):
-            s = start[count == size]
+            s = start[(count == size) & ~part]
             if len(s):
                 i, j = np.triu_indices(size, 1)
                 left.append((s[:, None] + i).ravel())
                 right.append((s[:, None] + j).ravel())
-        for s, c in zip(start[count > WHOLE_KEY], count[count > WHOLE_KEY], strict=True):
+        many = (count > WHOLE_KEY) | part
+        for s, c, of_large in zip(start[many], count[many], part[many], strict=True):
             own = np.arange(s, s + c)
-            if not small[own].any():
+            if not of_large and not small[own].any():
                 continue
             hot.append(own)
             # Leaders differ by key; neighbours in size are likely partners.
@@ -280,37 +396,73 @@ def _marks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.record_batch([batch.column(at("sa")), batch.column(at("sb")), pa.array(marks, pa.binary())], names=["sa", "sb", "mark"])
 
 
+_ENDS = pa.schema([("a1", pa.int64()), ("a2", pa.int64()), ("an", pa.int32()), ("b1", pa.int64()), ("b2", pa.int64()), ("bn", pa.int32())])
+
+
 def _cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Pairs of members of a key that stand in different components so far and may reach the threshold.
 
-    A bit that differs between two bitmaps stands for at least one shingle that only one set holds,
-    and linked sets have at most a ninth of nx + ny such shingles: no link is lost by the bitmaps.
+    Rows come by key and by the pair (i, j) of blocks that meet: in a group with i < j members of
+    different blocks are compared, in one with i = j those of the block. A bit that differs between
+    two bitmaps stands for at least one shingle that only one set holds, and linked sets have at
+    most a ninth of nx + ny such shingles: no link is lost by the bitmaps.
     """
-    for t in _runs(batches):
-        key, n, small = t.column("key").to_numpy(), t.column("n").to_numpy().astype(np.int64), t.column("small").to_numpy(zero_copy_only=False)
-        sa, sb, comp = t.column("sa").to_numpy(), t.column("sb").to_numpy(), t.column("comp").to_numpy()
-        bits = np.frombuffer(b"".join(t.column("mark").to_pylist()), _U).reshape(len(key), -1)
-        start = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-        for s, e in zip(start, np.append(start[1:], len(key)), strict=True):
-            _, label, size = np.unique(comp[s:e], return_inverse=True, return_counts=True)
-            if len(size) < 2:
-                continue
-            # Each member outside the largest component meets the members of the others once.
-            largest = label == size.argmax()
-            outside, place = np.flatnonzero(~largest), np.arange(e - s)
-            for x in np.array_split(outside, 1 + len(outside) * (e - s) // 1_000_000):  # bounds the memory of a step
-                differ = np.zeros((len(x), e - s), np.int32)
-                for w in range(bits.shape[1]):
-                    differ += np.bitwise_count(bits[s + x, w][:, None] ^ bits[s:e, w])
-                may = (9 * differ <= n[s + x][:, None] + n[s:e]) & (label[x][:, None] != label) & ((place < x[:, None]) | largest)
-                i, j = np.nonzero(may)
-                i, j = s + x[i], s + j
-                ok = _allowed(n, small, i, j)
-                i, j = i[ok], j[ok]
-                swap = (sa[i] > sa[j]) | ((sa[i] == sa[j]) & (sb[i] > sb[j]))
-                i, j = np.where(swap, j, i), np.where(swap, i, j)
-                if len(i):
-                    yield pa.record_batch([*map(pa.array, (sa[i], sb[i], n[i].astype(np.int32), sa[j], sb[j], n[j].astype(np.int32)))], names=["a1", "a2", "an", "b1", "b2", "bn"])
+    for t in _groups(batches):
+        n, small = t.column("n").to_numpy().astype(np.int64), t.column("small").to_numpy(zero_copy_only=False)
+        sa, sb, comp, block = (t.column(c).to_numpy() for c in ("sa", "sb", "comp", "block"))
+        bits = np.frombuffer(b"".join(t.column("mark").to_pylist()), _U).reshape(t.num_rows, -1)
+        within = t.column("i")[0].as_py() == t.column("j")[0].as_py()
+        _, label, size = np.unique(comp, return_inverse=True, return_counts=True)
+        if len(size) < 2:
+            continue
+        # Each member outside the largest component meets the members of the others once.
+        largest = label == size.argmax()
+        outside, place = np.flatnonzero(~largest), np.arange(t.num_rows)
+        for x in np.array_split(outside, 1 + len(outside) * t.num_rows // 500_000):  # bounds the memory of a step
+            differ = np.zeros((len(x), t.num_rows), np.int16)
+            for w in range(bits.shape[1]):
+                differ += np.bitwise_count(bits[x, w][:, None] ^ bits[:, w])
+            may = (9 * differ.astype(np.int32) <= n[x][:, None] + n) & (label[x][:, None] != label) & ((place < x[:, None]) | largest)
+            if not within:
+                may &= block[x][:, None] != block
+            i, j = np.nonzero(may)
+            i = x[i]
+            ok = _allowed(n, small, i, j)
+            i, j = i[ok], j[ok]
+            swap = (sa[i] > sa[j]) | ((sa[i] == sa[j]) & (sb[i] > sb[j]))
+            i, j = np.where(swap, j, i), np.where(swap, i, j)
+            if len(i):
+                yield pa.record_batch([*map(pa.array, (sa[i], sb[i], n[i].astype(np.int32), sa[j], sb[j], n[j].astype(np.int32)))], schema=_ENDS)
+
+
+def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """One table for each run of equal key, i and j: at most two blocks of members."""
+    rest: pa.Table | None = None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        t = pa.Table.from_batches([batch])
+        t = pa.concat_tables([rest, t]) if rest is not None else t
+        names = [t.column(c).to_numpy() for c in ("key", "i", "j")]
+        new = np.flatnonzero(np.logical_or.reduce([c[1:] != c[:-1] for c in names])) + 1
+        at = 0
+        for end in new.tolist():
+            yield t.slice(at, end - at)
+            at = end
+        rest = t.slice(at)
+    if rest is not None:
+        yield rest
+
+
+def _blocks(members: DataFrame, split: DataFrame) -> DataFrame:
+    """Members of the keys in split (key, c members), once for each pair of blocks that their block meets.
+
+    A key's members are dealt at random to blocks of about BLOCK of them; small keys have one block.
+    """
+    n = F.ceil(F.col("c") / BLOCK).cast("int")
+    dealt = members.join(split.select("key", n.alias("blocks")), "key").withColumn("block", F.pmod(F.xxhash64("sb", "sa"), F.col("blocks")).cast("int"))
+    met = dealt.select("*", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    return met.withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other")).drop("other", "blocks")
 
 
 #: Share of the hash range whose shingles are compared first.
@@ -333,7 +485,7 @@ def _wanted_sets(filter_bytes):
                 sig = _signature(s)
                 if sig in seen or not _in_filter(filt, np.array([sig[0]]).view(_U))[0]:
                     continue
-                if len(seen) >= 500_000:
+                if len(seen) >= SEEN:
                     seen.clear()
                 seen.add(sig)
                 a.append(sig[0])
@@ -357,12 +509,14 @@ def _filter_of(df: DataFrame, column: str):
             np.bitwise_or.at(bits, (at >> _U(3)).astype(np.int64), (1 << (at & _U(7)).astype(np.uint8)).astype(np.uint8))
             any_ = any_ or len(v) > 0
         if any_:
-            filled = np.flatnonzero(bits)
-            yield pa.record_batch([pa.array(filled.astype(np.int32)), pa.array(bits[filled].astype(np.int16))], names=["at", "byte"])
-
-    rows = df.select(column).mapInArrow(part, "at int, byte short").groupBy("at").agg(F.bit_or("byte").alias("byte")).toArrow()
-    out = np.zeros(FILTER_BITS >> 3, np.uint8)
-    out[rows.column("at").to_numpy()] = rows.column("byte").to_numpy().astype(np.uint8)
+            whole = bits.view(np.int64)
+            filled = np.flatnonzero(whole)
+            for i in range(0, len(filled), 1 << 16):
+                yield pa.record_batch([pa.array(filled[i : i + (1 << 16)].astype(np.int32)), pa.array(whole[filled[i : i + (1 << 16)]])], names=["at", "bits"])
+
+    rows = df.select(column).mapInArrow(part, "at int, bits bigint").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
+    out = np.zeros(FILTER_BITS >> 6, np.int64)
+    out[rows.column("at").to_numpy()] = rows.column("bits").to_numpy()
     return df.sparkSession.sparkContext.broadcast(out.tobytes())
 
 
@@ -440,12 +594,12 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     members = found.filter("kind = 1").select("key", F.col("a1").alias("sa"), F.col("a2").alias("sb"), F.col("an").alias("n"), "small")
     own = F.struct(F.col("sa").alias("s1"), F.col("sb").alias("s2"))
     labelled = members.withColumn("node", own).join(comps, "node", "left").withColumn("comp", F.xxhash64(F.coalesce("comp", "node")))
-    split = labelled.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi").select("key")
-    left = staged(labelled.join(split, "key", "left_semi").select("key", "sa", "sb", "n", "small", "comp"), "split")
+    split = labelled.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("c")).filter("lo <> hi").select("key", "c")
+    left = staged(_blocks(labelled.select("key", "sa", "sb", "n", "small", "comp"), split), "split")
     # Bitmaps are made for these members only.
     named = every.select(F.col("s1").alias("sa"), F.col("s2").alias("sb"), "shingles").join(left.select("sa", "sb").distinct(), ["sa", "sb"], "left_semi")
     marks = named.mapInArrow(_marks, "sa bigint, sb bigint, mark binary").dropDuplicates(["sa", "sb"])
-    more = staged(left.join(marks, ["sa", "sb"]).repartition("key").sortWithinPartitions("key", "n", "sa", "sb").mapInArrow(_cross, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
+    more = staged(left.join(marks, ["sa", "sb"]).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "n", "sa", "sb").mapInArrow(_cross, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
     if more.limit(1).count():
         links = links.union(verify(more))
         comps = _components(links.select(node("a").alias("u"), node("b").alias("v")))
