@@ -7,7 +7,7 @@ ends and more elsewhere; a sequence costs its padding. With S the stream positio
     best(j) = penalty(j) + length - S(j) + min over S(i) >= S(j) - length of best(i) + S(i),
 
 a minimum over a sliding window that a monotone queue yields in amortised constant time. Sequences
-whose fill is a power of two are not padded; these few lengths are looked up besides.
+whose fill is a power of two are not padded; cuts at these few distances are looked up besides.
 """
 
 from __future__ import annotations
@@ -29,11 +29,7 @@ SENTENCE_PENALTY = 4.0
 TOKEN_PENALTY = 32.0
 #: Tokens whose cuts are chosen together, and words kept with their ids.
 BLOCK_TOKENS = 1 << 17
-CACHE_WORDS = 1_000_000
-
-#: Sentence ends are cuts at most once in so many tokens; short sequences are tried only where more padding would be saved.
-SPACING = 32
-SHORT = 8
+CACHE_WORDS = 100_000
 
 # White space besides blank and line feed.
 _RARE_SPACE = "\t\r\x0b\x0c\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"
@@ -50,14 +46,15 @@ class Encoder:
 
     The vocabulary's pre-tokeniser never joins what a single space separates, so a text without
     runs of white space, and none at its ends, is encoded piece by piece. New pieces go to a faster
-    engine over the same ranks if it agrees with the tokenizer on a probe.
+    engine over the same ranks if it agrees with the tokenizer on a probe. A text that holds one of
+    the vocabulary's added tokens is left to the tokenizer as a whole, which gives that token's id.
     """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.whole.encode_special_tokens = True
+        self.added = [t.content for t in self.whole.get_added_tokens_decoder().values()]
         self.kept: dict[str, bytes] = {}
         vocab = self.whole.get_vocab()
         size = max(vocab.values()) + 1
@@ -65,21 +62,17 @@ class Encoder:
         for token, i in vocab.items():
             self.ends[i] = token[-1:] in ".!?\u010a"  # U+010A spells a line feed, U+0120 a blank
             self.starts[i] = token[:1] in "\u0120\u010a" or token == "\u010a"
-        self.fast = self._fast(path, vocab)
-
-    def _fast(self, path: str, vocab: dict[str, int]):
-        import json
+        self.fast = self._fast(vocab)
 
+    def _fast(self, vocab: dict[str, int]):
         import tiktoken
         from spatial_anon._tokenizer_assets import PATTERN
 
-        with open(path, encoding="utf-8") as f:
-            special = {t["content"] for t in json.load(f).get("added_tokens", [])}
         byte = _byte_of()
         try:
-            ranks = {bytes(map(byte.__getitem__, t)): i for t, i in vocab.items() if t not in special}
+            ranks = {bytes(map(byte.__getitem__, t)): i for t, i in vocab.items() if t not in self.added}
             found = tiktoken.Encoding("ranks", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
-            probe = "".join(map(chr, range(9, 1200))) + " Of the étaient schön <|endoftext|> it's 12,345.67  \n\n x\r\n\ty !!!"
+            probe = "".join(map(chr, range(9, 1200))) + " Of the étaient schön it's 12,345.67  \n\n x\r\n\ty !!!"
             return found if found(probe) == self.whole.encode(probe, add_special_tokens=False).ids else None
         except (KeyError, ValueError):
             return None
@@ -91,6 +84,8 @@ class Encoder:
     def encode(self, text: str) -> np.ndarray:
         if not text:
             return np.empty(0, "<u4")
+        if any(map(text.__contains__, self.added)):
+            return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4")
         words = text.count(" ") + text.count("\n")
         if not words or len(text.split()) != words + 1 or any(map(text.__contains__, _RARE_SPACE)):
             return np.frombuffer(self._ids(text), "<u4")
@@ -120,22 +115,26 @@ def choose_cuts(positions: np.ndarray, penalties: np.ndarray, length: int = LENG
     pos = positions.tolist()
     pen = penalties.tolist()
     n = len(pos)
+    # Cuts a power of two before each cut: they end sequences without padding.
+    near: dict[int, list[int]] = {}
+    for b in range(length.bit_length()):
+        at = np.searchsorted(positions, positions - (1 << b))
+        hit = np.flatnonzero(positions[at] == positions - (1 << b))
+        for j, i in zip(hit.tolist(), at[hit].tolist(), strict=True):
+            near.setdefault(j, []).append(i)
     best = [0.0] * n
     back = [0] * n
     queue: deque[int] = deque([0])
     value = [pos[0]] + [0.0] * (n - 1)
-    powers = [1 << b for b in range(max(0, length.bit_length() - 5), length.bit_length()) if 1 << b <= length]
-    place = {p: i for i, p in enumerate(pos)}
     for j in range(1, n):
         here = pos[j]
         while pos[queue[0]] < here - length:
             queue.popleft()
         i = queue[0]
         cost = length - here + value[i]
-        if length - here + pos[i] > SHORT:
-            for p in powers:
-                x = place.get(here - p)
-                if x is not None and best[x] <= cost:
+        if j in near:
+            for x in near[j]:  # from short to long, so that ties go to the longer sequence
+                if best[x] <= cost:
                     cost, i = best[x], x
         best[j] = cost + pen[j]
         back[j] = i
@@ -150,9 +149,8 @@ def choose_cuts(positions: np.ndarray, penalties: np.ndarray, length: int = LENG
 
 
 def _sentence_cuts(ids: np.ndarray, enc: Encoder) -> np.ndarray:
-    """Token places right after the ends of sentences, one in SPACING tokens at most."""
-    at = np.flatnonzero(enc.ends[ids[:-1]] & enc.starts[ids[1:]]) + 1
-    return at[np.unique(at // SPACING, return_index=True)[1]]
+    """Token places right after the ends of sentences."""
+    return np.flatnonzero(enc.ends[ids[:-1]] & enc.starts[ids[1:]]) + 1
 
 
 def pack_partition(rows: Iterator[tuple[int | None, str | None]], path: str, base: int, length: int = LENGTH) -> Iterator[tuple]:

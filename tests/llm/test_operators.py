@@ -162,7 +162,15 @@ def test_cuts_are_optimal():
             return 0 if j == 0 else min((best(i) + cost([i, j]) for i in range(j) if pos[j] - pos[i] <= length))
 
         found = cost(packing.choose_cuts(pos, pen, length))
-        assert found <= best(9) + packing.SHORT  # short sequences are looked up only where they save more
+        assert found == best(9)
+
+
+def test_special_tokens_keep_their_ids():
+    enc = packing.encoder(tokenizer_path())
+    for token in enc.added:
+        for text in (f"a {token} b", token, f"x{token}{token} y."):
+            assert enc.encode(text).tolist() == enc.whole.encode(text, add_special_tokens=False).ids
+    assert enc.added and len(enc.encode(f"a {enc.added[0]} b")) == len(enc.encode("a")) + len(enc.encode(" ")) + 1 + len(enc.encode(" b"))
 
 
 def test_personal_data_brute(spark):
