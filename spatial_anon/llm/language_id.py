@@ -1,7 +1,7 @@
 """Language identification by bit-sliced Bloom filters of character n-grams.
 
-Slot j of the filter is a bit mask over languages: bit l is set if an n-gram of language l hashes
-to j. The AND of an n-gram's slots is the mask of all languages that hold it. Per-language counts
+Slot j of the filter is a bit mask over languages, as many words of 64 bits as these need: bit l
+is set if an n-gram of language l hashes to j. The AND of an n-gram's slots is the mask of all languages that hold it. Per-language counts
 of set bits, corrected for the filter's false positives, decide.
 """
 
@@ -12,13 +12,14 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import staged
+
 #: Bounds of the training sample: texts for each language, code points of a text to be eligible.
 TRAIN_PER_LANGUAGE = 400
 TRAIN_MAX_CHARS = 10_000
-MAX_LANGUAGES = 64
 ORDERS = (1, 2, 3, 4)
 SLOTS = 1 << 20
 PROBES = 3
@@ -97,7 +98,7 @@ def _slots(h: np.ndarray, probe: int) -> np.ndarray:
 @dataclass
 class Model:
     languages: list[str]
-    filt: np.ndarray  # language mask of each slot
+    filt: np.ndarray  # language mask of each slot: a row of words of 64 bits for each 64 languages
     false_positive: np.ndarray  # of each language's slice
 
     def counts(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -105,13 +106,15 @@ class Model:
         n, k = len(texts), len(self.languages)
         h, owner = grams(texts)
         total = np.bincount(owner, minlength=n).astype(float)
-        mask = self.filt[_slots(h, 0)]
-        for p in range(1, PROBES):
-            mask = mask & self.filt[_slots(h, p)]
         hits = np.zeros((n, k))
-        for language in range(k):
-            one = (mask >> _U(language)) & _U(1)
-            hits[:, language] = np.bincount(owner, one.astype(float), minlength=n)
+        at = [_slots(h, p) for p in range(PROBES)]
+        for word in range(len(self.filt)):
+            mask = self.filt[word][at[0]]
+            for x in at[1:]:
+                mask &= self.filt[word][x]
+            for language in range(64 * word, min(k, 64 * word + 64)):
+                one = (mask >> _U(language % 64)) & _U(1)
+                hits[:, language] = np.bincount(owner, one.astype(float), minlength=n)
         fixed = (hits - total[:, None] * self.false_positive) / (1 - self.false_positive)
         return np.maximum(fixed, 0), total
 
@@ -134,7 +137,7 @@ class Model:
 
 def train(sample: list[tuple[str, str]]) -> Model:
     """Model of (language, text) pairs."""
-    languages = sorted({lang for lang, _ in sample})[:MAX_LANGUAGES]
+    languages = sorted({lang for lang, _ in sample})
     per = []
     for language in languages:
         texts = [t for lang, t in sample if lang == language]
@@ -144,7 +147,7 @@ def train(sample: list[tuple[str, str]]) -> Model:
             token, at = np.unique(np.concatenate((token, t)), return_inverse=True)
             count = np.bincount(at, np.concatenate((count, c)), minlength=len(token)).astype(np.int64)
         per.append((token[count >= MIN_COUNT], count[count >= MIN_COUNT] / max(1, count.sum())))
-    filt = np.zeros(SLOTS, _U)
+    filt = np.zeros((-(-len(languages) // 64), SLOTS), _U)
     fp = np.zeros(len(languages))
     if languages:
         every, at = np.unique(np.concatenate([t for t, _ in per]), return_inverse=True)
@@ -156,35 +159,26 @@ def train(sample: list[tuple[str, str]]) -> Model:
             done += len(token)
             held = token[rate >= SHARE * highest[own]]
             for p in range(PROBES):
-                np.bitwise_or.at(filt, _slots(held, p), _U(1 << i))
-            fp[i] = np.mean((filt >> _U(i)) & _U(1)) ** PROBES
+                filt[i // 64][_slots(held, p)] |= _U(1 << i % 64)
+            fp[i] = np.mean((filt[i // 64] >> _U(i % 64)) & _U(1)) ** PROBES
     return Model(languages, filt, fp)
 
 
 def training_sample(docs: DataFrame, per_language: int = TRAIN_PER_LANGUAGE, max_chars: int = TRAIN_MAX_CHARS) -> list[tuple[str, str]]:
-    """A bounded sample of labelled rows: about per_language texts of each language, chosen by a hash of doc_id.
+    """A bounded sample of labelled rows: at most per_language texts of each language, those with the least hash of doc_id.
 
     Only rows whose crc32 of doc_id leaves a remainder modulo 5 other than 0 and that have a lang
-    are learnt from. Texts of over max_chars code points are not chosen.
+    are learnt from. Texts of over max_chars code points are not chosen. Ties and repeated ids go by
+    text.
     """
-    known = docs.filter("lang is not null and text is not null and crc32(cast(doc_id as string)) % 5 <> 0").filter(F.char_length("text") <= max_chars)
-    sizes = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).collect()
-    if not sizes:
-        return []
-    chosen = F.lit(False)
-    for r in sizes:
-        share = min(1.0, per_language / r["count"])
-        chosen = chosen | ((F.col("lang") == r["lang"]) & (F.pmod(F.xxhash64("doc_id"), F.lit(1_000_003)) < int(share * 1_000_003) + 1))
-    rows = known.filter(chosen).select("lang", "text", "doc_id").limit(2 * per_language * MAX_LANGUAGES).toArrow()
-    order = sorted(range(rows.num_rows), key=lambda i: (rows["doc_id"][i].as_py() is None, rows["doc_id"][i].as_py() or 0, rows["text"][i].as_py()))
-    taken: dict[str, int] = {}
-    out = []
-    for i in order:
-        lang = rows["lang"][i].as_py()
-        taken[lang] = taken.get(lang, 0) + 1
-        if taken[lang] <= 2 * per_language:
-            out.append((lang, rows["text"][i].as_py()))
-    return out
+    known = docs.select("doc_id", "lang", "text").filter("lang is not null and text is not null and crc32(cast(doc_id as string)) % 5 <> 0").filter(F.char_length("text") <= max_chars)
+    # A first cut by hash leaves some texts more than asked for, so that the window sorts few rows.
+    share = known.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).select("lang", F.least(F.lit(1.0), (per_language + 6 * F.sqrt(F.lit(per_language)) + 20) / F.col("n")).alias("share"))
+    key = F.xxhash64("doc_id")
+    few = known.join(staged(share, "languages"), "lang").filter(F.shiftrightunsigned(key, 11) <= F.col("share") * 2.0**53)
+    place = F.row_number().over(Window.partitionBy("lang").orderBy(key, "doc_id", "text"))
+    rows = few.select("lang", "text", place.alias("place")).filter(F.col("place") <= per_language).orderBy("lang", "place").toArrow()
+    return list(zip(rows["lang"].to_pylist(), rows["text"].to_pylist(), strict=True))
 
 
 def _predicting(model):
@@ -228,7 +222,10 @@ def identify(docs: DataFrame, model: Model | None = None) -> DataFrame:
 
 
 def keep_recognised(docs: DataFrame, model: Model | None = None, min_score: float = MIN_SCORE) -> DataFrame:
-    """The rows of docs in a recognised language, all columns kept: not `und`, score at least min_score."""
+    """The rows of docs in a recognised language, all columns kept: not `und`, score at least min_score.
+
+    Null texts and texts without a letter go; repeated rows are treated alike; ties as in identify.
+    """
     model = model or train(training_sample(docs))
     sent = docs.sparkSession.sparkContext.broadcast(model)
     row = F.struct(*[docs[c] for c in docs.columns])

@@ -67,6 +67,41 @@ def test_language_held_out():
     assert model.predict([None, "123 !", ""])[0] == ["und"] * 3
 
 
+def test_more_than_64_languages():
+    rng = random.Random(1)
+    names = [f"l{i:02d}" for i in range(70)]
+    parts = {lang: ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=3)) for _ in range(12)] for lang in names}
+    text = lambda lang: " ".join("".join(rng.choices(parts[lang], k=rng.randint(1, 3))) for _ in range(20))
+    model = language_id.train([(lang, text(lang)) for lang in names for _ in range(20)])
+    truth = [lang for lang in names for _ in range(3)]
+    found, _ = model.predict([text(lang) for lang in truth])
+    assert model.languages == names and sum(a == b for a, b in zip(found, truth, strict=True)) >= 0.97 * len(truth)
+
+
+def test_language_masks_and_counts_brute():
+    """Without false positives the corrected counts are the plain counts of n-grams that each language holds."""
+    sample = [("aa", "one two two three"), ("bb", "deux trois deux"), ("cc", "zwei drei zwei drei")] * 4
+    model = language_id.train(sample)
+    for text in ("one deux zwei", "two two", "xyz"):
+        counts, total = model.counts([text])
+        h, _ = language_id.grams([text])
+        assert total[0] == len(h)
+        for i, lang in enumerate(model.languages):
+            rates = {}
+            for name in model.languages:
+                tokens, c = np.unique(np.concatenate([language_id.grams([t])[0] for lang_, t in sample if lang_ == name]), return_counts=True)
+                rates[name] = {t: x / c.sum() for t, x in zip(tokens.tolist(), c.tolist(), strict=True) if x >= language_id.MIN_COUNT}
+            held = {t for t, r in rates[lang].items() if r >= language_id.SHARE * max(x.get(t, 0) for x in rates.values())}
+            assert abs(counts[0][i] - sum(t in held for t in h.tolist())) < 0.01
+
+
+def test_languages_tie_and_no_labels(spark):
+    model = language_id.train([("bb", "abc abd"), ("aa", "abc abd")] * 5)
+    assert model.predict(["abc"])[0] == ["aa"] and model.predict(["abc"])[1][0] == 0
+    out = every(language_id.identify(docs(spark, ["some text", None]).withColumn("lang", F.lit(None).cast("string"))))
+    assert set(out.lang_pred) == {"und"} and set(out.score) == {0.0}
+
+
 def test_chat_keeps_maximal_conversations(spark):
     say = lambda c, *turns: [(c, i, "user" if i % 2 == 0 else "assistant", t) for i, t in enumerate(turns)]
     turns = spark.createDataFrame(say(1, "a") + say(2, "a", "b") + say(3, "a", "b", "c") + say(4, "a", "x") + say(5, "a", "x") + [(6, None, None, None)], "conv_id bigint, turn bigint, role string, text string")
