@@ -16,15 +16,13 @@ PATTERNS = {
     "card": r"[0-9](?:[\x20-]?[0-9])++",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
-#: Words on either side of a protected value that count as seen with it, taken from so many characters.
-CONTEXT_WORDS = 5
-CONTEXT_CHARS = 160
-#: Different texts that must hold a value, or a value with a term: also those seen once are judged.
-MIN_SUPPORT = 1
+#: Kind of the protected entities that a caller names besides.
+ENTITY = "entity"
+#: A term is flagged where it gives so much of a value's information away.
 THRESHOLD = 0.9
 TERM = r"\p{L}{3,}+"
-#: Pairs of value and term up to which they are broadcast.
-MAX_BROADCAST_PAIRS = 200_000
+#: Names of entities that travel with the plan at most.
+MAX_ENTITIES = 1000
 
 
 def _valid(kind: str, x: Column) -> Column:
@@ -71,48 +69,40 @@ def _check(kind: str):
     return lambda x: _valid(kind, x)
 
 
-def _words(text: Column) -> Column:
-    return F.regexp_extract_all(F.lower(text), F.lit(TERM), F.lit(0))
-
-
-def _context(between: str, i: Column) -> Column:
-    """Distinct words beside the i-th match, in its line."""
-    before = _words(F.element_at(F.split(F.right(F.get(F.col(between), i), F.lit(CONTEXT_CHARS)), "\n"), -1))
-    after = _words(F.element_at(F.split(F.left(F.get(F.col(between), i + 1), F.lit(CONTEXT_CHARS)), "\n"), 1))
-    size = F.least(F.size(before), F.lit(CONTEXT_WORDS))
-    return F.array_sort(F.array_distinct(F.concat(F.slice(before, F.size(before) - size + 1, size), F.slice(after, F.lit(1), F.lit(CONTEXT_WORDS)))))
-
-
-def _span(k: int, kind: str, start: str, between: str):
+def _span(k: int, kind: str, start: str):
     def of(x: Column, i: Column) -> Column:
         at = F.get(F.col(start), i)
-        return F.when(
-            _valid(kind, x),
-            F.struct(at.alias("start"), F.lit(k).alias("kind"), (at + F.char_length(x)).alias("end"), x.alias("value"), _context(between, i).alias("context")),
-        )
+        return F.when(_valid(kind, x), F.struct(at.alias("start"), F.lit(k).alias("kind"), (at + F.char_length(x)).alias("end"), x.alias("value")))
 
     return of
 
 
-def base_spans(docs: DataFrame) -> DataFrame:
-    """docs with spans: sorted structs of start, kind (its place in KINDS), end, value and context.
+def _patterns(entities: tuple[str, ...]) -> dict[str, str]:
+    if len(entities) > MAX_ENTITIES:
+        raise ValueError(f"more than {MAX_ENTITIES} entities")
+    quoted = [r"\Q" + e.replace(r"\E", r"\E\\E\Q") + r"\E" for e in sorted(set(entities) - {""}, key=lambda e: (-len(e), e))]
+    return PATTERNS | ({ENTITY: rf"(?<![\p{{L}}\p{{N}}])(?:{'|'.join(quoted)})(?![\p{{L}}\p{{N}}])"} if quoted else {})
+
+
+def base_spans(docs: DataFrame, entities: tuple[str, ...] = ()) -> DataFrame:
+    """docs with spans: sorted structs of start, kind (its place in KINDS; after them the entities), end and value.
 
     Offsets count code points, end exclusive. Matches are leftmost and non-overlapping for each
-    kind; those that fail the kind's check are dropped and not retried. context holds the distinct
-    words next to the value.
+    kind; those that fail the kind's check are dropped and not retried. entities are whole words
+    or phrases, matched as they are written. Null texts count as empty; repeated rows are alike.
     """
     df = docs.withColumn("_text", F.coalesce(F.col("text"), F.lit("")))
     none = F.array().cast("array<string>")
     parts = []
-    for k, kind in enumerate(KINDS):
+    for k, (kind, pattern) in enumerate(_patterns(entities).items()):
         found, between, start = f"_{kind}_m", f"_{kind}_s", f"_{kind}_p"
         needed = {"email": "@", "phone": "+"}.get(kind)
-        every = F.regexp_extract_all(F.col("_text"), F.lit(PATTERNS[kind]), F.lit(0))
+        every = F.regexp_extract_all(F.col("_text"), F.lit(pattern), F.lit(0))
         df = df.withColumn(found, F.when(F.col("_text").contains(needed), every).otherwise(none) if needed else every)
         df = df.withColumn(found, F.when(F.exists(found, _check(kind)), F.col(found)).otherwise(none))
-        df = df.withColumn(between, F.when(F.size(found) > 0, F.split(F.col("_text"), PATTERNS[kind], -1)))
+        df = df.withColumn(between, F.when(F.size(found) > 0, F.split(F.col("_text"), pattern, -1)))
         df = _starts(df, found, between, start)
-        parts.append(F.filter(F.transform(found, _span(k, kind, start, between)), lambda s: s.isNotNull()))
+        parts.append(F.filter(F.transform(found, _span(k, kind, start)), lambda s: s.isNotNull()))
     helpers = [c for c in df.columns if c not in docs.columns]
     return df.withColumn("spans", F.array_sort(F.concat(*parts))).drop(*[c for c in helpers if c != "spans"])
 
@@ -121,78 +111,86 @@ def _named(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
-def disclosing_terms(found: DataFrame, texts: DataFrame, threshold: float = THRESHOLD, min_support: int = MIN_SUPPORT) -> DataFrame | None:
-    """value, term, disclosure: terms that reveal a protected value, from counts over the whole corpus.
+def _terms(text: Column) -> Column:
+    """Distinct words of a text, lower-cased."""
+    return F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit(TERM), F.lit(0)))
+
+
+def disclosing_terms(found: DataFrame, texts: DataFrame, threshold: float = THRESHOLD) -> DataFrame | None:
+    """text_key, term: in each text with protected values the terms that reveal one of them.
+
+    found: text_key, spans, terms (distinct words of a text with values, those inside e-mail
+    addresses left out); texts: text_key of all rows, and their text. All counts are of different
+    texts, so that copies do not add up: N of all, c(v) of those that hold the value, c(t) of those
+    that hold the term, c(v,t) of those that hold both. Disclosure is the pointwise mutual
+    information of value and term over the information of the value:
+    log(N c(v,t) / (c(v) c(t))) / log(N / c(v)); 1 means that the term gives the value away. Words
+    of the language stand in many texts without the value, so that they score low.
 
-    All counts are of different texts, so that copies do not add up: N of all, c(v) of those that
-    hold the value, c(t) of those that hold the term, c(v,t) of those that have the term among the
-    words around the value. Disclosure is the pointwise mutual information of value and term over
-    the information of the value: log(N c(v,t) / (c(v) c(t))) / log(N / c(v)); 1 means that the term
-    gives the value away. None if no value has a term beside it in enough texts.
+    c(v,t) lies between 1 and c(v), which decides for most terms: up to (N / c(v)) ** (1 - threshold)
+    texts a term is flagged in any case, beyond c(v) ** threshold * N ** (1 - threshold) in none.
+    Texts with both are counted only between these bounds. None if there is no value.
     """
-    seen = found.select("text_key", F.explode("spans").alias("s")).select("text_key", F.col("s.value").alias("value"), F.col("s.context").alias("context"))
-    often = seen.select("value", "text_key").distinct().groupBy("value").agg(F.count(F.lit(1)).alias("c_v")).filter(F.col("c_v") >= min_support)
-    beside = seen.select("value", "text_key", F.explode("context").alias("term")).distinct()
-    together = beside.groupBy("value", "term").agg(F.count(F.lit(1)).alias("c_vt")).filter(F.col("c_vt") >= min_support).join(often, "value")
-    together = staged(together, "together")
-    n_pairs = together.count()
-    if not n_pairs:
+    held = found.filter(F.size("spans") > 0).dropDuplicates(["text_key"])
+    values = held.select("text_key", F.explode(F.array_distinct("spans.value")).alias("value"))
+    counted = values.groupBy("value").agg(F.count(F.lit(1)).alias("c_v"))
+    most = counted.agg(F.max("c_v").alias("most")).head().most
+    if not most:
         return None
-    terms = together.select("term").distinct()
-    small = n_pairs <= MAX_BROADCAST_PAIRS
-    keyed = texts.filter("text is not null").select("text", F.xxhash64("text").alias("text_key"))
     # A text counts once: each of its n copies counts as one n-th.
-    n = keyed.select("text_key").distinct().count()
     # Written, so that its size is known and the texts are not shuffled for it where it is small.
-    copied = staged(keyed.groupBy("text_key").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
-    words = keyed.join(copied, "text_key", "left").select(F.coalesce("copies", F.lit(1)).alias("copies"), F.explode(F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(TERM), F.lit(0)))).alias("term"))
-    counts = words.join(F.broadcast(terms) if small else terms, "term", "left_semi").groupBy("term", "copies").agg(F.count(F.lit(1)).alias("c")).groupBy("term").agg(F.sum((F.col("c") / F.col("copies")).cast("bigint")).alias("c_t"))
-    score = F.log(F.lit(float(n)) * F.col("c_vt") / (F.col("c_v") * F.greatest("c_t", "c_vt"))) / F.log(F.greatest(F.lit(float(n)), F.col("c_v") + 1.0) / F.col("c_v"))
-    return together.join(counts, "term").withColumn("disclosure", score).filter(F.col("disclosure") >= threshold).select("value", "term", "disclosure")
-
-
-def find(docs: DataFrame, threshold: float = THRESHOLD, min_support: int = MIN_SUPPORT) -> DataFrame:
+    copied = staged(texts.groupBy("text_key").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
+    n = texts.count() - copied.agg(F.coalesce(F.sum(F.col("copies") - 1), F.lit(0)).alias("more")).head().more
+    words = texts.join(copied, "text_key", "left").select(F.coalesce("copies", F.lit(1)).alias("copies"), F.explode(_terms(F.col("text"))).alias("term"))
+    counts = words.groupBy("term", "copies").agg(F.count(F.lit(1)).alias("c")).groupBy("term").agg(F.sum((F.col("c") / F.col("copies")).cast("bigint")).alias("c_t"))
+    total = F.greatest(F.lit(float(n)), F.col("c_v") + 1.0)
+    sure, possible = F.pow(total / F.col("c_v"), 1 - threshold), F.pow(F.col("c_v"), F.lit(threshold)) * F.pow(total, 1 - threshold)
+    slack = 1e-9
+    rare = staged(counts.filter(F.col("c_t") <= float(most) ** threshold * max(float(n), most + 1.0) ** (1 - threshold) * (1 + slack)), "rare-terms")
+    valued = staged(values.join(counted, "value").select("text_key", "value", "c_v", sure.alias("sure"), possible.alias("possible")), "values")
+    beside = staged(held.select("text_key", F.explode("terms").alias("term")).join(rare, "term"), "beside")
+    limits = valued.groupBy("text_key").agg(F.max("sure").alias("sure"), F.max("possible").alias("possible"))
+    limited = beside.join(limits, "text_key")
+    at_once = limited.filter(F.col("c_t") <= F.col("sure") * (1 + slack)).select("text_key", "term")
+    asked = limited.filter((F.col("c_t") > F.col("sure") * (1 + slack)) & (F.col("c_t") <= F.col("possible") * (1 + slack))).select("text_key", "term", "c_t")
+    pairs = asked.join(valued.filter("c_v > 1").select("text_key", "value", "c_v", F.col("possible").alias("p")), "text_key").filter(F.col("c_t") <= F.col("p") * (1 + slack))
+    score = F.log(total * F.col("c_vt") / (F.col("c_v") * F.col("c_t"))) / F.log(total / F.col("c_v"))
+    scored = pairs.groupBy("value", "term", "c_v", "c_t").agg(F.count(F.lit(1)).alias("c_vt")).filter(score >= threshold - slack).select("value", "term")
+    told = pairs.select("text_key", "value", "term").join(scored, ["value", "term"], "left_semi").select("text_key", "term")
+    return at_once.union(told).distinct()
+
+
+def find(docs: DataFrame, threshold: float = THRESHOLD, entities: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, text_key, base, terms for each row of docs: spans as structs of kind, start, end.
 
-    terms are the whole words, in documents that hold a protected value, which disclose it. Null
-    texts count as empty; repeated rows are treated alike.
+    base are the spans of the fixed kinds and of the given entities; terms are the whole words, in
+    texts that hold one of these, which disclose it. Null texts count as empty; repeated rows are
+    treated alike, and copies of a text too.
     """
-    keyed = docs.select("doc_id", "text", F.xxhash64("text").alias("text_key"))
-    found = staged(base_spans(keyed).select("doc_id", "text_key", "spans"), "spans")
-    name = F.array(*[F.lit(k) for k in KINDS])
-    base = F.transform("spans", lambda s: F.struct(F.get(name, s["kind"]).alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
-    flagged = disclosing_terms(found, docs.select("text"), threshold, min_support)
+    keyed = docs.select("doc_id", "text", F.md5(F.coalesce("text", F.lit(""))).alias("text_key"))
+    outside = F.regexp_replace("text", PATTERNS["email"], " ")
+    marked = base_spans(keyed, entities).withColumn("terms", F.when(F.size("spans") > 0, F.array_except(_terms(outside), F.transform("spans", lambda s: F.lower(s["value"])))))
+    found = staged(marked.select("doc_id", "text_key", "spans", "terms"), "spans")
+    kinds = F.array(*[F.lit(k) for k in (*KINDS, ENTITY)])
+    base = F.transform("spans", lambda s: F.struct(F.get(kinds, s["kind"]).alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
+    none = F.array().cast("array<struct<kind:string,start:int,end:int>>")
+    flagged = disclosing_terms(found, keyed.select("text_key", "text").filter("text is not null"), threshold)
     if flagged is None:
-        return found.select("doc_id", "text_key", base.alias("base"), F.array().cast("array<struct<kind:string,start:int,end:int>>").alias("terms"))
-    per_text = (
-        found.select("doc_id", "text_key", F.explode("spans.value").alias("value"))
-        .distinct()
-        .join(flagged, "value")
-        .groupBy(F.coalesce("doc_id", F.lit(-(2**63))).alias("id_key"), "text_key")
-        .agg(F.collect_set("term").alias("wanted"))
-    )
-    per_text = staged(per_text, "wanted")
-    letters = r"\p{L}++"
-    hit = keyed.select(F.coalesce("doc_id", F.lit(-(2**63))).alias("id_key"), "text_key", "text").join(per_text, ["id_key", "text_key"]).dropDuplicates(["id_key", "text_key"])
-    hit = hit.withColumn("found", F.regexp_extract_all("text", F.lit(letters), F.lit(0))).withColumn("between", F.split("text", letters, -1))
-    hit = _starts(hit, "found", "between", "at").select(
-        "id_key",
-        "text_key",
-        F.array_compact(
-            F.transform(
-                "found",
-                lambda x, i: F.when(
-                    F.array_contains("wanted", F.lower(x)),
-                    F.struct(F.lit("term").alias("kind"), F.get(F.col("at"), i).alias("start"), (F.get(F.col("at"), i) + F.char_length(x)).alias("end")),
-                ),
-            )
-        ).alias("terms"),
-    )
-    return (
-        found.withColumn("id_key", F.coalesce("doc_id", F.lit(-(2**63))))
-        .join(hit, ["id_key", "text_key"], "left")
-        .select("doc_id", "text_key", base.alias("base"), F.coalesce("terms", F.array().cast("array<struct<kind:string,start:int,end:int>>")).alias("terms"))
+        return found.select("doc_id", "text_key", base.alias("base"), none.alias("terms"))
+    # Hashes of a text's terms, sorted for a binary search, and its steps.
+    wanted = flagged.groupBy("text_key").agg(F.sort_array(F.collect_set(F.xxhash64("term"))).alias("wanted"))
+    wanted = staged(wanted.withColumn("steps", F.transform(F.sequence(F.floor(F.log2(F.size("wanted"))).cast("int"), F.lit(0), F.lit(-1)), lambda b: F.call_function("shiftleft", F.lit(1), b))), "wanted")
+    # One copy of each text; an address is passed over as a whole.
+    piece = PATTERNS["email"].replace(r"\G|", "") + r"|\p{L}++"
+    hit = keyed.join(wanted, "text_key").dropDuplicates(["text_key"])
+    hit = hit.withColumn("found", F.regexp_extract_all("text", F.lit(piece), F.lit(0))).withColumn("between", F.split("text", piece, -1))
+    below = "aggregate(steps, 0, (a, s) -> CASE WHEN a + s <= size(wanted) AND element_at(wanted, a + s) <= h THEN a + s ELSE a END)"
+    within = f"exists(array(xxhash64(lower(w))), h -> exists(array({below}), p -> p > 0 AND element_at(wanted, p) = h))"
+    at = _starts(hit, "found", "between", "at").select(
+        "text_key", F.expr(f"array_compact(transform(found, (w, i) -> CASE WHEN {within} THEN named_struct('kind', 'term', 'start', at[i], 'end', at[i] + char_length(w)) END))").alias("terms")
     )
+    spans = staged(at, "term-spans")
+    return found.drop("terms").join(spans, "text_key", "left").select("doc_id", "text_key", base.alias("base"), F.coalesce("terms", none).alias("terms"))
 
 
 def _is(kind: str):
@@ -200,33 +198,44 @@ def _is(kind: str):
 
 
 def report(docs: DataFrame, **options) -> DataFrame:
-    """One row for each document: counts by kind, a digest of the base spans, and all spans as text."""
+    """One row for each document: counts by kind, a digest of the base spans, all spans as text, the number of terms.
+
+    Null texts count as empty and have none; repeated rows are treated alike; other columns are ignored.
+    """
     every = find(docs, **options)
-    order = F.array_sort(F.concat(F.transform("base", lambda s: F.struct(s["start"].alias("start"), F.array_position(F.array(*[F.lit(k) for k in KINDS]), s["kind"]).alias("place"), s["kind"].alias("kind"), s["end"].alias("end"))), F.transform("terms", lambda s: F.struct(s["start"].alias("start"), F.lit(9).cast("bigint").alias("place"), s["kind"].alias("kind"), s["end"].alias("end")))))
+    kinds = F.array(*[F.lit(k) for k in (*KINDS, ENTITY, "term")])
+    ordered = F.array_sort(F.transform(F.concat("base", "terms"), lambda s: F.struct(s["start"].alias("start"), F.array_position(kinds, s["kind"]).alias("place"), s["kind"].alias("kind"), s["end"].alias("end"))))
+    fixed = F.filter("base", lambda s: s["kind"] != ENTITY)
     return every.select(
         "doc_id",
         *[F.size(F.filter("base", _is(k))).cast("long").alias(f"n_{k}") for k in KINDS],
-        F.sha2(_named(F.col("base")), 256).alias("base_sha256"),
-        _named(order).alias("spans"),
+        F.sha2(_named(fixed), 256).alias("base_sha256"),
+        _named(ordered).alias("spans"),
+        F.size("terms").cast("long").alias("n_terms"),
     )
 
 
 def sanitise(docs: DataFrame, remove_terms: bool = False, **options) -> DataFrame:
-    """docs with text in which base spans are generalised to their kind and disclosing terms to <term>, or removed."""
-    key = [F.coalesce("doc_id", F.lit(-(2**63))).alias("id_key"), F.xxhash64("text").alias("text_key")]
-    found = find(docs, **options).select(
-        F.coalesce("doc_id", F.lit(-(2**63))).alias("id_key"), "text_key", F.array_sort(F.transform(F.concat("base", "terms"), lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), s["kind"].alias("kind")))).alias("cuts")
-    ).dropDuplicates(["id_key", "text_key"])
+    """docs with text in which base spans are generalised to their kind and disclosing terms to <term>, or removed.
+
+    All rows and columns stay; null texts stay null; of overlapping spans the first is replaced.
+    Repeated rows are treated alike. Copies of a text are rewritten once.
+    """
+    found = find(docs, **options)
+    key = F.md5(F.coalesce("text", F.lit(""))).alias("text_key")
+    cuts = F.array_sort(F.transform(F.concat("base", "terms"), lambda s: F.struct(s["start"].alias("start"), (-s["end"]).alias("back"), s["kind"].alias("kind"))))
+    cut = found.filter((F.size("base") > 0) | (F.size("terms") > 0)).dropDuplicates(["text_key"]).select("text_key", cuts.alias("cuts"))
     row = F.struct(*[docs[c] for c in docs.columns])
-    joined = docs.select(*key, row.alias("row")).join(found, ["id_key", "text_key"])
+    joined = docs.select(key, row.alias("row")).join(staged(cut, "cuts"), "text_key", "left")
     label = lambda k: F.when((k == "term") & F.lit(remove_terms), F.lit("")).otherwise(F.concat(F.lit("<"), k, F.lit(">")))
+    # Pieces are joined once at the end, so that a text is not copied for each span.
     built = F.aggregate(
         "cuts",
-        F.struct(F.lit("").alias("text"), F.lit(0).alias("at")),
+        F.struct(F.array().cast("array<string>").alias("parts"), F.lit(0).alias("at")),
         lambda a, s: F.when(s["start"] < a["at"], a).otherwise(
-            F.struct(F.concat(a["text"], F.substr(F.col("row.text"), a["at"] + 1, s["start"] - a["at"]), label(s["kind"])).alias("text"), s["end"].alias("at"))
+            F.struct(F.concat(a["parts"], F.array(F.substr(F.col("row.text"), a["at"] + 1, s["start"] - a["at"]), label(s["kind"]))).alias("parts"), (-s["back"]).alias("at"))
         ),
-        lambda a: F.concat(a["text"], F.substr(F.col("row.text"), a["at"] + 1)),
+        lambda a: F.concat(F.array_join(a["parts"], ""), F.substr(F.col("row.text"), a["at"] + 1)),
     )
     changed = joined.withColumn("changed", F.when(F.size("cuts") > 0, built).otherwise(F.col("row.text")))
     return changed.select(*[F.col("changed").alias(c) if c == "text" else F.col(f"row.`{c}`").alias(c) for c in docs.columns])
