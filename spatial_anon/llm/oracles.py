@@ -4,31 +4,31 @@ from __future__ import annotations
 
 from .license_scan import TEMPLATES, THRESHOLD
 
-_templates = ", ".join(f"('{k}', '{v}')" for k, v in sorted(TEMPLATES.items()))
-
-
-def _grams(text: str) -> str:
-    """Distinct bigrams of normalised words, as strings; a single word is one gram."""
-    words = f"string_split(trim(regexp_replace(lower(coalesce({text}, '')), '[^\\p{{L}}\\p{{N}}]+', ' ', 'g')), ' ')"
-    return f"""list_transform([{words}], lambda w: CASE WHEN w = [''] THEN []::VARCHAR[] WHEN len(w) = 1 THEN w
-        ELSE list_distinct(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])) END)[1]"""
-
+_templates = ", ".join("({}, '{}', '{}')".format(n, i, t.replace("'", "''")) for n, (i, t) in enumerate(TEMPLATES))
+_words = lambda text: f"regexp_extract_all(lower(coalesce({text}, '')), '[\\p{{L}}\\p{{N}}]+')"
+_bigrams = lambda w: f"list_transform(range(1, len({w})), lambda i: {w}[i] || ' ' || {w}[i + 1])"
 
 LICENSE = f"""
-WITH t AS (SELECT id, {_grams('text')} AS g FROM (VALUES {_templates}) v(id, text)),
-lines AS (
-  SELECT doc_id, line_no, {_grams('line')} AS g FROM (
-    SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line,
-           generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) - 1 AS line_no FROM documents)),
-hits AS (
-  SELECT doc_id, line_no, t.id, 2.0::DOUBLE * len(list_intersect(lines.g, t.g)) / (len(lines.g) + len(t.g)) AS dice
-  FROM lines JOIN t ON len(lines.g) BETWEEN len(t.g) * {THRESHOLD / (2 - THRESHOLD)!r} - 1e-9 AND len(t.g) * {(2 - THRESHOLD) / THRESHOLD!r} + 1e-9),
+WITH t AS (SELECT n, id, len(w) AS n_words, list_distinct({_bigrams('w')}) AS g FROM (SELECT n, id, {_words('text')} AS w FROM (VALUES {_templates}) v(n, id, text)) WHERE len(w) > 1),
+tg AS (SELECT n, unnest(g) AS gram FROM t),
+d AS (SELECT doc_id, row_number() OVER () AS uid, text FROM documents),
+w AS (SELECT uid, {_bigrams('w')} AS g FROM (SELECT uid, {_words('text')} AS w FROM d)),
+starts AS (SELECT DISTINCT uid, n, pos FROM (SELECT uid, unnest(g) AS gram, generate_subscripts(g, 1) AS pos FROM w) JOIN tg USING (gram)),
+busy AS (SELECT uid, n FROM starts JOIN t USING (n) GROUP BY uid, n, len(t.g) HAVING count(*) >= len(t.g) * {THRESHOLD / (2 - THRESHOLD)!r} - 1e-9),
+units AS (
+  SELECT uid, n, 'window' AS unit, pos - 1 AS place, list_distinct(w.g[pos : pos + t.n_words - 2]) AS g
+  FROM busy JOIN starts USING (uid, n) JOIN w USING (uid) JOIN t USING (n)
+  UNION ALL
+  SELECT uid, n, 'line', place, list_distinct({_bigrams('lw')}) FROM busy JOIN (
+    SELECT uid, place, {_words('line')} AS lw FROM (
+      SELECT uid, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) - 1 AS place FROM d)) USING (uid)),
+hits AS (SELECT uid, id, unit, place, 2.0::DOUBLE * len(list_intersect(units.g, t.g)) / (len(units.g) + len(t.g)) AS dice FROM units JOIN t USING (n) WHERE len(units.g) > 0),
 best AS (SELECT * FROM hits WHERE dice >= {THRESHOLD!r})
-SELECT d.doc_id, b.license, coalesce(b.dice, 0.0::DOUBLE) AS dice, b.line_no, coalesce(b.n_lines, 0)::BIGINT AS n_lines
-FROM documents d LEFT JOIN (
-  SELECT doc_id, arg_min(id, (-dice, id, line_no)) AS license, max(dice) AS dice,
-         arg_min(line_no, (-dice, id, line_no))::BIGINT AS line_no, count(DISTINCT line_no) AS n_lines
-  FROM best GROUP BY doc_id) b USING (doc_id)
+SELECT d.doc_id, b.license, coalesce(b.dice, 0.0::DOUBLE) AS dice, b.b.unit AS unit, b.b.place::BIGINT AS place, coalesce(b.licenses, '') AS licenses
+FROM d LEFT JOIN (
+  SELECT uid, arg_min(id, (-dice, id, unit, place)) AS license, max(dice) AS dice,
+         arg_min({{'unit': unit, 'place': place}}, (-dice, id, unit, place)) AS b, array_to_string(list_sort(list(DISTINCT id)), ',') AS licenses
+  FROM best GROUP BY uid) b USING (uid)
 """
 
 CHAT = """

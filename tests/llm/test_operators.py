@@ -54,6 +54,47 @@ def test_edge_rows_and_empty_tables(spark, edge):
 def test_license_lines(spark):
     out = every(license_scan.scan_licenses(docs(spark, ["Text.\nLicensed under the Apache License, Version 2.0.", "license", "Released under the MIT License"]))).set_index("doc_id")
     assert out.license.tolist()[0] == "Apache-2.0" and out.license[1] is None and out.license[2] == "MIT"
+    assert out.unit[0] == "line" and out.place[0] == 1
+
+
+def test_license_whole_wrapped_and_embedded(spark):
+    bodies = {i: t for i, t in license_scan.TEMPLATES if len(t) > 400}
+    prose = " ".join(letters(i) for i in range(300))
+    texts = []
+    for i, t in bodies.items():
+        texts += [t, f"{prose}\nCopyright (c) 2001 Someone\n\n" + "\n".join(re.findall(r"(?:\S+\s+){1,9}", t + " ")) + f"\n{prose}"]
+    texts += [f"{prose} This work is licensed under the GNU General Public License, version 3. {prose}", "Released under\nthe MIT License.", "Released under another License", f"{bodies['MIT']}\n{bodies['ISC']}", "// SPDX-License-Identifier: Zlib"]
+    out = every(license_scan.scan_licenses(docs(spark, texts))).set_index("doc_id")
+    for j, i in enumerate(bodies):
+        assert out.license[2 * j] == out.license[2 * j + 1] == i and out.dice[2 * j] == 1 and out.dice[2 * j + 1] > 0.98
+    rest = out.license[2 * len(bodies) :].tolist()
+    assert rest[0] == "GPL-3.0" and rest[1] == "MIT" and rest[2] is None and rest[4] == "Zlib"
+    assert {"ISC", "MIT"} <= set(out.licenses[2 * len(bodies) + 3].split(","))
+
+
+def test_license_brute_ties_and_bad_threshold(spark):
+    rng = random.Random(9)
+    given = [("B", "a b c d"), ("A", "a b c d"), ("C", "a b a b c d e f"), ("D", "one"), ("E", "")]
+    texts = ["\n".join(" ".join(rng.choices("abcdefgh", k=rng.randint(0, 9))) for _ in range(rng.randint(1, 4))) for _ in range(150)]
+    grams = lambda w: set(zip(w, w[1:]))
+    got = every(license_scan.scan_licenses(docs(spark, texts), given, threshold=0.6)).set_index("doc_id")
+    for i, t in enumerate(texts):
+        found = []
+        for name, template in given:
+            tw = template.split()
+            parts = [("line", j, line.split()) for j, line in enumerate(t.split("\n"))]
+            w = t.split()
+            parts += [("window", j, w[j : j + len(tw)]) for j in range(len(w) - 1) if (w[j], w[j + 1]) in grams(tw)]
+            for unit, j, part in parts:
+                a, b = grams(part), grams(tw)
+                if a and b and 2 * len(a & b) / (len(a) + len(b)) >= 0.6:
+                    found.append((-2 * len(a & b) / (len(a) + len(b)), name, unit, j))
+        best = min(found, default=(0, None, None, None))
+        row = got.loc[i]
+        assert (row.license, row.dice, row.unit) == (best[1], -best[0], best[2]) and (best[3] is None or row.place == best[3])
+        assert row.licenses == ",".join(sorted({f[1] for f in found}))
+    with pytest.raises(ValueError):
+        license_scan.scan_licenses(docs(spark, texts), given, threshold=0)
 
 
 def test_language_held_out():
