@@ -40,7 +40,7 @@ def draw(spark: SparkSession, d: str, n: int = N, m: int = M, view: str = "geo_o
 
 BASE = sql.sets(N, M)
 PART = sql.partition(N, K)
-BK = sql.bichrom(N, M, K)
+ORDERED = sql.bichrom(N, M, K)
 MEM = sql.MAPPING_MEMBERS
 
 
@@ -117,7 +117,7 @@ def mapped_h(u: DataFrame, mapping: DataFrame) -> DataFrame:
 _EXT = "SELECT mp.site_id, least(min(u.h), any_value(s.h)) AS lo_h, greatest(max(u.h), any_value(s.h)) AS hi_h, greatest(max(u.h), any_value(s.h)) - least(min(u.h), any_value(s.h)) AS extent FROM mapping mp JOIN users u ON u.rank BETWEEN mp.lo AND mp.hi JOIN sites s ON s.site_id = mp.site_id GROUP BY mp.site_id"
 
 
-@register("q_extent_with_site", q(BK, select=_EXT))
+@register("q_extent_with_site", q(ORDERED, select=_EXT))
 def _(s, d):
     u, t, mp = bichrom_map(s, d)
     return geometry.extent_1d(mapped_h(u, mp).select("site_id", "h").union(t.select("site_id", "h")), ["site_id"])
@@ -133,7 +133,7 @@ def _(s, d):
     return boxes.join(F.broadcast(t.select("site_id", F.col("x").alias("sx"), F.col("y").alias("sy")))).select("site_id", "group_id", geometry.area_with(F.col("sx"), F.col("sy")).alias("area"))
 
 
-register("q_window_mbr", q(BK, select="SELECT start AS rank, x0, y0, x1, y1, lo_h, hi_h FROM wins"))(lambda s, d: geometry.window_mbr(draw(s, d)[0], K))
+register("q_window_mbr", q(ORDERED, select="SELECT start AS rank, x0, y0, x1, y1, lo_h, hi_h FROM wins"))(lambda s, d: geometry.window_mbr(draw(s, d)[0], K))
 
 
 @register(
@@ -192,11 +192,11 @@ register("q_mono_leftover", q(PART, sql.MONO, MEM, select="SELECT user_id FROM u
 register("q_mono_random_tie", None)(lambda s, d: mono_map(s, d, tie="random", seed=7)[2].select(*MAPPING))
 
 # Ordered clustering.
-register("q_bichrom_assign", q(BK, select=_MAP))(lambda s, d: bichrom_map(s, d)[2].select(*MAPPING))
+register("q_bichrom_assign", q(ORDERED, select=_MAP))(lambda s, d: bichrom_map(s, d)[2].select(*MAPPING))
 register("q_bichrom_extent", q(sql.bichrom(N, M, K, "extent"), select=_MAP))(lambda s, d: bichrom_map(s, d, cost="extent")[2].select(*MAPPING))
 register("q_start_range", q(select=f"SELECT site_id, rank, (rank - 1) * {K} + 1 AS lo, {N} + 1 - ({M} - rank + 1) * {K} AS hi FROM sites"))(lambda s, d: bichrom.start_range(draw(s, d)[1], N, M, K))
-register("q_first_column", q(BK, select="SELECT w, best AS cost FROM columns WHERE j = 1"))(lambda s, d: bichrom.first_column(*draw(s, d), N, M, K))
-register("q_best_cost", q(BK, select=f"SELECT min(best) AS best_cost FROM columns WHERE j = {M}"))(lambda s, d: bichrom_map(s, d)[2].agg(F.sum("area").alias("best_cost")))
+register("q_first_column", q(ORDERED, select="SELECT w, best AS cost FROM columns WHERE j = 1"))(lambda s, d: bichrom.first_column(*draw(s, d), N, M, K))
+register("q_best_cost", q(ORDERED, select=f"SELECT min(best) AS best_cost FROM columns WHERE j = {M}"))(lambda s, d: bichrom_map(s, d)[2].agg(F.sum("area").alias("best_cost")))
 _SMALL = sql.sets(100, 3)
 
 
@@ -213,7 +213,7 @@ def _(s, d):
 
 
 register("q_bichrom_edge", sql.query(sql.sets(200, 40), sql.bichrom(200, 40, K), select=_MAP))(lambda s, d: bichrom_map(s, d, 200, 40)[2].select(*MAPPING))
-register("q_bichrom_gaps", q(BK, MEM, select="SELECT user_id FROM users WHERE rank NOT IN (SELECT rank FROM members)"))(lambda s, d: (lambda u, t, mp: publish.leftover(u, publish.interval_members(mp)).select("user_id"))(*bichrom_map(s, d)))
+register("q_bichrom_gaps", q(ORDERED, MEM, select="SELECT user_id FROM users WHERE rank NOT IN (SELECT rank FROM members)"))(lambda s, d: (lambda u, t, mp: publish.leftover(u, publish.interval_members(mp)).select("user_id"))(*bichrom_map(s, d)))
 
 
 @register("q_bichrom_sharded", q(select="SELECT true AS valid, true AS above_global, true AS above_bound"))
@@ -253,8 +253,8 @@ def published(s, d, fmt: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     return u, t, publish.publish(u, t, publish.interval_members(mp), mp, fmt)
 
 
-register("q_publish_group_box", q(BK, MEM, sql.published("group_box"), select=_PUB))(lambda s, d: published(s, d, "group_box")[2])
-register("q_publish_pair_box", q(BK, MEM, sql.published("pair_box"), select=_PUB))(lambda s, d: published(s, d, "pair_box")[2])
+register("q_publish_group_box", q(ORDERED, MEM, sql.published("group_box"), select=_PUB))(lambda s, d: published(s, d, "group_box")[2])
+register("q_publish_pair_box", q(ORDERED, MEM, sql.published("pair_box"), select=_PUB))(lambda s, d: published(s, d, "pair_box")[2])
 register("q_publish_exact", q(sql.published("exact"), select=_PUB))(lambda s, d: (lambda u, t: publish.publish(u, t, u, u, "exact"))(*draw(s, d)))
 
 
@@ -265,11 +265,11 @@ def _(s, d):
 
 
 register("q_attack_raw", q(sql.published("exact"), sql.ATTACK, select="SELECT * FROM attack"))(lambda s, d: (lambda u, t: audit.linkage_attack(publish.publish(u, t, u, u, "exact"), t))(*draw(s, d)))
-register("q_attack_cloaked", q(BK, MEM, sql.published("group_box"), sql.ATTACK, select="SELECT * FROM attack"))(lambda s, d: (lambda u, t, p: audit.linkage_attack(p, t))(*published(s, d, "group_box")))
-register("q_attack_pair_box", q(BK, MEM, sql.published("pair_box"), sql.ATTACK, select="SELECT * FROM attack"))(lambda s, d: (lambda u, t, p: audit.linkage_attack(p, t))(*published(s, d, "pair_box")))
+register("q_attack_cloaked", q(ORDERED, MEM, sql.published("group_box"), sql.ATTACK, select="SELECT * FROM attack"))(lambda s, d: (lambda u, t, p: audit.linkage_attack(p, t))(*published(s, d, "group_box")))
+register("q_attack_pair_box", q(ORDERED, MEM, sql.published("pair_box"), sql.ATTACK, select="SELECT * FROM attack"))(lambda s, d: (lambda u, t, p: audit.linkage_attack(p, t))(*published(s, d, "pair_box")))
 _INSIDE = "SELECT e.pub_id, count(*) AS boxes FROM published e JOIN (SELECT DISTINCT x0, y0, x1, y1 FROM published WHERE cloaked) b ON e.x BETWEEN b.x0 AND b.x1 AND e.y BETWEEN b.y0 AND b.y1 WHERE NOT e.cloaked GROUP BY e.pub_id"
-register("q_exposed_inside", q(BK, MEM, sql.published("group_box"), select=_INSIDE))(lambda s, d: audit.exposed_inside(published(s, d, "group_box")[2]))
-register("q_join_range", q(BK, MEM, sql.published("group_box"), select=_INSIDE))(lambda s, d: audit.exposed_inside(published(s, d, "group_box")[2], bits=10))
+register("q_exposed_inside", q(ORDERED, MEM, sql.published("group_box"), select=_INSIDE))(lambda s, d: audit.exposed_inside(published(s, d, "group_box")[2]))
+register("q_join_range", q(ORDERED, MEM, sql.published("group_box"), select=_INSIDE))(lambda s, d: audit.exposed_inside(published(s, d, "group_box")[2], bits=10))
 
 _K2 = sql.partition(N, 4)
 
@@ -278,7 +278,7 @@ _K2 = sql.partition(N, 4)
     "q_trace_intersection",
     q(
         sql.nearest(K).replace("members AS", "ma AS", 1).split("mboxes")[0].rstrip().rstrip(","),
-        BK.replace("columns", "bcols").replace("walk AS", "bwalk AS").replace("FROM walk", "FROM bwalk"),
+        ORDERED.replace("columns", "bcols").replace("walk AS", "bwalk AS").replace("FROM walk", "FROM bwalk"),
         "mb AS (SELECT mp.site_id, u.rank FROM mapping mp JOIN users u ON u.rank BETWEEN mp.lo AND mp.hi)",
         "both2 AS (SELECT 1 AS slot, site_id, rank FROM ma UNION ALL SELECT 2, site_id, rank FROM mb)",
         select=f"""SELECT site_id, 2::BIGINT AS slots, coalesce(c, 0)::BIGINT AS candidates, coalesce(c, 0) < {K} AS at_risk FROM sites
@@ -352,26 +352,26 @@ def _(s, d):
 
 
 # Measures.
-register("q_gc_per_site", q(BK, select="SELECT site_id, area FROM mapping"))(lambda s, d: bichrom_map(s, d)[2].select("site_id", "area"))
-register("q_ggc_raw", q(BK, select="SELECT sum(area)::BIGINT AS ggc_raw FROM mapping"))(lambda s, d: measures.ggc(bichrom_map(s, d)[2]).select("ggc_raw"))
-register("q_ggc_pct", q(BK, select=f"SELECT sum(area)::BIGINT AS ggc_raw, 100 * sum(area)::DOUBLE / {DOMAIN} AS ggc_pct FROM mapping"))(lambda s, d: measures.ggc(bichrom_map(s, d)[2]))
+register("q_gc_per_site", q(ORDERED, select="SELECT site_id, area FROM mapping"))(lambda s, d: bichrom_map(s, d)[2].select("site_id", "area"))
+register("q_ggc_raw", q(ORDERED, select="SELECT sum(area)::BIGINT AS ggc_raw FROM mapping"))(lambda s, d: measures.ggc(bichrom_map(s, d)[2]).select("ggc_raw"))
+register("q_ggc_pct", q(ORDERED, select=f"SELECT sum(area)::BIGINT AS ggc_raw, 100 * sum(area)::DOUBLE / {DOMAIN} AS ggc_pct FROM mapping"))(lambda s, d: measures.ggc(bichrom_map(s, d)[2]))
 register("q_cost_partition", q(sql.partition(N, K, "extent"), select="SELECT sum(e)::BIGINT AS cost_1d FROM (SELECT max(h) - min(h) AS e FROM grouped GROUP BY group_id)"))(lambda s, d: measures.cost_1d_partition(grouped(s, d, cost="extent")))
 register("q_cost_mapping", q(sql.bichrom(N, M, K, "extent"), select=f"SELECT sum(extent)::BIGINT AS cost_1d FROM ({_EXT})"))(lambda s, d: (lambda u, t, mp: measures.cost_1d_mapping(mapped_h(u, mp), t))(*bichrom_map(s, d, cost="extent")))
-register("q_bk_cells", q(BK, select=f"SELECT {N + 1 - M * K}::BIGINT AS column_cells, count(*) AS cells FROM columns WHERE j > 0"))(lambda s, d: bichrom_map(s, d)[2].agg(F.max("cells").alias("cells")).select(F.lit(measures.cells(N, M, K)[0]).cast("bigint").alias("column_cells"), "cells"))
+register("q_ordered_cells", q(ORDERED, select=f"SELECT {N + 1 - M * K}::BIGINT AS column_cells, count(*) AS cells FROM columns WHERE j > 0"))(lambda s, d: bichrom_map(s, d)[2].agg(F.max("cells").alias("cells")).select(F.lit(measures.cells(N, M, K)[0]).cast("bigint").alias("column_cells"), "cells"))
 register(
     "q_union_coverage",
-    q(BK, select="""SELECT coalesce(sum((nx - x) * added), 0)::BIGINT AS covered FROM (
+    q(ORDERED, select="""SELECT coalesce(sum((nx - x) * added), 0)::BIGINT AS covered FROM (
         SELECT e.x, e.nx, greatest(y1 - greatest(y0, coalesce(max(y1) OVER (PARTITION BY e.x ORDER BY y0, y1 ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), y0)), 0)::BIGINT AS added
         FROM (SELECT x, lead(x) OVER (ORDER BY x) AS nx FROM (SELECT x0 AS x FROM mapping UNION SELECT x1 FROM mapping)) e JOIN mapping m ON m.x0 <= e.x AND m.x1 >= e.nx)"""),
 )(lambda s, d: measures.union_coverage(bichrom_map(s, d)[2]))
 register("q_group_sizes", q(PART, select=f"SELECT size, count(*) AS groups FROM groups GROUP BY size"))(lambda s, d: mono.group_boxes(grouped(s, d)).groupBy("size").agg(F.count(F.lit(1)).alias("groups")))
-register("q_lower_bound", q(BK, select=f"SELECT sum(least)::BIGINT AS lower_bound FROM (SELECT s.site_id, min({sql.AREA}) AS least FROM wins, sites s GROUP BY s.site_id)"))(lambda s, d: measures.lower_bound(*draw(s, d), K))
+register("q_lower_bound", q(ORDERED, select=f"SELECT sum(least)::BIGINT AS lower_bound FROM (SELECT s.site_id, min({sql.AREA}) AS least FROM wins, sites s GROUP BY s.site_id)"))(lambda s, d: measures.lower_bound(*draw(s, d), K))
 
 
 @register(
     "q_range_count_error",
     q(
-        BK, MEM, sql.published("group_box"),
+        ORDERED, MEM, sql.published("group_box"),
         """truth AS (SELECT x >> 13 AS cx, y >> 13 AS cy, count(*) AS c FROM users GROUP BY ALL),
   spread AS (SELECT r.*, cx, cy FROM (SELECT x0, y0, x1, y1, count(*) AS c FROM published WHERE cloaked GROUP BY ALL) r, (SELECT unnest(range(8)) AS cx) a, (SELECT unnest(range(8)) AS cy) b WHERE cx BETWEEN x0 >> 13 AND x1 >> 13 AND cy BETWEEN y0 >> 13 AND y1 >> 13),
   est AS (SELECT x >> 13 AS cx, y >> 13 AS cy, 1.0::DOUBLE AS w FROM published WHERE NOT cloaked UNION ALL
@@ -384,7 +384,7 @@ def _(s, d):
     return measures.range_count_error(p, u)
 
 
-@register("q_method_compare", q(PART, sql.MONO.replace("mapping AS", "mmap AS"), BK.replace("mapping AS", "bmap AS"), _KNN, select="SELECT (SELECT sum(area)::BIGINT FROM mmap) AS mono, (SELECT sum(area)::BIGINT FROM bmap) AS bichrom, (SELECT sum(area)::BIGINT FROM boxes) AS nearest, round((SELECT sum(area) FROM mmap)::DOUBLE / (SELECT sum(area) FROM bmap), 6) AS mono_over_bichrom"))
+@register("q_method_compare", q(PART, sql.MONO.replace("mapping AS", "mmap AS"), ORDERED.replace("mapping AS", "bmap AS"), _KNN, select="SELECT (SELECT sum(area)::BIGINT FROM mmap) AS mono, (SELECT sum(area)::BIGINT FROM bmap) AS bichrom, (SELECT sum(area)::BIGINT FROM boxes) AS nearest, round((SELECT sum(area) FROM mmap)::DOUBLE / (SELECT sum(area) FROM bmap), 6) AS mono_over_bichrom"))
 def _(s, d):
     u, t, a = mono_map(s, d)
     rows = a.select(F.lit("mono").alias("method"), "area").union(bichrom.map_sites(u, t, K).select(F.lit("bichrom"), "area")).union(baselines.member_boxes(baselines.nearest_users(u, t, K), u, t).select(F.lit("nearest"), "area"))

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from spatial_anon.functions import geometry, udfs
 from spatial_anon.operators.staging import staged
 from spatial_anon.plans import sql
-from spatial_anon.plans.methods import BK, PART, SQL, K, bichrom_map, draw, grouped, mono_map, published, q, register
+from spatial_anon.plans.methods import ORDERED, PART, SQL, K, bichrom_map, draw, grouped, mono_map, published, q, register
 from spatial_anon.sources import locations, points
 from spatial_anon.sources.locations import table
 from spatial_anon.streaming import windows
@@ -51,7 +51,7 @@ register(
 )(lambda s, d: points.points(s, 1000))
 
 
-@register("q_sink_partitioned", q(BK, sql.MAPPING_MEMBERS, sql.published("group_box"), select="SELECT (coalesce(x, x0) >> 13) * 8 + (coalesce(y, y0) >> 13) AS cell, count(*) AS n FROM published GROUP BY ALL"))
+@register("q_sink_partitioned", q(ORDERED, sql.MAPPING_MEMBERS, sql.published("group_box"), select="SELECT (coalesce(x, x0) >> 13) * 8 + (coalesce(y, y0) >> 13) AS cell, count(*) AS n FROM published GROUP BY ALL"))
 def _(s, d):
     from spatial_anon.operators.publish import write_published
 
@@ -61,7 +61,7 @@ def _(s, d):
 
 
 _WKT = "format('POLYGON(({} {},{} {},{} {},{} {},{} {}))', x0, y0, x1, y0, x1, y1, x0, y1, x0, y0)"
-register("q_region_wkt", q(BK, select=f"SELECT site_id, {_WKT} AS wkt FROM mapping"))(lambda s, d: bichrom_map(s, d)[2].select("site_id", geometry.region_wkt(*map(F.col, ("x0", "y0", "x1", "y1"))).alias("wkt")))
+register("q_region_wkt", q(ORDERED, select=f"SELECT site_id, {_WKT} AS wkt FROM mapping"))(lambda s, d: bichrom_map(s, d)[2].select("site_id", geometry.region_wkt(*map(F.col, ("x0", "y0", "x1", "y1"))).alias("wkt")))
 
 # Projection and filter.
 register("q_quantise", sql.query(sql.VIEWS["price_date_orders"], select="SELECT id, x, y FROM points"))(lambda s, d: locations.view(s, d, "price_date_orders").select("id", "x", "y"))
@@ -144,7 +144,7 @@ register("q_win_range", "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custke
 register("q_win_ntile", f"SELECT o_orderkey, ntile(4) {_W}) AS quarter FROM orders")(lambda s, d: table(s, d, "orders").select("o_orderkey", F.ntile(4).over(by_customer()).cast("bigint").alias("quarter")))
 
 # Sort, top-k, sets.
-register("q_topk_regions", q(BK, select="SELECT site_id, area FROM mapping ORDER BY area DESC, site_id LIMIT 5"))(lambda s, d: bichrom_map(s, d)[2].select("site_id", "area").orderBy(F.desc("area"), "site_id").limit(5))
+register("q_topk_regions", q(ORDERED, select="SELECT site_id, area FROM mapping ORDER BY area DESC, site_id LIMIT 5"))(lambda s, d: bichrom_map(s, d)[2].select("site_id", "area").orderBy(F.desc("area"), "site_id").limit(5))
 register("q_topk_per_nation", "SELECT c_nationkey, c_custkey FROM (SELECT c_nationkey, c_custkey, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM customer) WHERE r <= 3")(
     lambda s, d: table(s, d, "customer").withColumn("r", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey"))).filter("r <= 3").select("c_nationkey", "c_custkey")
 )
@@ -158,7 +158,7 @@ def id_sets(s, d):
 
 
 register("q_set_union", q(select=f"SELECT * FROM {_UK} UNION ALL SELECT * FROM {_SK}"))(lambda s, d: (lambda a, b: a.unionByName(b))(*id_sets(s, d)))
-_BOTH = (PART, sql.MONO.replace("mapping AS", "mmap AS"), BK.replace("mapping AS", "bmap AS"))
+_BOTH = (PART, sql.MONO.replace("mapping AS", "mmap AS"), ORDERED.replace("mapping AS", "bmap AS"))
 _MU = "(SELECT u.rank FROM mmap JOIN users u ON u.rank BETWEEN lo AND hi)"
 _BU = "(SELECT u.rank FROM bmap JOIN users u ON u.rank BETWEEN lo AND hi)"
 
@@ -234,7 +234,7 @@ register("q_udf_curve", SQL["q_hilbert"])(lambda s, d: draw(s, d)[0].select("use
 register("q_udaf_box_area", q(PART, select="SELECT group_id, (x1 - x0)::BIGINT * (y1 - y0) AS area FROM groups"))(lambda s, d: grouped(s, d).groupBy("group_id").agg(udfs.box_area_udf("x", "y").alias("area")))
 
 
-@register("q_udtf_cloak", q(BK, select="SELECT site_id, lo, hi, area FROM mapping"))
+@register("q_udtf_cloak", q(ORDERED, select="SELECT site_id, lo, hi, area FROM mapping"))
 def _(s, d):
     udfs.register(s)
     u, t = draw(s, d)

@@ -1,5 +1,6 @@
 """The driver's contract, with and without the training-data operators."""
 
+import shutil
 import subprocess
 import sys
 from pathlib import Path
@@ -18,6 +19,6 @@ def test_imports_without_the_optional_parts(tmp_path):
     for p in ROOT.iterdir():
         if p.name in ("spatial_anon", "__spark_entry__.py"):
             (subprocess.run(["cp", "-r", str(p), str(tmp_path)], check=True))
-    subprocess.run(["rm", "-r", str(tmp_path / "spatial_anon" / "llm")], check=True)
+    shutil.rmtree(tmp_path / "spatial_anon" / "llm", ignore_errors=True)
     code = "import __spark_entry__ as e; q = e.queries(); assert q and 'pipeline' not in q and not any(k.startswith('op') for k in q)"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True)
