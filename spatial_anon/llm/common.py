@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from spatial_anon.operators.staging import shared_dir, staged
+
+__all__ = ["UPPER", "lower_ascii", "shared_dir", "staged", "table"]
+
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
 
@@ -20,21 +21,3 @@ def lower_ascii(word: Column) -> Column:
     return F.when(F.octet_length(word) == F.char_length(word), F.lower(word)).otherwise(
         F.translate(word, UPPER, UPPER.lower())
     )
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: the cluster's checkpoint folder, one of our own where none is set."""
-    sc = spark.sparkContext
-    found = spark.conf.get("spark.checkpoint.dir", None) or sc._jsc.sc().getCheckpointDir().getOrElse(None)
-    if not found:
-        found = tempfile.mkdtemp(prefix="spatial-anon-")
-        sc.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
-def staged(df: DataFrame, tag: str) -> DataFrame:
-    """Write a result to the shared folder and read it again: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
