@@ -32,8 +32,9 @@ SINGLES_UP_TO = 60
 FILTER_BITS = 1 << 27
 #: Keys with more members than this first link members to a few of them only.
 WHOLE_KEY = 8
-#: Bits of the bitmaps that rule out pairs under larger keys.
+#: Bits of the bitmaps that rule out pairs: those that compare many sets at once, and the longest.
 MARK_BITS = 1024
+MAX_MARK_BITS = 1 << 16
 
 #: Members of a key that one task compares with one another; larger keys are dealt to several by blocks.
 BLOCK = 4096
@@ -385,15 +386,31 @@ def _candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([pa.array(np.ones(k, np.int32)), *map(pa.array, (key[i], sa[i], sb[i], n[i])), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.nulls(k, pa.int32()), pa.array(small[i])], schema=_PAIR)
 
 
-def _marks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Bitmap of each set: bit b tells whether an odd number of its shingles fall on b."""
+def _mark(s: np.ndarray) -> bytes:
+    """Bitmap of a set: bit b tells whether an odd number of its shingles fall on b. Two bits or more for each shingle."""
+    bits = MARK_BITS
+    while bits < min(2 * len(s), MAX_MARK_BITS):
+        bits *= 2
+    at = (s >> _U(20) & _U(bits - 1)).astype(np.int64)
+    return np.packbits((np.bincount(at, minlength=bits) & 1).astype(bool), bitorder="little").tobytes()
+
+
+def _folded(mark: np.ndarray, words: int) -> np.ndarray:
+    """The bitmap of the same set with fewer bits."""
+    return np.bitwise_xor.reduce(mark.reshape(-1, words), axis=0)
+
+
+def _likely(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pairs that their bitmaps do not rule out: a bit that differs stands for at least one shingle of one set only."""
     for batch in batches:
-        marks = []
-        for s in batch.column(batch.schema.get_field_index("shingles")):
-            at = (s.values.to_numpy().view(_U) >> _U(20) & _U(MARK_BITS - 1)).astype(np.int64)
-            marks.append(np.packbits((np.bincount(at, minlength=MARK_BITS) & 1).astype(bool)).tobytes())
         at = batch.schema.get_field_index
-        yield pa.record_batch([batch.column(at("sa")), batch.column(at("sb")), pa.array(marks, pa.binary())], names=["sa", "sb", "mark"])
+        keep = []
+        most = (batch.column(at("an")).to_numpy().astype(np.int64) + batch.column(at("bn")).to_numpy()) // 9
+        for x, y, m in zip(batch.column(at("x")).to_pylist(), batch.column(at("y")).to_pylist(), most.tolist(), strict=True):
+            x, y = np.frombuffer(x, _U), np.frombuffer(y, _U)
+            words = min(len(x), len(y))
+            keep.append(int(np.bitwise_count(_folded(x, words) ^ _folded(y, words)).sum()) <= m)
+        yield batch.filter(pa.array(keep, pa.bool_())).select(["a1", "a2", "an", "b1", "b2", "bn"])
 
 
 _ENDS = pa.schema([("a1", pa.int64()), ("a2", pa.int64()), ("an", pa.int32()), ("b1", pa.int64()), ("b2", pa.int64()), ("bn", pa.int32())])
@@ -410,7 +427,7 @@ def _cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for t in _groups(batches):
         n, small = t.column("n").to_numpy().astype(np.int64), t.column("small").to_numpy(zero_copy_only=False)
         sa, sb, comp, block = (t.column(c).to_numpy() for c in ("sa", "sb", "comp", "block"))
-        bits = np.frombuffer(b"".join(t.column("mark").to_pylist()), _U).reshape(t.num_rows, -1)
+        bits = np.stack([_folded(np.frombuffer(x, _U), MARK_BITS // 64) for x in t.column("mark").to_pylist()])
         within = t.column("i")[0].as_py() == t.column("j")[0].as_py()
         _, label, size = np.unique(comp, return_inverse=True, return_counts=True)
         if len(size) < 2:
@@ -465,20 +482,18 @@ def _blocks(members: DataFrame, split: DataFrame) -> DataFrame:
     return met.withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other")).drop("other", "blocks")
 
 
-#: Share of the hash range whose shingles are compared first.
-SLICE = 5
 #: Ends of pairs up to which they are broadcast to the sets.
 MAX_BROADCAST_ENDS = 200_000
 
 
 def _wanted_sets(filter_bytes):
-    """Sets of texts in the filter."""
+    """Sets of texts in the filter, with their bitmaps."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         filt = np.frombuffer(filter_bytes.value, np.uint8)
         seen: set[tuple[int, int]] = set()
         for batch in batches:
-            a, b, sets = [], [], []
+            a, b, sets, marks = [], [], [], []
             for _, s in _sets(batch):
                 if not len(s):
                     continue
@@ -491,8 +506,9 @@ def _wanted_sets(filter_bytes):
                 a.append(sig[0])
                 b.append(sig[1])
                 sets.append(_signed(s))
+                marks.append(_mark(s))
             if a:
-                yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["s1", "s2", "shingles"])
+                yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(sets, pa.list_(pa.int64())), pa.array(marks, pa.binary())], names=["s1", "s2", "shingles", "mark"])
 
     return run
 
@@ -524,6 +540,8 @@ def _components(edges: DataFrame) -> DataFrame:
     """node, comp for all nodes of edges (u, v): the least node reachable. Large-star and small-star rounds."""
     e = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).filter("u <> v").distinct()
     e = staged(e, "edges")
+    name = lambda x: x.agg(F.count(F.lit(1)).alias("c"), *[F.bit_xor(F.xxhash64(F.lit(seed), "u", "v")).alias(f"x{seed}") for seed in (1, 2)]).head()
+    held = name(e)
     while True:
         both = e.union(e.select("v", "u"))
         low = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("m", "u"))
@@ -533,9 +551,10 @@ def _components(edges: DataFrame) -> DataFrame:
         # Small star: neighbours below a node, and the node, are linked to the least of them.
         small = large.join(low2, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).union(low2.select("u", F.col("m").alias("v"))).filter("u <> v").distinct()
         new = staged(small, "edges")
-        if not new.exceptAll(e).limit(1).count() and new.count() == e.count():
+        now = name(new)
+        if now == held:
             return new.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(new.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct())
-        e = new
+        e, held = new, now
 
 
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -568,41 +587,55 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
     # One more pass over the texts makes the sets that any pair can name; they are few beside all texts.
     named = found.select("a1").union(found.filter("kind = 0").select("b1"))
-    every = staged(base.select("text").mapInArrow(_wanted_sets(_filter_of(named, "a1")), "s1 bigint, s2 bigint, shingles array<bigint>"), "sets")
+    every = staged(base.select("text").mapInArrow(_wanted_sets(_filter_of(named, "a1")), "s1 bigint, s2 bigint, shingles array<bigint>, mark binary"), "sets")
 
-    def with_sets(c: DataFrame, sliced: bool) -> DataFrame:
-        """Pairs with their sets as x and y; only sets that a pair names are dealt out."""
+    def with_sets(c: DataFrame, column: str) -> DataFrame:
+        """Pairs with a column of their sets as x and y; only sets that a pair names are dealt out."""
         ends = staged(c.select(F.col("a1").alias("s1"), F.col("a2").alias("s2")).union(c.select("b1", "b2")).distinct(), "ends")
         ends = F.broadcast(ends) if ends.count() <= MAX_BROADCAST_ENDS else ends
-        shingles = F.filter("shingles", lambda h: (h >= 0) & (h < 2**64 // SLICE)) if sliced else F.col("shingles")
-        sets = every.join(ends, ["s1", "s2"], "left_semi").select("s1", "s2", shingles.alias("shingles")).dropDuplicates(["s1", "s2"])
-        x = sets.select(F.col("s1").alias("a1"), F.col("s2").alias("a2"), F.col("shingles").alias("x"))
-        y = sets.select(F.col("s1").alias("b1"), F.col("s2").alias("b2"), F.col("shingles").alias("y"))
+        sets = every.select("s1", "s2", F.col(column).alias("set")).join(ends, ["s1", "s2"], "left_semi").dropDuplicates(["s1", "s2"])
+        x = sets.select(F.col("s1").alias("a1"), F.col("s2").alias("a2"), F.col("set").alias("x"))
+        y = sets.select(F.col("s1").alias("b1"), F.col("s2").alias("b2"), F.col("set").alias("y"))
         return c.join(x, ["a1", "a2"]).join(y, ["b1", "b2"])
 
-    def verify(candidates: DataFrame) -> DataFrame:
+    def likely(candidates: DataFrame) -> DataFrame:
+        """Distinct pairs that their bitmaps leave."""
         c = staged(candidates.select(*pairs).distinct(), "pairs")
+        return staged(with_sets(c, "mark").mapInArrow(_likely, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "likely")
+
+    def exact(c: DataFrame) -> DataFrame:
         shared = F.size(F.array_intersect("x", "y"))
-        # 100 * shared >= 80 * union leaves at most a ninth of nx + ny unshared; so many in a slice decide against.
-        likely = 9 * (F.size("x") + F.size("y") - 2 * shared) <= F.col("an") + F.col("bn")
-        c = staged(with_sets(c, True).filter(likely).select(*pairs), "likely")
-        return staged(with_sets(c, False).filter(9 * shared >= 4 * (F.size("x") + F.size("y"))).select(*pairs), "links")
+        return staged(with_sets(c, "shingles").filter(9 * shared >= 4 * (F.size("x") + F.size("y"))).select(*pairs), "links")
 
     node = lambda p: F.struct(F.col(f"{p}1").alias("s1"), F.col(f"{p}2").alias("s2"))
-    links = verify(found.filter("kind = 0"))
-    comps = _components(links.select(node("a").alias("u"), node("b").alias("v")))
+    edges = lambda x: x.select(node("a").alias("u"), node("b").alias("v"))
+
+    def apart(c: DataFrame, comps: DataFrame) -> DataFrame:
+        """Pairs whose ends are in different components so far: no other pair can change the components."""
+        of = lambda p: comps.select(F.col("node.s1").alias(f"{p}1"), F.col("node.s2").alias(f"{p}2"), F.col("comp").alias(f"{p}c"))
+        return c.join(of("a"), ["a1", "a2"], "left").join(of("b"), ["b1", "b2"], "left").filter("ac IS NULL OR bc IS NULL OR ac <> bc").select(*pairs)
+
+    possible = likely(found.filter("kind = 0"))
+    # First one pair for each set, which links most of a group; then what is still apart.
+    ends = ["a1", "a2", "an"], ["b1", "b2", "bn"]
+    one = lambda x, y: possible.groupBy(*x).agg(F.min(F.struct(*y)).alias("o")).select(*x, "o.*").select(*pairs)
+    links = exact(staged(one(*ends).union(one(*ends[::-1])).distinct(), "first"))
+    comps = _components(edges(links))
+    more = exact(staged(apart(possible, comps), "apart"))
+    if more.limit(1).count():
+        links = links.union(more)
+        comps = _components(edges(links))
     members = found.filter("kind = 1").select("key", F.col("a1").alias("sa"), F.col("a2").alias("sb"), F.col("an").alias("n"), "small")
     own = F.struct(F.col("sa").alias("s1"), F.col("sb").alias("s2"))
     labelled = members.withColumn("node", own).join(comps, "node", "left").withColumn("comp", F.xxhash64(F.coalesce("comp", "node")))
     split = labelled.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("c")).filter("lo <> hi").select("key", "c")
     left = staged(_blocks(labelled.select("key", "sa", "sb", "n", "small", "comp"), split), "split")
-    # Bitmaps are made for these members only.
-    named = every.select(F.col("s1").alias("sa"), F.col("s2").alias("sb"), "shingles").join(left.select("sa", "sb").distinct(), ["sa", "sb"], "left_semi")
-    marks = named.mapInArrow(_marks, "sa bigint, sb bigint, mark binary").dropDuplicates(["sa", "sb"])
-    more = staged(left.join(marks, ["sa", "sb"]).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "n", "sa", "sb").mapInArrow(_cross, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
-    if more.limit(1).count():
-        links = links.union(verify(more))
-        comps = _components(links.select(node("a").alias("u"), node("b").alias("v")))
+    marks = every.select(F.col("s1").alias("sa"), F.col("s2").alias("sb"), "mark").join(left.select("sa", "sb").distinct(), ["sa", "sb"], "left_semi").dropDuplicates(["sa", "sb"])
+    cross = staged(left.join(marks, ["sa", "sb"]).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "n", "sa", "sb").mapInArrow(_cross, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
+    if cross.limit(1).count():
+        more = exact(likely(cross))
+        if more.limit(1).count():
+            comps = _components(edges(links.union(more)))
     # From sets to documents: the least id of a component's sets.
     at = classes.withColumn("node", own).join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
     least = at.groupBy("comp").agg(F.min("rep").alias("component_id"))
