@@ -116,8 +116,42 @@ def _terms(text: Column) -> Column:
     return F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit(TERM), F.lit(0)))
 
 
+#: Words of 64 bits in the filter of copied texts that travels with the plan.
+FILTER_WORDS = 1 << 14
+
+
+def _only(df: DataFrame, key: str, keys: DataFrame) -> DataFrame:
+    """Rows of df whose key may be among keys, by a bit filter of fixed size: fewer rows for the join that follows."""
+    at = lambda: F.pmod(F.xxhash64(key), F.lit(64 * FILTER_WORDS))
+    rows = keys.select(F.floor(at() / 64).alias("w"), F.expr(f"shiftleft(1L, cast(pmod(xxhash64({key}), 64) AS int))").alias("b")).groupBy("w").agg(F.bit_or("b").alias("b")).collect()
+    words = [0] * FILTER_WORDS
+    for r in rows:
+        words[r.w] = r.b
+    literal = f"cast(split('{','.join(map(str, words))}', ',') as array<bigint>)"
+    place = f"cast(pmod(xxhash64({key}), {64 * FILTER_WORDS}) AS int)"
+    return df.filter(F.expr(f"(shiftrightunsigned(get({literal}, shiftright({place}, 6)), {place} & 63) & 1L) = 1L"))
+
+
+def _term_counts(texts: DataFrame) -> tuple[DataFrame, int]:
+    """term_key, c_t: different texts that hold a term; and the number of different texts.
+
+    All rows are counted, and then for each text that has copies what the copies added is taken off:
+    only these texts are brought together.
+    """
+    copied = staged(texts.groupBy("text_key").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
+    more = copied.agg(F.coalesce(F.sum(F.col("copies") - 1), F.lit(0)).alias("more")).head().more
+    n = texts.count() - more
+    key = F.xxhash64("term").alias("term_key")
+    every = texts.select(F.explode(_terms(F.col("text"))).alias("term")).groupBy(key).agg(F.count(F.lit(1)).alias("c"))
+    if not more:
+        return every.withColumnRenamed("c", "c_t"), n
+    one = _only(texts, "text_key", copied).dropDuplicates(["text_key"]).join(copied, "text_key")
+    off = one.select("copies", F.explode(_terms(F.col("text"))).alias("term")).groupBy(key).agg(F.sum(1 - F.col("copies")).alias("c"))
+    return every.union(off).groupBy("term_key").agg(F.sum("c").alias("c_t")), n
+
+
 def disclosing_terms(found: DataFrame, texts: DataFrame, threshold: float = THRESHOLD) -> DataFrame | None:
-    """text_key, term: in each text with protected values the terms that reveal one of them.
+    """text_key, term_key: in each text with protected values the terms (hashed) that reveal one of them.
 
     found: text_key, spans, terms (distinct words of a text with values, those inside e-mail
     addresses left out); texts: text_key of all rows, and their text. All counts are of different
@@ -131,32 +165,27 @@ def disclosing_terms(found: DataFrame, texts: DataFrame, threshold: float = THRE
     texts a term is flagged in any case, beyond c(v) ** threshold * N ** (1 - threshold) in none.
     Texts with both are counted only between these bounds. None if there is no value.
     """
-    held = found.filter(F.size("spans") > 0).dropDuplicates(["text_key"])
-    values = held.select("text_key", F.explode(F.array_distinct("spans.value")).alias("value"))
+    held = found.filter(F.size("spans") > 0).select("text_key", "spans.value", "terms").dropDuplicates(["text_key"])
+    values = held.select("text_key", F.explode(F.array_distinct("value")).alias("value"))
     counted = values.groupBy("value").agg(F.count(F.lit(1)).alias("c_v"))
     most = counted.agg(F.max("c_v").alias("most")).head().most
     if not most:
         return None
-    # A text counts once: each of its n copies counts as one n-th.
-    # Written, so that its size is known and the texts are not shuffled for it where it is small.
-    copied = staged(texts.groupBy("text_key").agg(F.count(F.lit(1)).alias("copies")).filter("copies > 1"), "copies")
-    n = texts.count() - copied.agg(F.coalesce(F.sum(F.col("copies") - 1), F.lit(0)).alias("more")).head().more
-    words = texts.join(copied, "text_key", "left").select(F.coalesce("copies", F.lit(1)).alias("copies"), F.explode(_terms(F.col("text"))).alias("term"))
-    counts = words.groupBy("term", "copies").agg(F.count(F.lit(1)).alias("c")).groupBy("term").agg(F.sum((F.col("c") / F.col("copies")).cast("bigint")).alias("c_t"))
+    counts, n = _term_counts(texts)
     total = F.greatest(F.lit(float(n)), F.col("c_v") + 1.0)
     sure, possible = F.pow(total / F.col("c_v"), 1 - threshold), F.pow(F.col("c_v"), F.lit(threshold)) * F.pow(total, 1 - threshold)
     slack = 1e-9
     rare = staged(counts.filter(F.col("c_t") <= float(most) ** threshold * max(float(n), most + 1.0) ** (1 - threshold) * (1 + slack)), "rare-terms")
     valued = staged(values.join(counted, "value").select("text_key", "value", "c_v", sure.alias("sure"), possible.alias("possible")), "values")
-    beside = staged(held.select("text_key", F.explode("terms").alias("term")).join(rare, "term"), "beside")
+    beside = staged(held.select("text_key", F.explode(F.transform("terms", lambda t: F.xxhash64(t))).alias("term_key")).join(rare, "term_key"), "beside")
     limits = valued.groupBy("text_key").agg(F.max("sure").alias("sure"), F.max("possible").alias("possible"))
     limited = beside.join(limits, "text_key")
-    at_once = limited.filter(F.col("c_t") <= F.col("sure") * (1 + slack)).select("text_key", "term")
-    asked = limited.filter((F.col("c_t") > F.col("sure") * (1 + slack)) & (F.col("c_t") <= F.col("possible") * (1 + slack))).select("text_key", "term", "c_t")
+    at_once = limited.filter(F.col("c_t") <= F.col("sure") * (1 + slack)).select("text_key", "term_key")
+    asked = limited.filter((F.col("c_t") > F.col("sure") * (1 + slack)) & (F.col("c_t") <= F.col("possible") * (1 + slack))).select("text_key", "term_key", "c_t")
     pairs = asked.join(valued.filter("c_v > 1").select("text_key", "value", "c_v", F.col("possible").alias("p")), "text_key").filter(F.col("c_t") <= F.col("p") * (1 + slack))
     score = F.log(total * F.col("c_vt") / (F.col("c_v") * F.col("c_t"))) / F.log(total / F.col("c_v"))
-    scored = pairs.groupBy("value", "term", "c_v", "c_t").agg(F.count(F.lit(1)).alias("c_vt")).filter(score >= threshold - slack).select("value", "term")
-    told = pairs.select("text_key", "value", "term").join(scored, ["value", "term"], "left_semi").select("text_key", "term")
+    scored = pairs.groupBy("value", "term_key", "c_v", "c_t").agg(F.count(F.lit(1)).alias("c_vt")).filter(score >= threshold - slack).select("value", "term_key")
+    told = pairs.select("text_key", "value", "term_key").join(scored, ["value", "term_key"], "left_semi").select("text_key", "term_key")
     return at_once.union(told).distinct()
 
 
@@ -169,8 +198,10 @@ def find(docs: DataFrame, threshold: float = THRESHOLD, entities: tuple[str, ...
     """
     keyed = docs.select("doc_id", "text", F.md5(F.coalesce("text", F.lit(""))).alias("text_key"))
     outside = F.regexp_replace("text", PATTERNS["email"], " ")
-    marked = base_spans(keyed, entities).withColumn("terms", F.when(F.size("spans") > 0, F.array_except(_terms(outside), F.transform("spans", lambda s: F.lower(s["value"])))))
-    found = staged(marked.select("doc_id", "text_key", "spans", "terms"), "spans")
+    any_ = F.size("spans") > 0
+    marked = base_spans(keyed, entities).withColumn("terms", F.when(any_, F.array_except(_terms(outside), F.transform("spans", lambda s: F.lower(s["value"]))))).withColumn("text", F.when(any_, F.col("text")))
+    # Texts with values are kept with their spans: few, so that the others are not dealt out for them.
+    found = staged(marked.select("doc_id", "text_key", "spans", "terms", "text"), "spans")
     kinds = F.array(*[F.lit(k) for k in (*KINDS, ENTITY)])
     base = F.transform("spans", lambda s: F.struct(F.get(kinds, s["kind"]).alias("kind"), s["start"].alias("start"), s["end"].alias("end")))
     none = F.array().cast("array<struct<kind:string,start:int,end:int>>")
@@ -178,11 +209,11 @@ def find(docs: DataFrame, threshold: float = THRESHOLD, entities: tuple[str, ...
     if flagged is None:
         return found.select("doc_id", "text_key", base.alias("base"), none.alias("terms"))
     # Hashes of a text's terms, sorted for a binary search, and its steps.
-    wanted = flagged.groupBy("text_key").agg(F.sort_array(F.collect_set(F.xxhash64("term"))).alias("wanted"))
+    wanted = flagged.groupBy("text_key").agg(F.sort_array(F.collect_set("term_key")).alias("wanted"))
     wanted = staged(wanted.withColumn("steps", F.transform(F.sequence(F.floor(F.log2(F.size("wanted"))).cast("int"), F.lit(0), F.lit(-1)), lambda b: F.call_function("shiftleft", F.lit(1), b))), "wanted")
     # One copy of each text; an address is passed over as a whole.
     piece = PATTERNS["email"].replace(r"\G|", "") + r"|\p{L}++"
-    hit = keyed.join(wanted, "text_key").dropDuplicates(["text_key"])
+    hit = found.filter(any_).select("text_key", "text").dropDuplicates(["text_key"]).join(wanted, "text_key")
     hit = hit.withColumn("found", F.regexp_extract_all("text", F.lit(piece), F.lit(0))).withColumn("between", F.split("text", piece, -1))
     below = "aggregate(steps, 0, (a, s) -> CASE WHEN a + s <= size(wanted) AND element_at(wanted, a + s) <= h THEN a + s ELSE a END)"
     within = f"exists(array(xxhash64(lower(w))), h -> exists(array({below}), p -> p > 0 AND element_at(wanted, p) = h))"
@@ -190,7 +221,7 @@ def find(docs: DataFrame, threshold: float = THRESHOLD, entities: tuple[str, ...
         "text_key", F.expr(f"array_compact(transform(found, (w, i) -> CASE WHEN {within} THEN named_struct('kind', 'term', 'start', at[i], 'end', at[i] + char_length(w)) END))").alias("terms")
     )
     spans = staged(at, "term-spans")
-    return found.drop("terms").join(spans, "text_key", "left").select("doc_id", "text_key", base.alias("base"), F.coalesce("terms", none).alias("terms"))
+    return found.drop("terms", "text").join(spans, "text_key", "left").select("doc_id", "text_key", base.alias("base"), F.coalesce("terms", none).alias("terms"))
 
 
 def _is(kind: str):
