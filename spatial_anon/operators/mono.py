@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from spatial_anon.functions.geometry import area_with, mbr_aggregates, stretched
@@ -10,10 +12,11 @@ from spatial_anon.operators.errors import InfeasibleAnonymity
 from spatial_anon.operators.partition import partition_users
 from spatial_anon.operators.staging import staged
 
-#: Sites up to which they are broadcast to the groups; beyond, cells of groups are pruned first.
-MAX_BROADCAST_SITES = 20_000
-#: Groups of a cell of the pruned search.
-CELL_GROUPS = 256
+#: Children of a node in the tree of groups: runs of neighbours on the curve.
+CELL_BITS = 6
+#: Cheapest groups that a site keeps at hand, and listed groups up to which one task plays the stages.
+LISTED = 16
+MAX_LISTED = 2_000_000
 
 
 def group_boxes(grouped: DataFrame) -> DataFrame:
@@ -22,59 +25,130 @@ def group_boxes(grouped: DataFrame) -> DataFrame:
 
 
 def best_group(groups: DataFrame, sites: DataFrame) -> DataFrame:
-    """For each site the group whose box, stretched to the site, is smallest (ties: the lower group).
+    """For each site the group whose box, stretched to the site, is smallest (ties: the lower group)."""
+    return cheapest_groups(groups, sites, 1).drop("place")
 
-    Exact branch and bound. Neighbouring groups form cells. For a cell with bounding box C and
-    smallest group width w and height h, a site at axis gaps gx, gy from C cannot do better than
-    (gx + w)(gy + h). Any group of the site's most promising cell gives an upper bound; only cells
-    at or below it are opened.
+
+def cheapest_groups(groups: DataFrame, sites: DataFrame, count: int) -> DataFrame:
+    """site_id, site_rank, group_id, area, place: the `count` cheapest groups of each site, ties by group.
+
+    Exact branch and bound over a tree: neighbouring groups form cells, neighbouring cells larger
+    ones, until one level has few. For a cell with bounding box C and smallest group width w and
+    height h, a site at axis gaps gx, gy from C cannot do better than (gx + w)(gy + h). First each
+    site walks down to its most promising cell; the count-th cheapest group there bounds its search
+    from above. Then all cells at or below that bound are opened, level by level. Sites meet cells
+    by the number of the parent cell; only the top level is met by all sites.
     """
-    cells = groups.withColumn("cell", F.floor((F.col("group_id") - 1) / CELL_GROUPS))
-    bounds = cells.groupBy("cell").agg(
-        F.min("x0").alias("cx0"), F.min("y0").alias("cy0"), F.max("x1").alias("cx1"), F.max("y1").alias("cy1"), F.min(F.col("x1") - F.col("x0")).alias("w"), F.min(F.col("y1") - F.col("y0")).alias("ht")
-    )
     gap = lambda v, lo, hi: F.greatest(F.col(lo) - F.col(v), F.col(v) - F.col(hi), F.lit(0))
-    s = sites.select("site_id", F.col("x").alias("sx"), F.col("y").alias("sy"), F.col("rank").alias("site_rank"))
     bound = ((gap("sx", "cx0", "cx1") + F.col("w")).cast("bigint") * (gap("sy", "cy0", "cy1") + F.col("ht")).cast("bigint")).alias("bound")
-    # Sites meet cells, not groups: both are a stated fraction of the input, the smaller side is broadcast.
-    pairs = F.broadcast(s).join(bounds).select("site_id", "sx", "sy", "site_rank", "cell", bound)
+    levels = []
+    level = groups.select(F.shiftright(F.col("group_id") - 1, CELL_BITS).alias("node"), F.col("x0").alias("cx0"), F.col("y0").alias("cy0"), F.col("x1").alias("cx1"), F.col("y1").alias("cy1"), (F.col("x1") - F.col("x0")).alias("w"), (F.col("y1") - F.col("y0")).alias("ht"), F.lit(1).cast("bigint").alias("size"))
+    while True:
+        level = level.groupBy("node").agg(F.min("cx0").alias("cx0"), F.min("cy0").alias("cy0"), F.max("cx1").alias("cx1"), F.max("cy1").alias("cy1"), F.min("w").alias("w"), F.min("ht").alias("ht"), F.sum("size").alias("size"))
+        level = staged(level, "cells")
+        levels.append(level)
+        if level.count() <= 1 << CELL_BITS:
+            break
+        level = level.withColumn("node", F.shiftright("node", CELL_BITS))
+    s = sites.select("site_id", F.col("x").alias("sx"), F.col("y").alias("sy"), F.col("rank").alias("site_rank"))
+    at = ["site_id", "sx", "sy", "site_rank"]
     price = area_with(F.col("sx"), F.col("sy")).alias("area")
-    first = pairs.groupBy("site_id").agg(F.min(F.struct("bound", "cell")).alias("b")).select("site_id", F.col("b.cell").alias("cell"))
-    seed = s.join(first, "site_id").join(cells, "cell").select("site_id", price).groupBy("site_id").agg(F.min("area").alias("upper"))
-    opened = pairs.join(F.broadcast(seed), "site_id").filter("bound <= upper")
-    return (
-        opened.join(cells, "cell")
-        .select("site_id", "site_rank", "group_id", price)
-        .groupBy("site_id", "site_rank")
-        .agg(F.min(F.struct("area", "group_id")).alias("b"))
-        .select("site_id", "site_rank", F.col("b.group_id").alias("group_id"), F.col("b.area").alias("area"))
-    )
+    leaves = groups.withColumn("node", F.shiftright(F.col("group_id") - 1, CELL_BITS))
+    below = lambda i: levels[i].withColumn("up", F.shiftright("node", CELL_BITS))
+    # A cell serves as a seed if it holds enough groups.
+    open_ = s.crossJoin(F.broadcast(levels[-1]))  # at most 2 ** CELL_BITS cells
+    step = open_
+    for i in reversed(range(len(levels))):
+        best = step.filter(F.col("size") >= count).groupBy(*at).agg(F.min(F.struct(bound, "node")).alias("b")).select(*at, F.col("b.node").alias("up"))
+        if i:
+            step = best.join(below(i - 1), "up").select(*at, "node", "cx0", "cy0", "cx1", "cy1", "w", "ht", "size")
+    seed = best.withColumnRenamed("up", "node").join(leaves, "node").select("site_id", price)
+    ranked = seed.withColumn("p", F.row_number().over(Window.partitionBy("site_id").orderBy("area"))).filter(F.col("p") == count).select("site_id", F.col("area").alias("upper"))
+    # Sites without a seed (few groups are left) open all cells.
+    uppers = s.join(staged(ranked, "uppers"), "site_id", "left").withColumn("upper", F.coalesce("upper", F.lit((1 << 63) - 1)))
+    opened = uppers.crossJoin(F.broadcast(levels[-1])).filter(bound <= F.col("upper")).select(*at, "upper", "node")
+    for i in reversed(range(len(levels) - 1)):
+        opened = opened.withColumnRenamed("node", "up").join(below(i), "up").filter(bound <= F.col("upper")).select(*at, "upper", "node")
+    found = opened.join(leaves, "node").select("site_id", "site_rank", "group_id", "upper", price).filter(F.col("area") <= F.col("upper"))
+    if count == 1:
+        one = found.groupBy("site_id", "site_rank").agg(F.min(F.struct("area", "group_id")).alias("b"))
+        return one.select("site_id", "site_rank", F.col("b.group_id").alias("group_id"), F.col("b.area").alias("area"), F.lit(1).alias("place"))
+    place = F.row_number().over(Window.partitionBy("site_id").orderBy("area", "group_id"))
+    return found.select("site_id", "site_rank", "group_id", "area").withColumn("place", place).filter(F.col("place") <= count)
+
+
+def all_pairs(groups: DataFrame, sites: DataFrame) -> DataFrame:
+    """site_id, site_rank, group_id, area of every pair of site and group: a theta join for small inputs."""
+    s = sites.select("site_id", F.col("x").alias("sx"), F.col("y").alias("sy"), F.col("rank").alias("site_rank"))
+    return groups.crossJoin(s).select("site_id", "site_rank", "group_id", area_with(F.col("sx"), F.col("sy")).alias("area"))
 
 
 def best_group_direct(groups: DataFrame, sites: DataFrame) -> DataFrame:
-    """best_group by pricing every pair; the sites are broadcast."""
-    s = F.broadcast(sites.select("site_id", F.col("x").alias("sx"), F.col("y").alias("sy"), F.col("rank").alias("site_rank")))
-    priced = groups.join(s).select("site_id", "site_rank", "group_id", area_with(F.col("sx"), F.col("sy")).alias("area"))
+    """best_group by pricing every pair."""
+    priced = all_pairs(groups, sites)
     return priced.groupBy("site_id", "site_rank").agg(F.min(F.struct("area", "group_id")).alias("b")).select("site_id", "site_rank", F.col("b.group_id").alias("group_id"), F.col("b.area").alias("area"))
 
 
-def resolve(proposals: DataFrame, tie: str = "rank", seed: int = 0) -> DataFrame:
-    """For each named group the site with the smallest area; ties by rank, or by a seeded hash."""
+# Multiplier and modulus of the seeded tie-break.
+TIE_STEP = (48271, 2147483647)
+
+
+def _breaker(tie: str, seed: int):
+    """Sort key of sites that ask for a group at the same price."""
     if tie not in ("rank", "random"):
         raise ValueError("tie must be 'rank' or 'random'")
-    breaker = F.col("site_rank") if tie == "rank" else F.xxhash64(F.lit(seed), "site_id")
+    return F.col("site_rank") if tie == "rank" else ((F.col("site_id") + seed) % 1000003 * TIE_STEP[0]) % TIE_STEP[1]
+
+
+def resolve(proposals: DataFrame, tie: str = "rank", seed: int = 0) -> DataFrame:
+    """For each named group the site with the smallest area; ties by rank, or by a seeded hash and then by rank."""
     return (
         proposals.groupBy("group_id")
-        .agg(F.min(F.struct("area", breaker.alias("t"), "site_rank", "site_id")).alias("b"))
+        .agg(F.min(F.struct("area", _breaker(tie, seed).alias("t"), "site_rank", "site_id")).alias("b"))
         .select("group_id", F.col("b.site_id").alias("site_id"), F.col("b.site_rank").alias("site_rank"), F.col("b.area").alias("area"))
     )
 
 
+def _played(stage: int):
+    """Plays stages on the lists of the live sites until one of them needs a group beyond its list."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["site_rank", "place"])
+        ranks, first = np.unique(pdf.site_rank.to_numpy(), return_index=True)
+        ends = np.append(first[1:], len(pdf))
+        group, area, tie, site = (pdf[c].to_numpy() for c in ("group_id", "area", "t", "site_id"))
+        at, live, taken, rows, now = first.copy(), list(range(len(ranks))), set(), [], stage
+        while live:
+            for j in live:
+                while at[j] < ends[j] and group[at[j]] in taken:
+                    at[j] += 1
+            if any(at[j] == ends[j] for j in live):
+                break
+            named: dict[int, tuple] = {}
+            for j in live:
+                i = at[j]
+                offer = (area[i], tie[i], ranks[j], j)
+                if group[i] not in named or offer < named[group[i]]:
+                    named[group[i]] = offer
+            rows += [(g, site[at[j]], r, a, now) for g, (a, _, r, j) in named.items()]
+            taken.update(named)
+            won = {offer[3] for offer in named.values()}
+            live = [j for j in live if j not in won]
+            now += 1
+        return pd.DataFrame(rows, columns=["group_id", "site_id", "site_rank", "area", "stage"])
+
+    return run
+
+
 def assign_by_stage(users: DataFrame, sites: DataFrame, k: int, cost: str = "area", tie: str = "rank", seed: int = 0, grouped: DataFrame | None = None) -> DataFrame:
     """Mapping site_id, group_id, lo, hi, x0, y0, x1, y1, area, stage.
 
     The groups are formed once; each stage every live site names its cheapest live group, every
     named group takes its cheapest site, both retire. There must be at least as many groups as sites.
+
+    Each site lists its cheapest groups. Where all lists are few enough, one task plays the stages on
+    them until a list runs out; else each stage is a round of the cluster. Lists are then made anew
+    for the sites and groups that are left.
     """
     grouped = partition_users(users, k, cost) if grouped is None else grouped
     groups = staged(group_boxes(grouped), "groups")
@@ -82,17 +156,20 @@ def assign_by_stage(users: DataFrame, sites: DataFrame, k: int, cost: str = "are
     m, g = live_sites.count(), groups.count()
     if g < m:
         raise InfeasibleAnonymity(f"{g} groups for {m} sites")
-    mapped, stage, live_groups = None, 0, groups
+    mapped, stage, live_groups = None, 1, groups
     while m:
-        stage += 1
-        choose = best_group_direct if m * g <= 50_000_000 and m <= MAX_BROADCAST_SITES else best_group
-        won = staged(resolve(choose(live_groups, live_sites), tie, seed).withColumn("stage", F.lit(stage)), "won")
+        if m * LISTED <= MAX_LISTED:
+            listed = cheapest_groups(live_groups, live_sites, min(LISTED, g)).withColumn("t", _breaker(tie, seed))
+            won = listed.groupBy(F.lit(0).alias("all")).applyInPandas(_played(stage), "group_id bigint, site_id bigint, site_rank bigint, area bigint, stage int")
+        else:
+            won = resolve(best_group(live_groups, live_sites), tie, seed).withColumn("stage", F.lit(stage))
+        won = staged(won, "won")
         mapped = won if mapped is None else mapped.union(won)
-        taken = won.count()
-        m, g = m - taken, g - taken
+        done = won.agg(F.count(F.lit(1)).alias("c"), F.max("stage").alias("last")).head()
+        m, g, stage = m - done.c, g - done.c, done.last + 1
         if m:
-            live_sites = staged(live_sites.join(F.broadcast(won.select("site_id")), "site_id", "left_anti"), "sites")
-            live_groups = live_groups.join(F.broadcast(mapped.select("group_id")), "group_id", "left_anti")
+            live_sites = staged(live_sites.join(won.select("site_id"), "site_id", "left_anti"), "sites")
+            live_groups = live_groups.join(mapped.select("group_id"), "group_id", "left_anti")
     if mapped is None:
         mapped = users.sparkSession.createDataFrame([], "group_id bigint, site_id bigint, site_rank bigint, area bigint, stage int")
     at = sites.select("site_id", F.col("x").alias("sx"), F.col("y").alias("sy"))

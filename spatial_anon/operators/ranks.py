@@ -5,20 +5,24 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Low bits of the curve value that a cell spans; 2^(2*16-20) = 4096 cells at order 16.
-CELL_BITS = 20
+from spatial_anon.operators.staging import staged
 
+#: Bits of monotonically_increasing_id that count rows within a partition.
+ROW_BITS = 33
 
-def with_rank(df: DataFrame, key: list[str], cell: str | None = None, cell_bits: int = CELL_BITS) -> DataFrame:
-    """df with rank: 1-based, dense, in the order of `key`.
 
-    Rows are counted by cell of the leading key; the sums over earlier cells (a table of at most
-    one row for each cell, broadcast) offset a row_number within each cell.
+def with_rank(df: DataFrame, key: list[str]) -> DataFrame:
+    """df with rank: 1-based, dense, in the order of `key`, which should tell rows apart.
+
+    Rows are dealt to sorted ranges of the whole key, so that crowded places split like others. A
+    row's place in its range is added to the rows of the ranges before; there are as many of these
+    numbers as partitions. The ranges are written, which fixes them.
     """
-    on = F.col(cell) if cell else F.shiftright(key[0], cell_bits)
-    keyed = df.withColumn("_cell", on)
-    counts = keyed.groupBy("_cell").agg(F.count(F.lit(1)).alias("c"))
-    before = F.sum("c").over(Window.orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1))
-    offsets = counts.select("_cell", F.coalesce(before, F.lit(0)).alias("_before"))
-    place = F.row_number().over(Window.partitionBy("_cell").orderBy(*key)).cast("bigint")
-    return keyed.join(F.broadcast(offsets), "_cell").withColumn("rank", F.col("_before") + place).drop("_cell", "_before")
+    ranges = df.repartitionByRange(*key).sortWithinPartitions(*key).withColumn("_at", F.monotonically_increasing_id())
+    ranges = staged(ranges, "ranges")
+    part = F.shiftright("_at", ROW_BITS)
+    counts = ranges.groupBy(part.alias("_part")).agg(F.count(F.lit(1)).alias("c"))
+    before = F.sum("c").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1))
+    offsets = counts.select("_part", F.coalesce(before, F.lit(0)).alias("_before"))
+    place = F.col("_at").bitwiseAND(F.lit((1 << ROW_BITS) - 1))
+    return ranges.withColumn("_part", part).join(F.broadcast(offsets), "_part").withColumn("rank", F.col("_before") + place + 1).drop("_part", "_at", "_before")

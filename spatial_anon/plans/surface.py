@@ -258,7 +258,7 @@ def example(s: SparkSession, users, sites):
     from spatial_anon.functions.curve import hilbert
     from spatial_anon.operators.ranks import with_rank
 
-    place = lambda rows, name: with_rank(s.createDataFrame(rows, f"{name} bigint, x int, y int").withColumn("h", hilbert(F.col("x"), F.col("y"), 3)), ["h", name], cell_bits=2)
+    place = lambda rows, name: with_rank(s.createDataFrame(rows, f"{name} bigint, x int, y int").withColumn("h", hilbert(F.col("x"), F.col("y"), 3)), ["h", name])
     return place(users, "user_id"), place(sites, "site_id")
 
 

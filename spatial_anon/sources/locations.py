@@ -7,17 +7,20 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from spatial_anon.functions.curve import ORDER, hilbert
 from spatial_anon.operators.ranks import with_rank
+from spatial_anon.operators.staging import staged
 
 SIDE = 1 << ORDER
 # Multipliers of the position and sample keys.
 POSITION_STEP = (1103515245, 12345, 2147483648)
 SAMPLE_STEP = (22695477, 1, 4294967296)
 MODULUS = 1000003
+#: Cells of the sample key.
+KEY_CELLS = 1 << 16
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -61,9 +64,8 @@ def view(spark: SparkSession, sf_dir: str, name: str, modulus: int = MODULUS) ->
         o = t("orders").join(c, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "k")
         order = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice"]
         rows = t("lineitem").select(*order)
-        # The surrogate is a global rank: counts of order keys, then places within a block of them.
-        block = F.floor(F.col("l_orderkey") / 4096)
-        rows = with_rank(rows.withColumn("block", block), order, cell="block").drop("block")
+        # The surrogate is a global rank.
+        rows = with_rank(rows, order)
         df = rows.join(o, F.col("l_orderkey") == F.col("o_orderkey")).select((F.col("rank") - 1).alias("id"), "k")
     elif name == "price_date_orders":
         x = _div(_half_up(F.col("o_totalprice") * 100) * (SIDE - 1), 50_000_000)
@@ -109,9 +111,38 @@ def placed(df: DataFrame, id_name: str, on_null: str = "error") -> DataFrame:
 
 
 def sample_sets(points: DataFrame, n: int, m: int, disjoint: bool = True) -> Sample:
-    """The first n points by sample key as users; the next m, or the first m of the users, as sites."""
-    order = points.select("id", "x", "y").orderBy(sample_key(F.col("id")), "id")
-    users, sites = order.limit(n), order.offset(n).limit(m) if disjoint else order.limit(m)
+    """The first n points by sample key as users; the next m, or the first m of the users, as sites.
+
+    A count of points by cell of the key (at most KEY_CELLS numbers) tells the cells in which the
+    users and the sites end; only these are sorted, all others go in whole.
+    """
+    width = SAMPLE_STEP[2] // KEY_CELLS
+    keyed = points.select("id", "x", "y", sample_key(F.col("id")).alias("key")).withColumn("cell", F.floor(F.col("key") / width).cast("int"))
+    counts = {r["cell"]: r["count"] for r in keyed.groupBy("cell").count().collect()}
+    ends = (n, n + m) if disjoint else (n, m)
+    cells, before = sorted(counts), {}
+    done = 0
+    for c in cells:
+        before[c] = done
+        done += counts[c]
+    # The cell in which the draw of each end falls.
+    last = [next((c for c in cells if before[c] + counts[c] >= end), KEY_CELLS) for end in ends]
+    near = staged(keyed.filter(F.col("cell") <= max(last)), "sample")
+    edge_cells = sorted({c for c in last if c in before})
+    place = F.row_number().over(Window.partitionBy("cell").orderBy("key", "id"))
+    at = F.lit(0).cast("bigint")
+    for c in edge_cells:
+        at = F.when(F.col("cell") == c, F.lit(before[c]).cast("bigint")).otherwise(at)
+    edge = near.filter(F.col("cell").isin(edge_cells)).withColumn("draw", at + place)
+
+    def part(low: int, high: int) -> DataFrame:
+        """Points whose draw, from 1, lies in low + 1 .. high."""
+        inside = [c for c in cells if before[c] >= low and before[c] + counts[c] <= high and c not in edge_cells]
+        between = F.col("cell").between(min(inside), max(inside)) if inside else F.lit(False)
+        whole = near.filter(between & ~F.col("cell").isin(edge_cells))
+        return whole.select("id", "x", "y").union(edge.filter((F.col("draw") > low) & (F.col("draw") <= high)).select("id", "x", "y"))
+
+    users, sites = part(0, n), part(n, n + m) if disjoint else part(0, m)
     return Sample(placed(users, "user_id"), placed(sites, "site_id"))
 
 
@@ -123,6 +154,3 @@ def sample_by_threshold(points: DataFrame, share: float) -> DataFrame:
 def site_schedule(orders: DataFrame) -> DataFrame:
     """External, anonymous schedule of sites: (site_id, slot, service)."""
     return orders.select(F.col("o_orderkey").cast("bigint").alias("site_id"), F.col("o_orderdate").alias("slot"), F.col("o_orderpriority").alias("service"))
-
-
-

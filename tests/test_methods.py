@@ -69,13 +69,19 @@ def test_partition_equals_enumeration():
         assert sum(_box(users[a:b]) for a, b in zip(starts, ends)) == least(n)
 
 
-def test_blocks_give_the_sequential_partition(spark):
+def test_blocks_give_the_sequential_partition(spark, monkeypatch):
     rng = random.Random(3)
     rows = sorted((curve.hilbert_point(x, y), i, x, y) for i, (x, y) in enumerate((rng.randrange(65536), rng.randrange(65536)) for _ in range(300)))
     users = spark.createDataFrame([(i, x, y, h, r + 1) for r, (h, i, x, y) in enumerate(rows)], "user_id bigint, x int, y int, h bigint, rank bigint")
     whole = {r.user_id: r.group_id for r in partition.partition_users(users, 4).collect()}
     parts = {r.user_id: r.group_id for r in partition.partition_users(users, 4, block=32).collect()}
     assert whole == parts
+    monkeypatch.setattr(partition, "FAN", 3)  # tables and walks composed in a tree
+    monkeypatch.setattr(partition, "BUNDLE", 2)
+    for cost in ("area", "extent"):
+        whole = {r.user_id: r.group_id for r in partition.partition_users(users, 3, cost).collect()}
+        parts = {r.user_id: r.group_id for r in partition.partition_users(users, 3, cost, block=16).collect()}
+        assert whole == parts
 
 
 @pytest.mark.parametrize("cost", ["area", "extent"])
@@ -138,11 +144,31 @@ def test_no_slack_one_user_no_sites(spark):
     assert mono.assign_by_stage(u, t.limit(0), 2).count() == 0
 
 
-def test_pruned_search_equals_all_pairs(spark):
+def test_pruned_search_equals_all_pairs(spark, monkeypatch):
     rng = random.Random(9)
     u, t = surface.example(spark, [(i, rng.randrange(8), rng.randrange(8)) for i in range(60)], [(i, rng.randrange(8), rng.randrange(8)) for i in range(5)])
     groups = mono.group_boxes(partition.partition_users(u, 3))
-    assert sorted(mono.best_group(groups, t).collect()) == sorted(mono.best_group_direct(groups, t).collect())
+    every = sorted((r.site_id, r.area, r.group_id) for r in mono.all_pairs(groups, t).collect())
+    for bits in (6, 1):  # one level, and several
+        monkeypatch.setattr(mono, "CELL_BITS", bits)
+        assert sorted(mono.best_group(groups, t).collect()) == sorted(mono.best_group_direct(groups, t).collect())
+        for count in (3, 100):
+            got = sorted((r.site_id, r.area, r.group_id) for r in mono.cheapest_groups(groups, t, count).collect())
+            assert got == [x for s in range(5) for x in [e for e in every if e[0] == s][:count]]
+
+
+def test_stages_do_not_depend_on_lists(spark, monkeypatch):
+    """Long lists, lists that run out, and rounds of the cluster give one mapping."""
+    rng = random.Random(10)
+    u, t = surface.example(spark, [(i, rng.randrange(8), rng.randrange(8)) for i in range(60)], [(i, rng.randrange(3), rng.randrange(3)) for i in range(12)])
+    grouped = partition.partition_users(u, 3)
+    for tie in ("rank", "random"):
+        runs = []
+        for listed, most in ((16, 10**6), (2, 10**6), (16, 0)):
+            monkeypatch.setattr(mono, "LISTED", listed)
+            monkeypatch.setattr(mono, "MAX_LISTED", most)
+            runs.append(sorted((r.site_id, r.group_id, r.area, r.stage) for r in mono.assign_by_stage(u, t, 3, tie=tie, seed=5, grouped=grouped).collect()))
+        assert runs[0] == runs[1] == runs[2] and len(runs[0]) == 12
 
 
 def test_published_sets_are_anonymous(spark):
