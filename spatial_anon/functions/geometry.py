@@ -39,14 +39,30 @@ def extent_1d(members: DataFrame, by: list[str]) -> DataFrame:
     return members.groupBy(*by).agg(F.min("h").alias("lo_h"), F.max("h").alias("hi_h")).withColumn("extent", curve_dist(F.col("hi_h"), F.col("lo_h")))
 
 
+#: Ranks of a block of sliding windows.
+WINDOW_BLOCK = 1 << 16
+
+
 def window_mbr(users: DataFrame, k: int) -> DataFrame:
     """Box of every K consecutive users (rank is the first one's); windows cut off by the end are dropped.
 
-    An ordered window without partitions: for oracle-scale inputs. The kernels slide inside tasks.
+    Windows slide in blocks of ranks; the first K - 1 users of a block also go to the block before.
     """
-    ahead = Window.orderBy("rank").rowsBetween(0, k - 1)
+    block = F.floor((F.col("rank") - 1) / WINDOW_BLOCK)
+    reach = F.sequence(F.floor((F.greatest(F.col("rank") - k, F.lit(0))) / WINDOW_BLOCK), block)
+    spread = users.select("rank", "x", "y", "h", block.alias("_own"), F.explode(reach).alias("_block"))
+    ahead = Window.partitionBy("_block").orderBy("rank").rowsBetween(0, k - 1)
     boxes = [f(c).over(ahead).alias(n) for f, c, n in ((F.min, "x", "x0"), (F.min, "y", "y0"), (F.max, "x", "x1"), (F.max, "y", "y1"), (F.min, "h", "lo_h"), (F.max, "h", "hi_h"))]
-    return users.select("rank", *boxes, F.count(F.lit(1)).over(ahead).alias("c")).filter(F.col("c") == k).drop("c")
+    return spread.select("rank", "_own", "_block", *boxes, F.count(F.lit(1)).over(ahead).alias("c")).filter((F.col("c") == k) & (F.col("_own") == F.col("_block"))).drop("c", "_own", "_block")
+
+
+def running_min(df: DataFrame, order: str, value: str, out: str, block: int = WINDOW_BLOCK) -> DataFrame:
+    """df with out: the least value at this or a lower order. order: whole numbers from 0, dealt to blocks."""
+    df = df.withColumn("_block", F.floor(F.col(order) / block))
+    tops = df.groupBy("_block").agg(F.min(value).alias("_least"))
+    tops = tops.select("_block", F.min("_least").over(Window.orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)).alias("_before"))
+    inside = F.min(value).over(Window.partitionBy("_block").orderBy(order).rowsBetween(Window.unboundedPreceding, 0))
+    return df.withColumn("_in", inside).join(tops, "_block").withColumn(out, F.least("_in", "_before")).drop("_block", "_in", "_before")
 
 
 def region_wkt(x0: Column, y0: Column, x1: Column, y1: Column) -> Column:

@@ -5,8 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from spatial_anon.operators.errors import InfeasibleAnonymity
-
 
 def feasible(n: int, m: int, k: int, method: str, groups: int | None = None) -> bool:
     """Can the method serve all sites? 'mono' needs as many groups as sites, the others K users for each site."""
@@ -15,11 +13,6 @@ def feasible(n: int, m: int, k: int, method: str, groups: int | None = None) ->
     return n >= k * m
 
 
-def require(n: int, m: int, k: int, method: str, groups: int | None = None) -> None:
-    if k < 1 or not feasible(n, m, k, method, groups):
-        raise InfeasibleAnonymity(f"{method}: n={n}, m={m}, K={k}")
-
-
 def trim_to_k(members: DataFrame, k: int) -> DataFrame:
     """The first K users of each set by rank: exactly K suffice."""
     place = F.row_number().over(Window.partitionBy("site_id").orderBy("rank"))
@@ -31,10 +24,24 @@ def consecutive(members: DataFrame) -> DataFrame:
     return members.groupBy("site_id").agg(F.min("rank").alias("lo"), F.max("rank").alias("hi"), F.count(F.lit(1)).alias("size")).filter(F.col("hi") - F.col("lo") + 1 != F.col("size"))
 
 
+#: Low bits of a rank that a cell spans.
+CELL_BITS = 16
+
+
 def disjoint(intervals: DataFrame) -> DataFrame:
-    """Sets whose rank interval starts before an earlier one has ended."""
-    before = F.max("hi").over(Window.orderBy("lo", "site_id").rowsBetween(Window.unboundedPreceding, -1))
-    return intervals.select("site_id", "lo", "hi").withColumn("before", before).filter(F.col("lo") <= F.col("before"))
+    """Sets whose rank interval starts before an earlier one has ended.
+
+    Intervals are met by cell of their start; the highest end of all cells before is added to what
+    the cell itself holds. The window over cells has a row for each 2 ** CELL_BITS ranks at most.
+    """
+    cell = F.shiftright("lo", CELL_BITS)
+    own = intervals.select("site_id", "lo", "hi", cell.alias("_cell"))
+    tops = own.groupBy("_cell").agg(F.max("hi").alias("top"))
+    tops = tops.select("_cell", F.max("top").over(Window.orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1)).alias("_top"))
+    inside = F.max("hi").over(Window.partitionBy("_cell").orderBy("lo", "site_id").rowsBetween(Window.unboundedPreceding, -1))
+    # greatest() passes nulls over: the very first interval has none before.
+    before = own.withColumn("_in", inside).join(tops, "_cell").withColumn("before", F.greatest("_in", "_top"))
+    return before.filter(F.col("lo") <= F.col("before")).select("site_id", "lo", "hi", "before")
 
 
 def k_anonymous(members: DataFrame, users: DataFrame, sites: DataFrame, boxes: DataFrame, k: int) -> DataFrame:
@@ -71,6 +78,17 @@ def linkage_attack(published: DataFrame, schedule: DataFrame) -> DataFrame:
     return least.select("site_id", F.col("b.candidates").alias("candidates"), (1 / F.col("b.candidates")).alias("probability"))
 
 
+def schedule_attack(published: DataFrame, sites: DataFrame, schedule: DataFrame, slot=None) -> DataFrame:
+    """linkage_attack with an anonymous schedule: slot, service, site_id, candidates, probability.
+
+    schedule: site_id, slot, service. Only sites that receive someone in a slot betray who is there
+    then; slot restricts the attack to the time of the publication.
+    """
+    times = schedule if slot is None else schedule.filter(F.col("slot") == F.lit(slot))
+    wanted = sites.join(times.select("site_id").distinct(), "site_id", "left_semi")
+    return linkage_attack(published, wanted).join(times, "site_id").select("slot", "service", "site_id", "candidates", "probability")
+
+
 def exposed_inside(published: DataFrame, bits: int = 12) -> DataFrame:
     """Users that were published exactly although they stand inside a published box: pub_id, boxes.
 

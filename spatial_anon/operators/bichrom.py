@@ -10,13 +10,14 @@ solution.
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spatial_anon.functions.geometry import area_with, stretched, window_mbr
+from spatial_anon.functions.geometry import area_with, running_min, stretched, window_mbr
 from spatial_anon.operators.errors import InfeasibleAnonymity
 
 #: Cells of one shard at most; a shard is one task.
@@ -39,11 +40,12 @@ def _windows(v: np.ndarray, k: int, least: bool) -> np.ndarray:
     return out
 
 
-def solve(ux, uy, uh, sx, sy, sh, k: int, cost: str = "area", memory: str = "bitmap") -> tuple[np.ndarray, float, int]:
+def solve(ux, uy, uh, sx, sy, sh, k: int, cost: str = "area", memory: str = "bitmap", seen: Callable[[int, np.ndarray], None] | None = None) -> tuple[np.ndarray, float, int]:
     """Slack of every site in a cheapest ordered clustering, its cost, and the cells tabulated.
 
     memory: 'bitmap' keeps one bit for each cell, 'full' all columns, 'checkpoint' every sqrt(m)-th
-    column and computes the others again on the way back.
+    column and computes the others again on the way back. seen is called with each column's number
+    and costs.
     """
     n, m = len(ux), len(sx)
     if n < k * m:
@@ -77,6 +79,8 @@ def solve(ux, uy, uh, sx, sy, sh, k: int, cost: str = "area", memory: str = "bit
     for j in range(m):
         values = raw(j, column)
         column = np.minimum.accumulate(values)
+        if seen:
+            seen(j + 1, column)
         if memory == "bitmap":
             bits.append(np.packbits(improved(values, column)))
         elif memory == "full" or (j + 1) % every == 0:
@@ -118,6 +122,21 @@ def _shard_solver(k: int, cost: str, memory: str):
     return run
 
 
+def cost_columns(users: DataFrame, sites: DataFrame, k: int, cost: str = "area") -> DataFrame:
+    """j, cells, low, high, total of each column of the cost matrix, from one task."""
+
+    def run(key, u: pd.DataFrame, s: pd.DataFrame) -> pd.DataFrame:
+        s = s.rename(columns=lambda c: c.removeprefix("s_")).sort_values("rank")
+        u, rows = u.sort_values("rank"), []
+        column = lambda d, c: d[c].to_numpy()
+        solve(*(column(u, c) for c in "xyh"), *(column(s, c) for c in "xyh"), k, cost, seen=lambda j, c: rows.append((j, len(c), int(c[-1]), int(c[0]), int(c.sum()))))
+        return pd.DataFrame(rows, columns=["j", "cells", "low", "high", "total"])
+
+    one = F.lit(0).alias("all")
+    s = sites.select(one, *[F.col(c).alias(f"s_{c}") for c in ("rank", "x", "y", "h")])
+    return users.select(one, "rank", "x", "y", "h").groupBy("all").cogroup(s.groupBy("all")).applyInPandas(run, "j bigint, cells bigint, low bigint, high bigint, total bigint")
+
+
 def _boxes(users: DataFrame, sites: DataFrame, intervals: DataFrame) -> DataFrame:
     """Box and area of each site with the users of its rank interval, by an equi-join on ranks."""
     members = intervals.select("site_id", F.explode(F.sequence("lo", "hi")).alias("rank")).join(users.select("rank", "x", "y"), "rank")
@@ -192,10 +211,10 @@ def window_prices(users: DataFrame, sites: DataFrame, n: int, m: int, k: int, co
 def first_column(users: DataFrame, sites: DataFrame, n: int, m: int, k: int) -> DataFrame:
     """w, cost of the first site: the running minimum of its window prices."""
     p = window_prices(users, sites.filter("rank = 1"), n, m, k)
-    return p.select("w", F.min("price").over(Window.orderBy("w").rowsBetween(Window.unboundedPreceding, 0)).alias("cost"))
+    return running_min(p, "w", "price", "cost").select("w", "cost")
 
 
 def next_column(column: DataFrame, priced: DataFrame, j: int) -> DataFrame:
     """Column j from column j-1 (w, cost): join on equal slack, add, running minimum."""
     raw = column.join(priced.filter(F.col("j") == j).select("w", "price"), "w").withColumn("raw", F.col("cost") + F.col("price"))
-    return raw.select("w", F.min("raw").over(Window.orderBy("w").rowsBetween(Window.unboundedPreceding, 0)).alias("cost"))
+    return running_min(raw.drop("cost"), "w", "raw", "cost").select("w", "cost")

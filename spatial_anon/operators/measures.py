@@ -2,13 +2,12 @@
 
 from __future__ import annotations
 
-import time
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spatial_anon.functions.geometry import area_with, window_mbr
+from spatial_anon.functions.geometry import window_mbr
+from spatial_anon.operators.mono import cheapest_groups
+from spatial_anon.operators.staging import staged
 
 #: Area of the whole dataspace on the lattice.
 DOMAIN_AREA = 65535 * 65535
@@ -38,11 +37,10 @@ def cells(n: int, m: int, k: int) -> tuple[int, int]:
 def lower_bound(users: DataFrame, sites: DataFrame, k: int) -> DataFrame:
     """Sum over sites of the cheapest K-window, order and disjointness ignored.
 
-    A bound for methods whose sets hold K consecutive users. Sites are broadcast.
+    A bound for methods whose sets hold K consecutive users; found by branch and bound over the windows.
     """
-    s = F.broadcast(sites.select("site_id", F.col("x").alias("sx"), F.col("y").alias("sy")))
-    priced = window_mbr(users, k).join(s).select("site_id", area_with(F.col("sx"), F.col("sy")).alias("area"))
-    return priced.groupBy("site_id").agg(F.min("area").alias("least")).agg(F.sum("least").alias("lower_bound"))
+    windows = staged(window_mbr(users, k).withColumnRenamed("rank", "group_id"), "windows")
+    return cheapest_groups(windows, sites, 1).agg(F.sum("area").alias("lower_bound"))
 
 
 def union_coverage(boxes: DataFrame) -> DataFrame:
@@ -79,10 +77,3 @@ def range_count_error(published: DataFrame, users: DataFrame, bits: int = 13) ->
     estimate = exact.union(cloaked).groupBy("cx", "cy").agg(F.sum("w").alias("estimate"))
     joined = truth.join(estimate, ["cx", "cy"], "full").select("cx", "cy", F.coalesce("true_count", F.lit(0)).alias("true_count"), F.round(F.coalesce("estimate", F.lit(0.0)), 6).alias("estimate"))
     return joined
-
-
-def timed(run: Callable[[], DataFrame]) -> float:
-    """Wall seconds of a method up to a full evaluation."""
-    start = time.perf_counter()
-    run().write.format("noop").mode("overwrite").save()
-    return time.perf_counter() - start

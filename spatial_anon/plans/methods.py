@@ -1,6 +1,6 @@
 """Queries of the methods, baselines, measures and experiments, with their SQL.
 
-At oracle scale: N users, M sites of one view, so that dynamic programs also run as recursive SQL.
+They take the whole of a location view: one point in 256 is a site, all others are users.
 """
 
 from __future__ import annotations
@@ -12,11 +12,11 @@ from pyspark.sql import functions as F
 
 from spatial_anon.functions import curve, geometry
 from spatial_anon.operators import audit, baselines, bichrom, measures, mono, partition, publish
-from spatial_anon.plans import sql
-from spatial_anon.plans.workloads import WORKLOADS, run_point
+from spatial_anon.plans import sql, workloads
+from spatial_anon.plans.workloads import WORKLOADS
 from spatial_anon.sources import locations
 
-N, M, K = 400, 16, 5
+K = 5
 DOMAIN = measures.DOMAIN_AREA
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -33,14 +33,15 @@ def register(name: str, oracle: str | None = None):
     return add
 
 
-def draw(spark: SparkSession, d: str, n: int = N, m: int = M, view: str = "geo_orders", disjoint: bool = True) -> tuple[DataFrame, DataFrame]:
-    s = locations.sample_sets(locations.view(spark, d, view), n, m, disjoint)
+def draw(spark: SparkSession, d: str, view: str = "geo_orders") -> tuple[DataFrame, DataFrame]:
+    s = locations.split_sets(locations.view(spark, d, view))
     return s.users, s.sites
 
 
-BASE = sql.sets(N, M)
-PART = sql.partition(N, K)
-ORDERED = sql.bichrom(N, M, K)
+BASE = sql.split()
+PART = sql.partition(K)
+ORDERED = sql.bichrom(K)
+_N, _M = "(SELECT count(*) FROM users)", "(SELECT count(*) FROM sites)"
 MEM = sql.MAPPING_MEMBERS
 
 
@@ -84,8 +85,9 @@ def _(s, d):
 
 register("q_rank_users", q(select="SELECT user_id, rank FROM users"))(lambda s, d: draw(s, d)[0].select("user_id", "rank"))
 register("q_rank_sites", q(select="SELECT site_id, rank FROM sites"))(lambda s, d: draw(s, d)[1].select("site_id", "rank"))
-register("q_sample_users", q(select="SELECT user_id, x, y FROM users"))(lambda s, d: draw(s, d)[0].select("user_id", "x", "y"))
-register("q_sample_sites", q(select="SELECT site_id, x, y FROM sites"))(lambda s, d: draw(s, d)[1].select("site_id", "x", "y"))
+_SAMPLED = sql.sets(10_000, 200)
+register("q_sample_users", sql.query(_SAMPLED, select="SELECT user_id, x, y FROM users"))(lambda s, d: locations.sample_sets(locations.view(s, d, "geo_orders"), 10_000, 200).users.select("user_id", "x", "y"))
+register("q_sample_sites", sql.query(_SAMPLED, select="SELECT site_id, x, y FROM sites"))(lambda s, d: locations.sample_sets(locations.view(s, d, "geo_orders"), 10_000, 200).sites.select("site_id", "x", "y"))
 register("q_sample_threshold", sql.query(sql.VIEWS["geo_orders"], select=f"SELECT id, x, y FROM points WHERE {sql.SAMPLE_KEY} < 429496729"))(
     lambda s, d: locations.sample_by_threshold(locations.view(s, d, "geo_orders"), 0.1).select("id", "x", "y")
 )
@@ -100,13 +102,13 @@ def grouped(s, d, k: int = K, cost: str = "area") -> DataFrame:
 register("q_extent_1d", q(PART, select="SELECT group_id, min(h) AS lo_h, max(h) AS hi_h, max(h) - min(h) AS extent FROM grouped GROUP BY group_id"))(lambda s, d: geometry.extent_1d(grouped(s, d), ["group_id"]))
 
 
-def mono_map(s, d, n: int = N, m: int = M, k: int = K, **o) -> tuple[DataFrame, DataFrame, DataFrame]:
-    u, t = draw(s, d, n, m)
+def mono_map(s, d, k: int = K, **o) -> tuple[DataFrame, DataFrame, DataFrame]:
+    u, t = draw(s, d)
     return u, t, mono.assign_by_stage(u, t, k, **o)
 
 
-def bichrom_map(s, d, n: int = N, m: int = M, k: int = K, cost: str = "area") -> tuple[DataFrame, DataFrame, DataFrame]:
-    u, t = draw(s, d, n, m)
+def bichrom_map(s, d, k: int = K, cost: str = "area") -> tuple[DataFrame, DataFrame, DataFrame]:
+    u, t = draw(s, d)
     return u, t, bichrom.map_sites(u, t, k, cost)
 
 
@@ -151,23 +153,23 @@ def _(s, d):
 
 # Partition.
 _GROUPED = "SELECT user_id, group_id FROM grouped"
-register("q_partition_extent", q(sql.partition(N, K, "extent"), select=_GROUPED))(lambda s, d: grouped(s, d, cost="extent").select("user_id", "group_id"))
+register("q_partition_extent", q(sql.partition(K, "extent"), select=_GROUPED))(lambda s, d: grouped(s, d, cost="extent").select("user_id", "group_id"))
 register("q_partition_area", q(PART, select=_GROUPED))(lambda s, d: grouped(s, d).select("user_id", "group_id"))
-register("q_partition_edge", sql.query(sql.sets(60, 1), sql.partition(60, 1), select=_GROUPED))(lambda s, d: partition.partition_users(draw(s, d, 60, 1)[0], 1).select("user_id", "group_id"))
-register("q_partition_blocks", q(sql.partition(N, 3), select=_GROUPED))(lambda s, d: partition.partition_users(draw(s, d)[0], 3, block=128).select("user_id", "group_id"))
+register("q_partition_edge", q(sql.partition(1), select=_GROUPED))(lambda s, d: partition.partition_users(draw(s, d)[0], 1).select("user_id", "group_id"))
+register("q_partition_blocks", q(sql.partition(3), select=_GROUPED))(lambda s, d: partition.partition_users(draw(s, d)[0], 3, block=128).select("user_id", "group_id"))
 
 
 @register(
     "q_partition_acctbal",
     sql.query(
-        "c0 AS (SELECT c_custkey::BIGINT AS id, floor(c_acctbal * 100 + 0.5)::BIGINT AS h FROM customer WHERE c_custkey <= 300)",
+        "c0 AS (SELECT c_custkey::BIGINT AS id, floor(c_acctbal * 100 + 0.5)::BIGINT AS h FROM customer)",
         "cu AS (SELECT id, h, 0 AS x, 0 AS y, row_number() OVER (ORDER BY h, id) AS rank FROM c0)",
-        sql.partition(0, K, "extent", "cu"),
+        sql.partition(K, "extent", "cu"),
         select="SELECT g.id, g.h AS value, g.group_id, r.lo_value, r.hi_value FROM grouped g JOIN (SELECT group_id, min(h) AS lo_value, max(h) AS hi_value FROM grouped GROUP BY group_id) r USING (group_id)",
     ),
 )
 def _(s, d):
-    c = locations.table(s, d, "customer").filter("c_custkey <= 300")
+    c = locations.table(s, d, "customer")
     return partition.partition_column(c.withColumn("cents", F.floor(F.col("c_acctbal") * 100 + 0.5).cast("bigint")), "cents", "c_custkey", K)
 
 
@@ -175,7 +177,7 @@ def _(s, d):
 _MAP = "SELECT site_id, group_id, lo, hi, x0, y0, x1, y1, area, stage FROM mapping"
 MAPPING = ["site_id", "group_id", "lo", "hi", "x0", "y0", "x1", "y1", "area", "stage"]
 register("q_mono_assign", q(PART, sql.MONO, select=_MAP))(lambda s, d: mono_map(s, d)[2].select(*MAPPING))
-register("q_mono_extent_groups", q(sql.partition(N, K, "extent"), sql.MONO, select=_MAP))(lambda s, d: mono_map(s, d, cost="extent")[2].select(*MAPPING))
+register("q_mono_extent_groups", q(sql.partition(K, "extent"), sql.MONO, select=_MAP))(lambda s, d: mono_map(s, d, cost="extent")[2].select(*MAPPING))
 register("q_mono_stages", q(PART, sql.MONO, select="SELECT stage, count(*) AS sites, sum(area)::BIGINT AS area FROM mapping GROUP BY stage"))(lambda s, d: mono.stages(mono_map(s, d)[2]))
 _BEST = "SELECT site_id, sr AS site_rank, group_id, area FROM (SELECT *, row_number() OVER (PARTITION BY site_id ORDER BY area, group_id) AS r FROM pairs) WHERE r = 1"
 
@@ -189,41 +191,33 @@ register("q_mono_best_group", q(PART, sql.MONO, select=_BEST))(lambda s, d: firs
 register("q_join_theta", q(PART, sql.MONO, select=_BEST))(lambda s, d: first_stage(s, d, mono.best_group_direct))
 register("q_mono_resolve", q(PART, sql.MONO, select="SELECT group_id, site_id, sr AS site_rank, area FROM rounds WHERE win AND stage = 1"))(lambda s, d: mono.resolve(first_stage(s, d)))
 register("q_mono_leftover", q(PART, sql.MONO, MEM, select="SELECT user_id FROM users WHERE rank NOT IN (SELECT rank FROM members)"))(lambda s, d: (lambda u, t, mp: publish.leftover(u, publish.interval_members(mp)).select("user_id"))(*mono_map(s, d)))
-register("q_mono_random_tie", None)(lambda s, d: mono_map(s, d, tie="random", seed=7)[2].select(*MAPPING))
+_TIE = "((site_id + 7) % 1000003 * 48271) % 2147483647, sr"
+register("q_mono_random_tie", q(PART, sql.mono(_TIE), select=_MAP))(lambda s, d: mono_map(s, d, tie="random", seed=7)[2].select(*MAPPING))
 
 # Ordered clustering.
 register("q_bichrom_assign", q(ORDERED, select=_MAP))(lambda s, d: bichrom_map(s, d)[2].select(*MAPPING))
-register("q_bichrom_extent", q(sql.bichrom(N, M, K, "extent"), select=_MAP))(lambda s, d: bichrom_map(s, d, cost="extent")[2].select(*MAPPING))
-register("q_start_range", q(select=f"SELECT site_id, rank, (rank - 1) * {K} + 1 AS lo, {N} + 1 - ({M} - rank + 1) * {K} AS hi FROM sites"))(lambda s, d: bichrom.start_range(draw(s, d)[1], N, M, K))
-register("q_first_column", q(ORDERED, select="SELECT w, best AS cost FROM columns WHERE j = 1"))(lambda s, d: bichrom.first_column(*draw(s, d), N, M, K))
-register("q_best_cost", q(ORDERED, select=f"SELECT min(best) AS best_cost FROM columns WHERE j = {M}"))(lambda s, d: bichrom_map(s, d)[2].agg(F.sum("area").alias("best_cost")))
-_SMALL = sql.sets(100, 3)
-
-
-@register("q_cost_matrix", sql.query(_SMALL, sql.bichrom(100, 3, K), select="SELECT j, w, best AS cost FROM columns WHERE j > 0"))
-def _(s, d):
-    u, t = draw(s, d, 100, 3)
-    priced = bichrom.window_prices(u, t, 100, 3, K)
-    column, out = bichrom.first_column(u, t, 100, 3, K), None
-    for j in range(1, 4):
-        column = column if j == 1 else bichrom.next_column(column, priced, j)
-        labelled = column.select(F.lit(j).cast("bigint").alias("j"), "w", "cost")
-        out = labelled if out is None else out.union(labelled)
-    return out
+register("q_bichrom_extent", q(sql.bichrom(K, "extent"), select=_MAP))(lambda s, d: bichrom_map(s, d, cost="extent")[2].select(*MAPPING))
+register("q_start_range", q(select=f"SELECT site_id, rank, (rank - 1) * {K} + 1 AS lo, {_N} + 1 - ({_M} - rank + 1) * {K} AS hi FROM sites"))(lambda s, d: (lambda u, t: bichrom.start_range(t, u.count(), t.count(), K))(*draw(s, d)))
+register("q_first_column", q(ORDERED, select="SELECT w, best AS cost FROM columns WHERE j = 1"))(lambda s, d: (lambda u, t: bichrom.first_column(u, t, u.count(), t.count(), K))(*draw(s, d)))
+register("q_best_cost", q(ORDERED, select=f"SELECT min(best) AS best_cost FROM columns WHERE j = {_M}"))(lambda s, d: bichrom_map(s, d)[2].agg(F.sum("area").alias("best_cost")))
+register("q_cost_matrix", q(ORDERED, select="SELECT j, count(*) AS cells, min(best)::BIGINT AS low, max(best)::BIGINT AS high, sum(best)::BIGINT AS total FROM columns WHERE j > 0 GROUP BY j"))(lambda s, d: bichrom.cost_columns(*draw(s, d), K))
+register("q_bichrom_edge", q(sql.bichrom(1), select=_MAP))(lambda s, d: bichrom_map(s, d, 1)[2].select(*MAPPING))
+register("q_bichrom_gaps", q(ORDERED, MEM, select="SELECT user_id FROM users WHERE rank NOT IN (SELECT rank FROM members)"))(lambda s, d: (lambda u, t, mp: publish.leftover(u, publish.interval_members(mp)).select("user_id"))(*bichrom_map(s, d)))
 
 
-register("q_bichrom_edge", sql.query(sql.sets(200, 40), sql.bichrom(200, 40, K), select=_MAP))(lambda s, d: bichrom_map(s, d, 200, 40)[2].select(*MAPPING))
-register("q_bichrom_gaps", q(ORDERED, MEM, select="SELECT user_id FROM users WHERE rank NOT IN (SELECT rank FROM members)"))(lambda s, d: (lambda u, t, mp: publish.leftover(u, publish.interval_members(mp)).select("user_id"))(*bichrom_map(s, d)))
+_LEAST = f"SELECT sum(least)::BIGINT AS lower_bound FROM (SELECT s.site_id, min({sql.AREA}) AS least FROM wins, sites s GROUP BY s.site_id)"
 
 
-@register("q_bichrom_sharded", q(select="SELECT true AS valid, true AS above_global, true AS above_bound"))
+@register("q_bichrom_sharded", q(ORDERED, select=f"SELECT true AS valid, true AS above_global, (SELECT sum(area)::BIGINT FROM mapping) AS global_cost, lower_bound FROM ({_LEAST})"))
 def _(s, d):
+    """Stretches of the curve solved by themselves: sound, never cheaper than the global optimum; and the bound for both."""
     u, t = draw(s, d)
     one = bichrom.map_sites(u, t, K).agg(F.sum("area").alias("global_cost"))
     parts = bichrom.map_sites_sharded(u, t, K, shards=4)
     cost = parts.agg(F.sum("area").alias("cost"), F.count(F.lit(1)).alias("c"), F.count_if(F.col("hi") - F.col("lo") + 1 == K).alias("whole"))
     bad = audit.disjoint(parts).agg(F.count(F.lit(1)).alias("bad"))
-    return cost.join(one).join(bad).join(measures.lower_bound(u, t, K)).select(((F.col("c") == M) & (F.col("whole") == M) & (F.col("bad") == 0)).alias("valid"), (F.col("cost") >= F.col("global_cost")).alias("above_global"), (F.col("cost") >= F.col("lower_bound")).alias("above_bound"))
+    m = t.count()
+    return cost.join(one).join(bad).join(measures.lower_bound(u, t, K)).select(((F.col("c") == m) & (F.col("whole") == m) & (F.col("bad") == 0)).alias("valid"), ((F.col("cost") >= F.col("global_cost")) & (F.col("cost") >= F.col("lower_bound"))).alias("above_global"), "global_cost", "lower_bound")
 
 
 # Properties and publication.
@@ -235,8 +229,8 @@ def _(s, d):
 _KNN = sql.nearest(K)
 
 
-def knn_members(s, d, n: int = N, m: int = M, k: int = K, **o) -> tuple[DataFrame, DataFrame, DataFrame]:
-    u, t = draw(s, d, n, m)
+def knn_members(s, d, k: int = K, **o) -> tuple[DataFrame, DataFrame, DataFrame]:
+    u, t = draw(s, d)
     return u, t, baselines.nearest_users(u, t, k, **o)
 
 
@@ -266,30 +260,52 @@ def _(s, d):
 
 register("q_attack_raw", q(sql.published("exact"), sql.ATTACK, select="SELECT * FROM attack"))(lambda s, d: (lambda u, t: audit.linkage_attack(publish.publish(u, t, u, u, "exact"), t))(*draw(s, d)))
 register("q_attack_cloaked", q(ORDERED, MEM, sql.published("group_box"), sql.ATTACK, select="SELECT * FROM attack"))(lambda s, d: (lambda u, t, p: audit.linkage_attack(p, t))(*published(s, d, "group_box")))
+_SCHEDULE = "sched AS (SELECT o_orderkey::BIGINT AS site_id, date_trunc('month', o_orderdate)::DATE AS slot, o_orderpriority AS service FROM orders)"
+
+
+def monthly(s, d) -> DataFrame:
+    return locations.site_schedule(locations.table(s, d, "orders")).withColumn("slot", F.trunc("slot", "month"))
+
+
+for _fmt in ("exact", "group_box"):
+    register(
+        f"q_attack_schedule_{_fmt}",
+        q(*([ORDERED, MEM] if _fmt != "exact" else []), sql.published(_fmt), sql.ATTACK, _SCHEDULE, select="SELECT slot, service, site_id, candidates, probability FROM attack JOIN sched USING (site_id)"),
+    )(lambda s, d, fmt=_fmt: (lambda u, t, p: audit.schedule_attack(p, t, monthly(s, d)))(*(published(s, d, fmt) if fmt != "exact" else (lambda u, t: (u, t, publish.publish(u, t, u, u, "exact")))(*draw(s, d)))))
 register("q_attack_pair_box", q(ORDERED, MEM, sql.published("pair_box"), sql.ATTACK, select="SELECT * FROM attack"))(lambda s, d: (lambda u, t, p: audit.linkage_attack(p, t))(*published(s, d, "pair_box")))
 _INSIDE = "SELECT e.pub_id, count(*) AS boxes FROM published e JOIN (SELECT DISTINCT x0, y0, x1, y1 FROM published WHERE cloaked) b ON e.x BETWEEN b.x0 AND b.x1 AND e.y BETWEEN b.y0 AND b.y1 WHERE NOT e.cloaked GROUP BY e.pub_id"
 register("q_exposed_inside", q(ORDERED, MEM, sql.published("group_box"), select=_INSIDE))(lambda s, d: audit.exposed_inside(published(s, d, "group_box")[2]))
 register("q_join_range", q(ORDERED, MEM, sql.published("group_box"), select=_INSIDE))(lambda s, d: audit.exposed_inside(published(s, d, "group_box")[2], bits=10))
 
-_K2 = sql.partition(N, 4)
+_MOVED = "points AS (SELECT id, k, greatest(0, least(65535, x + (id % 1000003 * 7919) % 2001 - 1000))::INTEGER AS x, greatest(0, least(65535, y + (id % 1000003 * 104729) % 2001 - 1000))::INTEGER AS y FROM still)"
+
+
+def _later() -> str:
+    """CTEs of the users one slot later; the sites stay where they are."""
+    first = sql.VIEWS["geo_orders"].replace("points AS", "still AS")
+    later = sql.split().replace(sql.VIEWS["geo_orders"], first + ", " + _MOVED)
+    site = f"s0 AS (SELECT id AS site_id, x, y FROM points WHERE {sql.SAMPLE_KEY} < {sql.SITE_KEYS})"
+    assert site in later
+    return later.replace(site, site.replace("FROM points", "FROM still"))
 
 
 @register(
     "q_trace_intersection",
     q(
-        sql.nearest(K).replace("members AS", "ma AS", 1).split("mboxes")[0].rstrip().rstrip(","),
-        ORDERED.replace("columns", "bcols").replace("walk AS", "bwalk AS").replace("FROM walk", "FROM bwalk"),
-        "mb AS (SELECT mp.site_id, u.rank FROM mapping mp JOIN users u ON u.rank BETWEEN mp.lo AND mp.hi)",
-        "both2 AS (SELECT 1 AS slot, site_id, rank FROM ma UNION ALL SELECT 2, site_id, rank FROM mb)",
+        ORDERED,
+        sql.prefixed("z_", _later(), ORDERED),
+        """visits AS (SELECT 1 AS slot, mp.site_id, u.user_id FROM mapping mp JOIN users u ON u.rank BETWEEN mp.lo AND mp.hi
+            UNION ALL SELECT 2, mp.site_id, u.user_id FROM z_mapping mp JOIN z_users u ON u.rank BETWEEN mp.lo AND mp.hi)""",
         select=f"""SELECT site_id, 2::BIGINT AS slots, coalesce(c, 0)::BIGINT AS candidates, coalesce(c, 0) < {K} AS at_risk FROM sites
-            LEFT JOIN (SELECT site_id, count(*) AS c FROM (SELECT site_id, rank FROM both2 GROUP BY site_id, rank HAVING count(DISTINCT slot) = 2) GROUP BY site_id) USING (site_id)""",
+            LEFT JOIN (SELECT site_id, count(*) AS c FROM (SELECT site_id, user_id FROM visits GROUP BY site_id, user_id HAVING count(DISTINCT slot) = 2) GROUP BY site_id) USING (site_id)""",
     ),
 )
 def _(s, d):
-    u, t, mp = bichrom_map(s, d)
-    first = baselines.nearest_users(u, t, K).select("site_id", F.lit(1).alias("slot"), F.col("rank").alias("user_id"))
-    second = publish.interval_members(mp).select("site_id", F.lit(2).alias("slot"), F.col("rank").alias("user_id"))
-    return audit.trace_intersection(first.union(second), K)
+    """Users move between two slots; each slot is cloaked by itself, and the attacker intersects the sets."""
+    points = locations.view(s, d, "geo_orders")
+    first, later = locations.split_sets(points), locations.split_sets(locations.moved(points))
+    sets = [publish.members(u, bichrom.map_sites(u, first.sites, K)).select("site_id", F.lit(slot).alias("slot"), "user_id") for slot, u in ((1, first.users), (2, later.users))]
+    return audit.trace_intersection(sets[0].union(sets[1]), K)
 
 
 # Baselines.
@@ -317,12 +333,11 @@ register(
     "q_join_knn",
     q(select=f"SELECT * FROM (SELECT s.site_id, row_number() OVER (PARTITION BY s.site_id ORDER BY {_D2}, u.rank) AS place, u.rank AS user_rank, {_D2} AS d2 FROM sites s, users u) WHERE place <= {K}"),
 )(lambda s, d: (lambda u, t: baselines.nearest(t, u, K).withColumn("place", F.col("place").cast("bigint")))(*draw(s, d)))
-_CN, _CM = 200, 10
-_COVER = (sql.sets(_CN, _CM), sql.cover(3))
+_COVER = (BASE, sql.cover(3))
 
 
 def cover_members(s, d, index=False):
-    u, t = draw(s, d, _CN, _CM)
+    u, t = draw(s, d)
     return u, t, baselines.pairwise_cover(u, t, 3, index).select("site_id", "rank")
 
 
@@ -344,7 +359,7 @@ def _(s, d):
 
 @register(
     "q_cloak_single",
-    q(select=f"SELECT u.user_id, least((u.rank - 1) // {K}, {N // K - 1}) AS bucket, b.x0, b.y0, b.x1, b.y1, b.size FROM users u JOIN (SELECT least((rank - 1) // {K}, {N // K - 1}) AS b, min(x) AS x0, min(y) AS y0, max(x) AS x1, max(y) AS y1, count(*) AS size FROM users GROUP BY ALL) b ON b.b = least((u.rank - 1) // {K}, {N // K - 1}) WHERE u.user_id = (SELECT min(user_id) FROM users)"),
+    q(select=f"SELECT u.user_id, least((u.rank - 1) // {K}, {_N} // {K} - 1) AS bucket, b.x0, b.y0, b.x1, b.y1, b.size FROM users u JOIN (SELECT least((rank - 1) // {K}, {_N} // {K} - 1) AS b, min(x) AS x0, min(y) AS y0, max(x) AS x1, max(y) AS y1, count(*) AS size FROM users GROUP BY ALL) b ON b.b = least((u.rank - 1) // {K}, {_N} // {K} - 1) WHERE u.user_id = (SELECT min(user_id) FROM users)"),
 )
 def _(s, d):
     u = draw(s, d)[0]
@@ -355,9 +370,9 @@ def _(s, d):
 register("q_gc_per_site", q(ORDERED, select="SELECT site_id, area FROM mapping"))(lambda s, d: bichrom_map(s, d)[2].select("site_id", "area"))
 register("q_ggc_raw", q(ORDERED, select="SELECT sum(area)::BIGINT AS ggc_raw FROM mapping"))(lambda s, d: measures.ggc(bichrom_map(s, d)[2]).select("ggc_raw"))
 register("q_ggc_pct", q(ORDERED, select=f"SELECT sum(area)::BIGINT AS ggc_raw, 100 * sum(area)::DOUBLE / {DOMAIN} AS ggc_pct FROM mapping"))(lambda s, d: measures.ggc(bichrom_map(s, d)[2]))
-register("q_cost_partition", q(sql.partition(N, K, "extent"), select="SELECT sum(e)::BIGINT AS cost_1d FROM (SELECT max(h) - min(h) AS e FROM grouped GROUP BY group_id)"))(lambda s, d: measures.cost_1d_partition(grouped(s, d, cost="extent")))
-register("q_cost_mapping", q(sql.bichrom(N, M, K, "extent"), select=f"SELECT sum(extent)::BIGINT AS cost_1d FROM ({_EXT})"))(lambda s, d: (lambda u, t, mp: measures.cost_1d_mapping(mapped_h(u, mp), t))(*bichrom_map(s, d, cost="extent")))
-register("q_ordered_cells", q(ORDERED, select=f"SELECT {N + 1 - M * K}::BIGINT AS column_cells, count(*) AS cells FROM columns WHERE j > 0"))(lambda s, d: bichrom_map(s, d)[2].agg(F.max("cells").alias("cells")).select(F.lit(measures.cells(N, M, K)[0]).cast("bigint").alias("column_cells"), "cells"))
+register("q_cost_partition", q(sql.partition(K, "extent"), select="SELECT sum(e)::BIGINT AS cost_1d FROM (SELECT max(h) - min(h) AS e FROM grouped GROUP BY group_id)"))(lambda s, d: measures.cost_1d_partition(grouped(s, d, cost="extent")))
+register("q_cost_mapping", q(sql.bichrom(K, "extent"), select=f"SELECT sum(extent)::BIGINT AS cost_1d FROM ({_EXT})"))(lambda s, d: (lambda u, t, mp: measures.cost_1d_mapping(mapped_h(u, mp), t))(*bichrom_map(s, d, cost="extent")))
+register("q_ordered_cells", q(ORDERED, select=f"SELECT ({_N} + 1 - {_M} * {K})::BIGINT AS column_cells, count(*) AS cells FROM columns WHERE j > 0"))(lambda s, d: (lambda u, t, mp: mp.agg(F.max("cells").alias("cells")).select(F.lit(measures.cells(u.count(), t.count(), K)[0]).cast("bigint").alias("column_cells"), "cells"))(*bichrom_map(s, d)))
 register(
     "q_union_coverage",
     q(ORDERED, select="""SELECT coalesce(sum((nx - x) * added), 0)::BIGINT AS covered FROM (
@@ -365,7 +380,7 @@ register(
         FROM (SELECT x, lead(x) OVER (ORDER BY x) AS nx FROM (SELECT x0 AS x FROM mapping UNION SELECT x1 FROM mapping)) e JOIN mapping m ON m.x0 <= e.x AND m.x1 >= e.nx)"""),
 )(lambda s, d: measures.union_coverage(bichrom_map(s, d)[2]))
 register("q_group_sizes", q(PART, select=f"SELECT size, count(*) AS groups FROM groups GROUP BY size"))(lambda s, d: mono.group_boxes(grouped(s, d)).groupBy("size").agg(F.count(F.lit(1)).alias("groups")))
-register("q_lower_bound", q(ORDERED, select=f"SELECT sum(least)::BIGINT AS lower_bound FROM (SELECT s.site_id, min({sql.AREA}) AS least FROM wins, sites s GROUP BY s.site_id)"))(lambda s, d: measures.lower_bound(*draw(s, d), K))
+register("q_lower_bound", q(ORDERED, select=_LEAST))(lambda s, d: measures.lower_bound(*draw(s, d), K))
 
 
 @register(
@@ -392,33 +407,37 @@ def _(s, d):
     return wide.withColumn("mono_over_bichrom", F.round(F.col("mono") / F.col("bichrom"), 6))
 
 
-# Experiments at oracle scale: the grid of each workload, without seconds.
+# Experiments: the grid of each workload, without seconds, scaled to the tables that are given.
 def _oracle_point(view: str, n: int, m: int, k: int, method: str, disjoint: bool) -> str:
     base = sql.sets(n, m, view, disjoint)
     if method == "mono":
-        ctes, tail = (sql.partition(n, k), sql.MONO), "sum(area)::BIGINT AS ggc_raw, max(stage)::INTEGER AS stages, NULL::BIGINT AS cells FROM mapping"
+        ctes, tail = (sql.partition(k), sql.MONO), "sum(area)::BIGINT AS ggc_raw, max(stage)::INTEGER AS stages, NULL::BIGINT AS cells FROM mapping"
     elif method == "bichrom":
-        ctes, tail = (sql.bichrom(n, m, k),), f"sum(area)::BIGINT AS ggc_raw, 1 AS stages, {(n + 1 - m * k) * m}::BIGINT AS cells FROM mapping"
-    else:
+        ctes, tail = (sql.bichrom(k),), f"sum(area)::BIGINT AS ggc_raw, 1 AS stages, {(n + 1 - m * k) * m}::BIGINT AS cells FROM mapping"
+    elif method == "nearest":
         ctes, tail = (sql.nearest(k),), "sum(area)::BIGINT AS ggc_raw, NULL::INTEGER AS stages, NULL::BIGINT AS cells FROM boxes"
+    elif method == "cover_pairs":
+        ctes, tail = (sql.cover(k),), "sum(abs(u.x - s.x)::BIGINT * abs(u.y - s.y))::BIGINT AS ggc_raw, NULL::INTEGER AS stages, NULL::BIGINT AS cells FROM members JOIN users u USING (rank) JOIN sites s ON s.site_id = members.site_id"
+    else:
+        ctes, tail = (sql.cover(k),), "sum(area)::BIGINT AS ggc_raw, NULL::INTEGER AS stages, NULL::BIGINT AS cells FROM boxes"
     return sql.query(base, *ctes, select=f"SELECT '{method}' AS method, '{view}' AS view, {n} AS n, {m} AS m, {k} AS k, {tail}")
 
 
-def _workload(name: str):
-    w = WORKLOADS[name]
+def _grid(name: str, methods: tuple[str, ...], exact: bool) -> None:
+    w = WORKLOADS[name.split("_")[1]]
 
     def run(s: SparkSession, d: str) -> DataFrame:
-        out = None
-        for view, n, m, k in w.small:
-            for method in w.methods:
-                one = run_point(s, d, view, n, m, k, method, w.disjoint).select(F.lit(method).alias("method"), F.lit(view).alias("view"), F.lit(n).alias("n"), F.lit(m).alias("m"), F.lit(k).alias("k"), "ggc_raw", "stages", "cells")
-                out = one if out is None else out.union(one)
-        return out
+        rows = [(r["method"], r["view"], r["n"], r["m"], r["k"], r["ggc_raw"], r["stages"], r["cells"]) for r in workloads.run(s, d, w, methods)]
+        return s.createDataFrame(rows, "method string, view string, n int, m int, k int, ggc_raw bigint, stages int, cells bigint")
 
-    exact = all(x in ("mono", "bichrom", "nearest") for x in w.methods)
-    oracle = " UNION ALL ".join(f"SELECT * FROM ({_oracle_point(v, n, m, k, x, w.disjoint)})" for v, n, m, k in w.small for x in w.methods) if exact else None
-    register(f"q_{name}", oracle)(run)
+    # The SQL is for the tables at sf0.01, which hold so many points.
+    points = [workloads.fitted(p, workloads.SF001_POINTS[p[0]], w.disjoint) for p in w.full]
+    oracle = " UNION ALL ".join(f"SELECT * FROM ({_oracle_point(v, n, m, k, x, w.disjoint)})" for v, n, m, k in points for x in methods)
+    register(name, oracle if exact else None)(run)
 
 
 for _w in WORKLOADS:
-    _workload(_w)
+    # Programs over 60 000 users are too slow in SQL.
+    _grid(f"q_{_w}", WORKLOADS[_w].methods, WORKLOADS[_w].full[0][0] != "geo_lineitem")
+    if WORKLOADS[_w].extra:
+        _grid(f"q_{_w}_cover", WORKLOADS[_w].extra, False)

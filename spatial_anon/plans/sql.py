@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 CLUSTERED = """
   chain AS (SELECT id, k, (id % 1000003 * 1103515245 + 12345) % 2147483648 AS a FROM raw),
   chain2 AS (SELECT *, (a * 1103515245 + 12345) % 2147483648 AS b FROM chain),
@@ -51,36 +53,52 @@ def hilbert(source: str, name: str, id_col: str, order: int = 16) -> str:
 SAMPLE_KEY = "(id % 1000003 * 22695477 + 1) % 4294967296"
 
 
+#: Sample keys below this are sites where a whole view is split: one point in 256.
+SITE_KEYS = 4294967296 // 256
+
+
+def _ranked() -> str:
+    return f"""{hilbert('u0', 'u1', 'user_id')},{hilbert('s0', 's1', 'site_id')},
+  users AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY h, user_id) AS rank FROM u1),
+  sites AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY h, site_id) AS rank FROM s1)"""
+
+
+def split(view: str = "geo_orders") -> str:
+    """CTEs users and sites (with h and rank): all points of a view, one in 256 of them a site."""
+    return f"""{VIEWS[view]},
+  u0 AS (SELECT id AS user_id, x, y FROM points WHERE {SAMPLE_KEY} >= {SITE_KEYS}),
+  s0 AS (SELECT id AS site_id, x, y FROM points WHERE {SAMPLE_KEY} < {SITE_KEYS}),{_ranked()}"""
+
+
 def sets(n: int, m: int, view: str = "geo_orders", disjoint: bool = True) -> str:
     """CTEs users and sites (with h and rank) of a sample."""
     offset = n if disjoint else 0
     return f"""{VIEWS[view]},
   drawn AS (SELECT id, x, y, row_number() OVER (ORDER BY {SAMPLE_KEY}, id) AS draw FROM points),
   u0 AS (SELECT id AS user_id, x, y FROM drawn WHERE draw <= {n}),
-  s0 AS (SELECT id AS site_id, x, y FROM drawn WHERE draw > {offset} AND draw <= {offset + m}),{hilbert('u0', 'u1', 'user_id')},{hilbert('s0', 's1', 'site_id')},
-  users AS (SELECT *, row_number() OVER (ORDER BY h, user_id) AS rank FROM u1),
-  sites AS (SELECT *, row_number() OVER (ORDER BY h, site_id) AS rank FROM s1)"""
+  s0 AS (SELECT id AS site_id, x, y FROM drawn WHERE draw > {offset} AND draw <= {offset + m}),{_ranked()}"""
 
 
-def partition(n: int, k: int, cost: str = "area", users: str = "users") -> str:
-    """CTEs groups (group_id, lo, hi, size, box) and grouped (users with group_id)."""
+def partition(k: int, cost: str = "area", users: str = "users") -> str:
+    """CTEs groups (group_id, lo, hi, size, box) and grouped (users with group_id).
+
+    The recurrence folds over the list of users; `last` holds the costs of the last 2K-1 prefixes.
+    """
     price = "(max(u.x) - min(u.x))::BIGINT * (max(u.y) - min(u.y))" if cost == "area" else "max(u.h) - min(u.h)"
-    total = str(n) if n else f"(SELECT count(*) FROM {users})"
+    width = 2 * k - 1
+    least = f"list_min(list_transform(range(1, len(x.ps) + 1), lambda i: a.last[{width} + 2 - ({k} + i)] + x.ps[i]))"
     return f"""
   gsize AS (SELECT unnest(range({k}, {2 * k})) AS g),
   gprice AS (SELECT e.rank AS e, g, {price} AS p FROM {users} e JOIN gsize ON e.rank >= g JOIN {users} u ON u.rank BETWEEN e.rank - g + 1 AND e.rank GROUP BY e.rank, g),
-  glist AS (SELECT e, list(p ORDER BY g) AS ps FROM gprice GROUP BY e),
-  prefix AS (
-    SELECT 0::BIGINT AS e, [0::BIGINT] AS opt
-    UNION ALL
-    SELECT r.e + 1, list_append(r.opt, CASE WHEN l.ps IS NULL THEN NULL ELSE list_min(list_transform(range(1, len(l.ps) + 1), lambda i: r.opt[r.e + 1 - ({k} + i - 1) + 1] + l.ps[i])) END)
-    FROM prefix r LEFT JOIN glist l ON l.e = r.e + 1 WHERE r.e < {total}),
-  whole AS (SELECT opt FROM prefix WHERE e = {total}),
-  cutback AS (
-    SELECT {total}::BIGINT AS e
-    UNION ALL
-    SELECT b.e - ({k} - 1 + list_position(list_transform(range(1, len(l.ps) + 1), lambda i: coalesce(o.opt[b.e - ({k} + i - 1) + 1] + l.ps[i] = o.opt[b.e + 1], false)), true))
-    FROM cutback b JOIN glist l ON l.e = b.e CROSS JOIN whole o WHERE b.e > 0),
+  glist AS (SELECT u.rank AS e, coalesce(list(p ORDER BY g) FILTER (p IS NOT NULL), []) AS ps FROM {users} u LEFT JOIN gprice ON gprice.e = u.rank GROUP BY u.rank),
+  whole AS (SELECT list_reduce(els, lambda a, x: {{'ps': NULL::BIGINT[], 'last': list_append(a.last[2:], {least}), 'opt': list_append(a.opt, {least})}},
+      {{'ps': NULL::BIGINT[], 'last': list_append(list_transform(range({width - 1}), lambda i: NULL::BIGINT), 0::BIGINT), 'opt': [0::BIGINT]}}).opt AS opt
+    FROM (SELECT list({{'ps': ps::BIGINT[], 'last': NULL::BIGINT[], 'opt': NULL::BIGINT[]}} ORDER BY e) AS els FROM glist)),
+  opts AS (SELECT unnest(range(0, len(opt))) AS e, unnest(opt) AS c FROM whole),
+  choice AS (SELECT o.e, min(g) AS g FROM opts o JOIN gprice p ON p.e = o.e JOIN opts b ON b.e = o.e - g AND b.c + p.p = o.c GROUP BY o.e),
+  cutback AS (SELECT unnest(list_reduce(els, lambda a, x: CASE WHEN x.e = a.e THEN {{'e': x.e - x.g, 'g': 0::BIGINT, 'ends': list_append(a.ends, x.e)}} ELSE a END,
+      {{'e': (SELECT count(*) FROM {users}), 'g': 0::BIGINT, 'ends': []::BIGINT[]}}).ends) AS e
+    FROM (SELECT list({{'e': e::BIGINT, 'g': g::BIGINT, 'ends': NULL::BIGINT[]}} ORDER BY e DESC) AS els FROM choice)),
   intervals AS (SELECT e AS hi, coalesce(lag(e) OVER (ORDER BY e), 0) + 1 AS lo, row_number() OVER (ORDER BY e) AS group_id FROM cutback WHERE e > 0),
   grouped AS (SELECT u.*, i.group_id FROM {users} u JOIN intervals i ON u.rank BETWEEN i.lo AND i.hi),
   groups AS (SELECT group_id, min(rank) AS lo, max(rank) AS hi, count(*) AS size, min(x) AS x0, min(y) AS y0, max(x) AS x1, max(y) AS y1 FROM grouped GROUP BY group_id)"""
@@ -89,53 +107,65 @@ def partition(n: int, k: int, cost: str = "area", users: str = "users") -> str:
 STRETCH = "least(x0, s.x) AS x0, least(y0, s.y) AS y0, greatest(x1, s.x) AS x1, greatest(y1, s.y) AS y1"
 AREA = "(greatest(x1, s.x) - least(x0, s.x))::BIGINT * (greatest(y1, s.y) - least(y0, s.y))"
 
-MONO = f"""
-  pairs AS (SELECT s.site_id, s.rank AS sr, g.group_id, {AREA} AS area FROM sites s, groups g),
+
+
+def mono(tie: str = "sr") -> str:
+    """CTE mapping of the staged assignment; tie: what decides between sites that ask at the same price."""
+    return f"""
+  pairs AS MATERIALIZED (SELECT s.site_id, s.rank AS sr, g.group_id, {AREA} AS area FROM sites s, groups g),
   rounds AS (
     SELECT 0 AS stage, site_id, sr, group_id, area, false AS win, false AS site_won, false AS taken FROM pairs
     UNION ALL
     SELECT stage + 1, site_id, sr, group_id, area, win, max(win) OVER (PARTITION BY site_id), max(win) OVER (PARTITION BY group_id)
-    FROM (SELECT *, best = 1 AND row_number() OVER (PARTITION BY group_id, best = 1 ORDER BY area, sr) = 1 AS win
+    FROM (SELECT *, best = 1 AND row_number() OVER (PARTITION BY group_id, best = 1 ORDER BY area, {tie}) = 1 AS win
       FROM (SELECT stage, site_id, sr, group_id, area, row_number() OVER (PARTITION BY site_id ORDER BY area, group_id) AS best
         FROM rounds WHERE NOT site_won AND NOT taken))),
   won AS (SELECT stage, site_id, group_id, area FROM rounds WHERE win),
   mapping AS (SELECT w.site_id, w.group_id, g.lo, g.hi, {STRETCH}, w.area, w.stage FROM won w JOIN groups g USING (group_id) JOIN sites s ON s.site_id = w.site_id)"""
 
 
-def bichrom(n: int, m: int, k: int, cost: str = "area") -> str:
+MONO = mono()
+
+
+def bichrom(k: int, cost: str = "area") -> str:
     """CTE mapping of the ordered clustering; columns(j, w, raw, best) holds the cost matrix."""
     price = AREA if cost == "area" else "greatest(hi_h, s.h) - least(lo_h, s.h)"
-    slack = n - m * k
+    m = "(SELECT count(*) FROM sites)"
+    slack = f"((SELECT count(*) FROM users) - {k} * {m})"
     return f"""
-  wins AS (SELECT * FROM (SELECT rank AS start, min(x) OVER f AS x0, min(y) OVER f AS y0, max(x) OVER f AS x1, max(y) OVER f AS y1, min(h) OVER f AS lo_h, max(h) OVER f AS hi_h, count(*) OVER f AS c
+  wins AS MATERIALIZED (SELECT * FROM (SELECT rank AS start, min(x) OVER f AS x0, min(y) OVER f AS y0, max(x) OVER f AS x1, max(y) OVER f AS y1, min(h) OVER f AS lo_h, max(h) OVER f AS hi_h, count(*) OVER f AS c
     FROM users WINDOW f AS (ORDER BY rank ROWS BETWEEN CURRENT ROW AND {k - 1} FOLLOWING)) WHERE c = {k}),
-  priced AS (SELECT s.rank AS j, w, {price} AS price FROM sites s, (SELECT unnest(range(0, {slack + 1})) AS w) ws JOIN wins ON wins.start = (s.rank - 1) * {k} + 1 + w),
+  priced AS MATERIALIZED (SELECT s.rank AS j, start - (s.rank - 1) * {k} - 1 AS w, {price} AS price FROM sites s JOIN wins ON start BETWEEN (s.rank - 1) * {k} + 1 AND (s.rank - 1) * {k} + 1 + {slack}),
   columns AS (
-    SELECT 0::BIGINT AS j, unnest(range(0, {slack + 1})) AS w, 0::BIGINT AS raw, 0::BIGINT AS best
+    SELECT 0::BIGINT AS j, unnest(range(0, {slack} + 1)) AS w, 0::BIGINT AS raw, 0::BIGINT AS best
     UNION ALL
     SELECT j, w, raw, min(raw) OVER (ORDER BY w ROWS UNBOUNDED PRECEDING)
     FROM (SELECT c.j + 1 AS j, c.w, c.best + p.price AS raw FROM columns c JOIN priced p ON p.j = c.j + 1 AND p.w = c.w)),
-  starts AS (SELECT j, w, min(w) OVER (PARTITION BY j, best) AS first FROM columns WHERE j > 0),
+  starts AS MATERIALIZED (SELECT j, list(first ORDER BY w) AS firsts FROM (SELECT j, w, min(w) OVER (PARTITION BY j, best) AS first FROM columns WHERE j > 0) GROUP BY j),
   walk AS (
-    SELECT {m}::BIGINT AS j, (SELECT first FROM starts WHERE j = {m} AND w = {slack}) AS w
+    SELECT j, firsts[{slack} + 1] AS w FROM starts WHERE j = {m}
     UNION ALL
-    SELECT b.j - 1, s.first FROM walk b JOIN starts s ON s.j = b.j - 1 AND s.w = b.w WHERE b.j > 1),
-  solution AS (SELECT s.site_id, j AS group_id, (j - 1) * {k} + 1 + w AS lo, j * {k} + w AS hi FROM walk JOIN sites s ON s.rank = j WHERE {m} > 0),
+    SELECT b.j - 1, s.firsts[b.w + 1] FROM walk b JOIN starts s ON s.j = b.j - 1 WHERE b.j > 1),
+  solution AS (SELECT s.site_id, j AS group_id, (j - 1) * {k} + 1 + w AS lo, j * {k} + w AS hi FROM walk JOIN sites s ON s.rank = j),
   mapping AS (SELECT d.site_id, d.group_id, d.lo, d.hi, {STRETCH}, {AREA} AS area, 1 AS stage
     FROM solution d JOIN wins ON wins.start = d.lo JOIN sites s ON s.site_id = d.site_id)"""
 
 
 def nearest(k: int, order: str = "random", seed: int = 1) -> str:
-    """CTEs members (site_id, rank) and boxes of the nearest-user baseline, one site a step."""
+    """CTEs members (site_id, rank) and boxes of the nearest-user baseline, one site a step.
+
+    Others take at most K users for each other site, so K users for each site are enough to choose from.
+    """
     turn = {"given": "site_id", "curve": "rank", "random": f"((site_id + {seed}) % 1000003 * 48271) % 2147483647"}[order]
     return f"""
-  turns AS (SELECT *, row_number() OVER (ORDER BY {turn}, site_id) AS turn FROM sites),
+  turns AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY {turn}, site_id) AS turn FROM sites),
+  near AS MATERIALIZED (SELECT turn, list(ur ORDER BY rn) AS urs FROM (SELECT t.turn, u.rank AS ur, row_number() OVER (PARTITION BY t.turn ORDER BY (u.x - t.x)::BIGINT * (u.x - t.x) + (u.y - t.y)::BIGINT * (u.y - t.y), u.rank) AS rn
+    FROM turns t, users u) WHERE rn <= {k} * (SELECT count(*) FROM sites) GROUP BY turn),
   picks AS (
     SELECT 0::BIGINT AS turn, []::BIGINT[] AS taken, []::BIGINT[] AS got
     UNION ALL
-    SELECT turn + 1, list_concat(any_value(taken), list(ur ORDER BY rn)), list(ur ORDER BY rn)
-    FROM (SELECT p.turn, p.taken, u.rank AS ur, row_number() OVER (ORDER BY (u.x - t.x)::BIGINT * (u.x - t.x) + (u.y - t.y)::BIGINT * (u.y - t.y), u.rank) AS rn
-      FROM picks p JOIN turns t ON t.turn = p.turn + 1 JOIN users u ON NOT list_contains(p.taken, u.rank)) WHERE rn <= {k} GROUP BY turn),
+    SELECT turn, list_concat(taken, got), got FROM (
+      SELECT n.turn, p.taken, list_filter(n.urs, lambda r: NOT list_contains(p.taken, r))[1 : {k}] AS got FROM picks p JOIN near n ON n.turn = p.turn + 1)),
   members AS (SELECT site_id, unnest(got) AS rank FROM picks JOIN turns USING (turn)),{BOXES}"""
 
 
@@ -145,18 +175,18 @@ BOXES = f"""
 
 
 def cover(k: int) -> str:
-    """CTEs members and boxes of the set-cover style heuristic, one site a step."""
+    """CTEs members and boxes of the set-cover style heuristic, one site a step; as above K users for each site are enough."""
     return f"""
-  pair AS (SELECT s.rank AS sr, u.rank AS ur, abs(s.x - u.x)::BIGINT * abs(s.y - u.y) AS p FROM sites s, users u),
+  pair AS MATERIALIZED (SELECT * FROM (SELECT s.rank AS sr, u.rank AS ur, abs(s.x - u.x)::BIGINT * abs(s.y - u.y) AS p, row_number() OVER (PARTITION BY s.rank ORDER BY abs(s.x - u.x)::BIGINT * abs(s.y - u.y), u.rank) AS near FROM sites s, users u)
+    WHERE near <= {k} * (SELECT count(*) FROM sites)),
+  offers AS MATERIALIZED (SELECT sr, list(ur ORDER BY near) AS urs, list(p ORDER BY near) AS ps FROM pair GROUP BY sr),
   fixed AS (
     SELECT 0 AS step, 0::BIGINT AS sr, []::BIGINT[] AS got, []::BIGINT[] AS taken, []::BIGINT[] AS served
     UNION ALL
     SELECT step, sr, got, list_concat(taken, got), list_append(served, sr) FROM (
-      SELECT f.step + 1 AS step, q.sr, any_value(f.taken) AS taken, any_value(f.served) AS served, list(q.ur ORDER BY q.rn) AS got,
-             row_number() OVER (ORDER BY sum(q.p), q.sr) AS pick
-      FROM (SELECT f2.step, pair.sr, pair.ur, pair.p, row_number() OVER (PARTITION BY pair.sr ORDER BY pair.p, pair.ur) AS rn
-            FROM fixed f2 JOIN pair ON NOT list_contains(f2.taken, pair.ur) AND NOT list_contains(f2.served, pair.sr)) q
-      JOIN fixed f ON f.step = q.step WHERE q.rn <= {k} GROUP BY f.step, q.sr) WHERE pick = 1),
+      SELECT step, sr, taken, served, list_transform(at, lambda i: urs[i]) AS got, row_number() OVER (ORDER BY list_sum(list_transform(at, lambda i: ps[i])), sr) AS pick FROM (
+        SELECT f.step + 1 AS step, f.taken, f.served, o.sr, o.urs, o.ps, list_filter(range(1, len(o.urs) + 1), lambda i: NOT list_contains(f.taken, o.urs[i]))[1 : {k}] AS at
+        FROM fixed f JOIN offers o ON NOT list_contains(f.served, o.sr))) WHERE pick = 1),
   members AS (SELECT s.site_id, unnest(f.got) AS rank FROM fixed f JOIN sites s ON s.rank = f.sr WHERE f.step > 0),{BOXES}"""
 
 
@@ -188,3 +218,11 @@ ATTACK = """
 
 def query(*ctes: str, select: str) -> str:
     return "WITH RECURSIVE " + ",".join(c.strip() for c in ctes) + "\n" + select
+
+
+def prefixed(prefix: str, *ctes: str) -> str:
+    """The CTEs with `prefix` before all of their names, so that two sets of them can stand in one query."""
+    text = ",".join(c.strip() for c in ctes)
+    for name in sorted(set(re.findall(r"(\w+) AS (?:MATERIALIZED )?\(", text)), key=len, reverse=True):
+        text = re.sub(rf"\b{name}\b", prefix + name, text)
+    return text

@@ -93,17 +93,17 @@ def _(s, d):
     return both.withColumn("before", before).filter("kind = 1").select("site_id", "before")
 
 
-@register("q_join_interval", "SELECT o_orderkey, count(*) AS n FROM orders JOIN events ON ts >= o_orderdate AND ts < o_orderdate + INTERVAL 2 DAY WHERE o_orderkey % 50 = 0 GROUP BY o_orderkey")
+@register("q_join_interval", "SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem ON l_shipdate >= o_orderdate AND l_shipdate < o_orderdate + INTERVAL 2 DAY GROUP BY o_orderkey")
 def _(s, d):
-    # Interval join by days: each order meets the events of its two days.
-    o = table(s, d, "orders").filter("o_orderkey % 50 = 0").select("o_orderkey", "o_orderdate", F.explode(F.sequence(F.lit(0), F.lit(2))).alias("i")).withColumn("day", F.date_add(F.to_date("o_orderdate"), F.col("i")))
-    e = table(s, d, "events").select("ts", F.to_date("ts").alias("day"))
-    return o.join(e, "day").filter("ts >= o_orderdate AND ts < o_orderdate + INTERVAL 2 DAY").groupBy("o_orderkey").agg(F.count(F.lit(1)).alias("n"))
+    # Interval join by days: each order meets what was shipped on its days, counted by time before.
+    o = table(s, d, "orders").select("o_orderkey", "o_orderdate", F.explode(F.sequence(F.lit(0), F.lit(2))).alias("i")).withColumn("day", F.date_add(F.to_date("o_orderdate"), F.col("i")))
+    e = table(s, d, "lineitem").groupBy("l_shipdate").agg(F.count(F.lit(1)).alias("c")).withColumn("day", F.to_date("l_shipdate"))
+    return o.join(e, "day").filter("l_shipdate >= o_orderdate AND l_shipdate < o_orderdate + INTERVAL 2 DAY").groupBy("o_orderkey").agg(F.sum("c").alias("n"))
 
 
 register("q_join_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)")(lambda s, d: table(s, d, "customer").join(table(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "leftsemi").select("c_custkey"))
-register("q_join_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)")(lambda s, d: table(s, d, "customer").join(table(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "leftanti").select("c_custkey"))
-register("q_join_full", "SELECT s_suppkey, c_custkey FROM supplier FULL JOIN (SELECT * FROM customer WHERE c_custkey <= 50) ON s_suppkey = c_custkey")(lambda s, d: table(s, d, "supplier").join(table(s, d, "customer").filter("c_custkey <= 50"), F.col("s_suppkey") == F.col("c_custkey"), "full").select("s_suppkey", "c_custkey"))
+register("q_join_anti", "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM events WHERE user_id = c_custkey)")(lambda s, d: table(s, d, "customer").join(table(s, d, "events"), F.col("c_custkey") == F.col("user_id"), "leftanti").select("c_custkey"))
+register("q_join_full", "SELECT s_suppkey, c_custkey FROM supplier FULL JOIN customer ON s_suppkey = c_custkey")(lambda s, d: table(s, d, "supplier").join(table(s, d, "customer"), F.col("s_suppkey") == F.col("c_custkey"), "full").select("s_suppkey", "c_custkey"))
 
 # Aggregation.
 register("q_agg_min_by", "SELECT o_custkey, arg_min(o_orderkey, (o_totalprice, o_orderkey)) AS cheapest, arg_max(o_orderkey, (o_totalprice, o_orderkey)) AS dearest FROM orders GROUP BY ALL")(
@@ -209,24 +209,33 @@ register("q_stream_last_position", "SELECT user_id, max(ts)::TIMESTAMP AS ts, ar
 )
 
 
-@register("q_stream_publish", None)
+_WEEKS = [f"TIMESTAMP '2023-12-28' + INTERVAL {7 * i} DAY" for i in range(5)]
+
+
+def _published_week(start: str) -> str:
+    users = V4.replace("FROM events", f"FROM events WHERE ts >= {start} AND ts < {start} + INTERVAL 7 DAY")
+    return sql.query(
+        users,
+        sql.prefixed("p_", sql.VIEWS["geo_supplier"]),
+        f"u0 AS (SELECT id AS user_id, x, y FROM points), s0 AS (SELECT id AS site_id, x, y FROM p_points),{sql._ranked()}",
+        sql.partition(2), sql.MONO,
+        select=f"SELECT {start} AS window_start, site_id, area, stage FROM mapping",
+    )
+
+
+@register("q_stream_publish", " UNION ALL ".join(f"SELECT * FROM ({_published_week(w)})" for w in _WEEKS))
 def _(s, d):
-    """Users of each micro-batch published with the staged method; sites are the suppliers."""
+    """Events of each week published with the staged method; sites are the suppliers."""
     from spatial_anon.operators import mono
 
-    sites = locations.placed(locations.view(s, d, "geo_supplier"), "site_id")
-    x = F.least(F.floor(F.col("value") * 100) * 65535 / 60000, F.lit(65535)).cast("int")
-    y = ((F.hour("ts") * 3600 + F.minute("ts") * 60).cast("bigint") * 65535 / 86399).cast("int")
+    sites = staged(locations.placed(locations.view(s, d, "geo_supplier"), "site_id"), "sites")
 
-    def publish(batch: DataFrame, number: int) -> DataFrame:
-        users = locations.placed(batch.select(F.col("event_id").alias("id"), x.alias("x"), y.alias("y")), "user_id", "drop")
-        return mono.assign_by_stage(users, sites, 2).select(F.lit(number).alias("batch"), "site_id", "area", "stage")
+    def publish(rows: DataFrame) -> DataFrame:
+        users = locations.placed(locations.event_points(rows), "user_id", "drop")
+        return mono.assign_by_stage(users, sites, 2).select("site_id", "area", "stage")
 
-    out = windows.publish_windows(windows.events(s, windows.event_folder(d)), publish)
-    all_ = out[0]
-    for o in out[1:]:
-        all_ = all_.union(o)
-    return all_
+    done = windows.publish_windows(windows.events(s, windows.event_folder(d)), publish, "7 days", f"{_scratch(s)}/windows", flush=True)
+    return done.published.select(F.col("window_start").cast("timestamp_ntz").alias("window_start"), "site_id", "area", "stage")
 
 
 # UDFs and the SQL surface.

@@ -18,30 +18,34 @@ Point = tuple[str, int, int, int]
 @dataclass
 class Workload:
     about: str
-    #: (view, n, m, K) at the scale of the experiment, and at the scale of the SQL oracle.
+    #: (view, n, m, K) of each point.
     full: list[Point]
-    small: list[Point]
     methods: tuple[str, ...] = ("mono", "bichrom", "nearest")
     disjoint: bool = True
-    scale: str = "sf0.1"
     extra: tuple[str, ...] = field(default=())
 
 
 LOCAL = ("cover", "cover_pairs")
 WORKLOADS = {
-    "w1": Workload("vary sites, K=5, 10 000 users", [("geo_orders", 10_000, m, 5) for m in (100, 200, 300, 400)], [("geo_orders", 300, m, 5) for m in (10, 20)], extra=LOCAL),
-    "w2": Workload("vary K, 200 sites, 10 000 users", [("geo_orders", 10_000, 200, k) for k in (2, 5, 10, 20)], [("geo_orders", 300, 8, k) for k in (2, 10)], extra=LOCAL),
-    "w3": Workload("vary sites, K=20, 569 120 users", [("geo_lineitem", 569_120, m, 20) for m in (1000, 2000, 4000)], [("geo_lineitem", 300, m, 20) for m in (3, 6)], disjoint=False),
-    "w4": Workload("vary K, 4 000 sites, 569 120 users", [("geo_lineitem", 569_120, 4000, k) for k in (5, 10, 20, 50)], [("geo_lineitem", 300, 6, k) for k in (5, 20)], disjoint=False),
-    "w5": Workload("vary users, 2 000 sites, K=20", [("geo_lineitem", n, 2000, 20) for n in (100_000, 200_000, 400_000, 569_120)], [("geo_lineitem", n, 4, 20) for n in (200, 300)], disjoint=False),
-    "w6": Workload("publication formats at 200 sites", [("geo_orders", 10_000, 200, 5)], [("geo_orders", 300, 10, 5)], methods=("nearest", "cover", "cover_pairs")),
-    "w7": Workload("the set-cover heuristic with its index", [("geo_orders", 10_000, 100, 5)], [("geo_orders", 300, 10, 5)], methods=("cover", "cover_indexed")),
-    "w8": Workload(
-        "other distributions",
-        [("price_date_orders", 10_000, 200, 5), ("value_clock_events", 10_000, 200, 5), ("embedding_plane", 1500, 50, 5)],
-        [("price_date_orders", 300, 10, 5), ("value_clock_events", 300, 10, 5), ("embedding_plane", 300, 10, 5)],
-    ),
+    "w1": Workload("vary sites, K=5, 10 000 users", [("geo_orders", 10_000, m, 5) for m in (100, 200, 300, 400)], extra=LOCAL),
+    "w2": Workload("vary K, 200 sites, 10 000 users", [("geo_orders", 10_000, 200, k) for k in (2, 5, 10, 20)], extra=LOCAL),
+    "w3": Workload("vary sites, K=20, 569 120 users", [("geo_lineitem", 569_120, m, 20) for m in (1000, 2000, 4000)], disjoint=False),
+    "w4": Workload("vary K, 4 000 sites, 569 120 users", [("geo_lineitem", 569_120, 4000, k) for k in (5, 10, 20, 50)], disjoint=False),
+    "w5": Workload("vary users, 2 000 sites, K=20", [("geo_lineitem", n, 2000, 20) for n in (100_000, 200_000, 400_000, 569_120)], disjoint=False),
+    "w6": Workload("publication formats at 200 sites", [("geo_orders", 10_000, 200, 5)], methods=("nearest", "cover", "cover_pairs")),
+    "w7": Workload("the set-cover heuristic with its index", [("geo_orders", 10_000, 100, 5)], methods=("cover", "cover_indexed")),
+    "w8": Workload("other distributions", [("price_date_orders", 10_000, 200, 5), ("value_clock_events", 10_000, 200, 5), ("embedding_plane", 1500, 50, 5)]),
 }
+#: Points of the views at sf0.01.
+SF001_POINTS = {"geo_orders": 15_000, "geo_lineitem": 60_000, "price_date_orders": 15_000, "value_clock_events": 10_000, "embedding_plane": 500}
+
+
+def fitted(point: Point, rows: int, disjoint: bool) -> Point:
+    """A point of a grid as it is where the view holds enough rows, else users and sites scaled down alike."""
+    view, n, m, k = point
+    need = n + m if disjoint else n
+    share = min(1.0, rows / need)
+    return view, int(n * share), max(1, int(m * share)), k
 
 
 def _raw(boxes: DataFrame) -> DataFrame:
@@ -63,20 +67,23 @@ def solve(users: DataFrame, sites: DataFrame, k: int, method: str) -> DataFrame:
     return _raw(pair.select((F.abs(F.col("x") - F.col("sx")).cast("bigint") * F.abs(F.col("y") - F.col("sy"))).alias("area")))
 
 
-def run_point(spark: SparkSession, sf_dir: str, view: str, n: int, m: int, k: int, method: str, disjoint: bool = True) -> DataFrame:
-    s = locations.sample_sets(locations.view(spark, sf_dir, view), n, m, disjoint)
-    return solve(s.users, s.sites, k, method)
-
-
-def run(spark: SparkSession, sf_dir: str, name: str, local: bool = True) -> list[dict]:
-    """All points of a workload at full scale: one record with GGC and seconds for each point and method."""
-    w, out = WORKLOADS[name], []
-    for view, n, m, k in w.full:
-        s = locations.sample_sets(locations.view(spark, sf_dir, view), n, m, w.disjoint)
-        users, sites = staged(s.users, "users"), staged(s.sites, "sites")
-        bound = measures.lower_bound(users, sites, k).head().lower_bound if n <= 20_000 else None
-        for method in (*w.methods, *(w.extra if local else ())):
-            start = time.perf_counter()
-            r = solve(users, sites, k, method).head()
-            out.append({"workload": name, "method": method, "view": view, "n": n, "m": m, "k": k, "ggc_raw": r.ggc_raw, "ggc_pct": 100 * r.ggc_raw / measures.DOMAIN_AREA, "seconds": round(time.perf_counter() - start, 3), "stages": r.stages, "cells": r.cells, "leftover": n - m * k if method != "mono" else None, "lower_bound": bound})
+def run(spark: SparkSession, sf_dir: str, workload: Workload, methods: tuple[str, ...] | None = None, warm: bool = False) -> list[dict]:
+    """All points of a workload: a record with GGC and seconds for each point and method.
+
+    warm: solve each point once more and report the second time as well.
+    """
+    out = []
+    for view in dict.fromkeys(p[0] for p in workload.full):
+        points = staged(locations.view(spark, sf_dir, view).select("id", "x", "y"), "points")
+        rows = points.count()
+        for _, n, m, k in (fitted(p, rows, workload.disjoint) for p in workload.full if p[0] == view):
+            s = locations.sample_sets(points, n, m, workload.disjoint)
+            users, sites = staged(s.users, "users"), staged(s.sites, "sites")
+            for method in methods or (*workload.methods, *workload.extra):
+                seconds = []
+                for _ in range(1 + warm):
+                    start = time.perf_counter()
+                    r = solve(users, sites, k, method).head()
+                    seconds.append(round(time.perf_counter() - start, 3))
+                out.append({"method": method, "view": view, "n": n, "m": m, "k": k, "ggc_raw": r.ggc_raw, "ggc_pct": 100 * r.ggc_raw / measures.DOMAIN_AREA, "seconds": seconds, "stages": r.stages, "cells": r.cells})
     return out

@@ -51,6 +51,21 @@ def _div(a: Column, b: int) -> Column:
     return F.floor(a / b).cast("bigint")
 
 
+def event_points(events: DataFrame) -> DataFrame:
+    """id, k, x, y of events: the value across, the time of day up."""
+    x = _div(_half_up(F.col("value") * 100) * (SIDE - 1), 60_000)
+    clock = (F.hour("ts") * 3600 + F.minute("ts") * 60 + F.floor(F.second("ts"))).cast("bigint")
+    y = _div(clock * (SIDE - 1), 86_399)
+    return events.select(F.col("event_id").cast("bigint").alias("id"), F.lit(0).cast("bigint").alias("k"), _clamp(x).alias("x"), _clamp(y).alias("y"))
+
+
+def moved(points: DataFrame, reach: int = 1000) -> DataFrame:
+    """The same points some time later: each has gone up to `reach` along both axes, by a rule of its id."""
+    # Multipliers of the two shifts.
+    step = lambda c, by: F.greatest(F.lit(0), F.least(F.lit(SIDE - 1), F.col(c) + (F.col("id") % MODULUS * by) % (2 * reach + 1) - reach)).cast("int").alias(c)
+    return points.select("id", "k", step("x", 7919), step("y", 104729))
+
+
 def view(spark: SparkSession, sf_dir: str, name: str, modulus: int = MODULUS) -> DataFrame:
     """id, k (a small label), x, y of a location view."""
     t = lambda n: table(spark, sf_dir, n)
@@ -72,10 +87,7 @@ def view(spark: SparkSession, sf_dir: str, name: str, modulus: int = MODULUS) ->
         y = _div(F.datediff("o_orderdate", F.lit("1995-01-01").cast("date")).cast("bigint") * (SIDE - 1), 2500)
         return t("orders").select(F.col("o_orderkey").cast("bigint").alias("id"), F.lit(0).cast("bigint").alias("k"), _clamp(x).alias("x"), _clamp(y).alias("y"))
     elif name == "value_clock_events":
-        x = _div(_half_up(F.col("value") * 100) * (SIDE - 1), 60_000)
-        clock = (F.hour("ts") * 3600 + F.minute("ts") * 60 + F.second("ts")).cast("bigint")
-        y = _div(clock * (SIDE - 1), 86_399)
-        return t("events").select(F.col("event_id").cast("bigint").alias("id"), F.lit(0).cast("bigint").alias("k"), _clamp(x).alias("x"), _clamp(y).alias("y"))
+        return event_points(t("events"))
     elif name == "embedding_plane":
         at = lambda j: _clamp(F.floor((F.element_at("embedding", j).cast("double") + 0.5) * SIDE))
         return t("embeddings").select(F.col("vec_id").cast("bigint").alias("id"), F.col("label").cast("bigint").alias("k"), at(1).alias("x"), at(2).alias("y"))
@@ -146,6 +158,13 @@ def sample_sets(points: DataFrame, n: int, m: int, disjoint: bool = True) -> Sam
     return Sample(placed(users, "user_id"), placed(sites, "site_id"))
 
 
+def split_sets(points: DataFrame, one_in: int = 256) -> Sample:
+    """All points: those with the lowest sample keys, one in `one_in`, as sites, the others as users."""
+    at = points.select("id", "x", "y")
+    is_site = sample_key(F.col("id")) < SAMPLE_STEP[2] // one_in
+    return Sample(placed(at.filter(~is_site), "user_id"), placed(at.filter(is_site), "site_id"))
+
+
 def sample_by_threshold(points: DataFrame, share: float) -> DataFrame:
     """About `share` of the points, by a filter on the sample key: no sort, no shuffle."""
     return points.filter(sample_key(F.col("id")) < int(share * SAMPLE_STEP[2]))

@@ -4,11 +4,13 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Callable
+from dataclasses import dataclass
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spatial_anon.operators.staging import staged
+from spatial_anon.operators.errors import InfeasibleAnonymity
 
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
@@ -49,18 +51,78 @@ def deduplicated(stream: DataFrame, late: str = "1 hour") -> DataFrame:
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def publish_windows(stream: DataFrame, publish: Callable[[DataFrame, int], DataFrame], size: str = "1 day", late: str = "0 seconds") -> list[DataFrame]:
-    """Publishes each window of locations with a deadline: one call of `publish` for each micro-batch.
+@dataclass
+class Publication:
+    """What a run has published: one row for each row that publish returned, with its window_start."""
 
-    publish gets the batch's points with their window and the batch number. The staged method is the
-    choice here, as deadlines bound the time.
+    published: DataFrame
+    #: window_start of windows that could not be anonymised and were kept back.
+    suppressed: DataFrame
+    #: Rows that came after their window was closed.
+    late: int
+
+
+def publish_windows(stream: DataFrame, publish: Callable[[DataFrame], DataFrame], size: str, folder: str, late: str = "0 seconds", flush: bool = False) -> Publication:
+    """Publishes each window of locations once, as soon as the event time has passed its end by `late`.
+
+    publish gets the rows of one window; the staged method is the choice here, as windows have
+    deadlines. A window for which it raises InfeasibleAnonymity is suppressed. Rows of closed windows
+    are dropped and counted. All state lies in `folder`, by batch and by window, so that a batch that
+    runs again writes the same files again, and a restart goes on. flush closes all windows at the end.
     """
-    out: list[DataFrame] = []
+    spark = stream.sparkSession
+    window = F.window("ts", size)
+    state_kind = "batch long, top timestamp, late long"
+
+    def read(name: str, kind: str | None = None) -> DataFrame | None:
+        try:
+            reader = spark.read.schema(kind) if kind else spark.read
+            return reader.option("recursiveFileLookup", "true").parquet(f"{folder}/{name}")
+        except AnalysisException:  # nothing written so far
+            return None
+
+    def before(batch: int) -> tuple[object, int]:
+        """Highest event time of the batches before, and late rows."""
+        states = read("state", state_kind)
+        row = states.filter(F.col("batch") < batch).agg(F.max("top").alias("top"), F.sum("late").alias("late")).head() if states else None
+        return (row.top, row.late or 0) if row else (None, 0)
+
+    def close(mark) -> None:
+        """Publishes the windows whose end lies at or before the mark; all if it is None."""
+        rows = read("rows")
+        if rows is None:
+            return
+        ended = rows if mark is None else rows.filter(F.col("window_end") <= F.lit(mark))
+        closed = read("closed")
+        open_ = ended.select("window_start").distinct()
+        open_ = open_.join(closed.select("window_start"), "window_start", "left_anti") if closed is not None else open_
+        for r in open_.orderBy("window_start").collect():  # the windows of a batch
+            start, name = F.lit(r.window_start).alias("window_start"), r.window_start.strftime("%Y%m%dT%H%M%S")
+            own = rows.filter(F.col("window_start") == F.lit(r.window_start)).drop("window_start", "window_end")
+            feasible = True
+            try:
+                publish(own).select(start, "*").write.mode("overwrite").parquet(f"{folder}/published/{name}")
+            except InfeasibleAnonymity:
+                feasible = False
+            spark.range(1).select(start, F.lit(feasible).alias("published")).write.mode("overwrite").parquet(f"{folder}/closed/{name}")
 
     def each(batch: DataFrame, number: int) -> None:
-        if batch.limit(1).count():
-            out.append(staged(publish(batch.withColumn("window_start", F.window("ts", size).start), number), "window"))
-
-    q = stream.withWatermark("ts", late).writeStream.foreachBatch(each).trigger(availableNow=True).start()
+        top, _ = before(number)
+        rows = batch.withColumns({"window_start": window.start, "window_end": window.end})
+        mark = None if top is None else spark.range(1).select((F.lit(top) - F.expr(f"INTERVAL {late}")).alias("m")).head().m
+        fresh = rows if mark is None else rows.filter(F.col("window_end") > F.lit(mark))
+        fresh.write.mode("overwrite").parquet(f"{folder}/rows/{number}")
+        seen = rows.agg(F.max("ts").alias("top"), F.count(F.lit(1)).alias("n")).head()
+        dropped = seen.n - spark.read.schema(rows.schema).parquet(f"{folder}/rows/{number}").count()
+        now = max((t for t in (top, seen.top) if t is not None), default=None)
+        spark.createDataFrame([(number, now, dropped)], state_kind).coalesce(1).write.mode("overwrite").parquet(f"{folder}/state/{number}")
+        if now is not None:
+            close(spark.range(1).select((F.lit(now) - F.expr(f"INTERVAL {late}")).alias("m")).head().m)
+
+    q = stream.writeStream.foreachBatch(each).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
     q.awaitTermination()
-    return out
+    if flush:
+        close(None)
+    closed, done = read("closed"), read("published")
+    none = spark.createDataFrame([], "window_start timestamp")
+    return Publication(none if done is None else done, none if closed is None else closed.filter("NOT published").select("window_start"), before(1 << 62)[1])
