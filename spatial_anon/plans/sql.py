@@ -184,8 +184,8 @@ def cover(k: int) -> str:
     SELECT 0 AS step, 0::BIGINT AS sr, []::BIGINT[] AS got, []::BIGINT[] AS taken, []::BIGINT[] AS served
     UNION ALL
     SELECT step, sr, got, list_concat(taken, got), list_append(served, sr) FROM (
-      SELECT step, sr, taken, served, list_transform(at, lambda i: urs[i]) AS got, row_number() OVER (ORDER BY list_sum(list_transform(at, lambda i: ps[i])), sr) AS pick FROM (
-        SELECT f.step + 1 AS step, f.taken, f.served, o.sr, o.urs, o.ps, list_filter(range(1, len(o.urs) + 1), lambda i: NOT list_contains(f.taken, o.urs[i]))[1 : {k}] AS at
+      SELECT step, sr, taken, served, list_transform(spots, lambda i: urs[i]) AS got, row_number() OVER (ORDER BY list_sum(list_transform(spots, lambda i: ps[i])), sr) AS pick FROM (
+        SELECT f.step + 1 AS step, f.taken, f.served, o.sr, o.urs, o.ps, list_filter(range(1, len(o.urs) + 1), lambda i: NOT list_contains(f.taken, o.urs[i]))[1 : {k}] AS spots
         FROM fixed f JOIN offers o ON NOT list_contains(f.served, o.sr))) WHERE pick = 1),
   members AS (SELECT s.site_id, unnest(f.got) AS rank FROM fixed f JOIN sites s ON s.rank = f.sr WHERE f.step > 0),{BOXES}"""
 
