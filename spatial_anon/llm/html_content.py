@@ -20,6 +20,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import thrifty
+
 #: Pages of the labelled sample at most, and code points of a page to be eligible.
 TRAIN_PAGES = 500
 TRAIN_MAX_CHARS = 200_000
@@ -239,4 +241,4 @@ def extract(pages: DataFrame, weights: dict[str, float] | None = None) -> DataFr
     """
     weights = train(training_sample(pages)) if weights is None else weights
     sent = pages.sparkSession.sparkContext.broadcast(weights)  # one number for each kind of tag
-    return pages.select(F.col("page_id").cast("bigint").alias("page_id"), "url", "html").mapInArrow(_extracting(sent), "page_id bigint, url string, text string, n_chars bigint")
+    return pages.select(F.col("page_id").cast("bigint").alias("page_id"), "url", "html").mapInArrow(thrifty(_extracting(sent)), "page_id bigint, url string, text string, n_chars bigint")

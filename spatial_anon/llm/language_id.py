@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import staged
+from .common import staged, thrifty
 
 #: Bounds of the training sample: texts for each language, code points of a text to be eligible.
 TRAIN_PER_LANGUAGE = 400
@@ -192,7 +192,7 @@ def _predicting(model):
             for t in [*texts, None]:
                 part.append(t)
                 size += len(t or "")
-                if size > 500_000:  # bounds the arrays of one call
+                if size > 200_000:  # bounds the arrays of one call
                     x, y = m.predict(part)
                     lang += x
                     score.append(y)
@@ -216,7 +216,7 @@ def identify(docs: DataFrame, model: Model | None = None) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)  # a filter of fixed size
     return (
         docs.select("doc_id", "text")
-        .mapInArrow(_predicting(sent), "doc_id bigint, lang_pred string, score double")
+        .mapInArrow(thrifty(_predicting(sent)), "doc_id bigint, lang_pred string, score double")
         .select("doc_id", F.expr("coalesce(crc32(cast(doc_id as string)) % 5 = 0, false)").alias("held_out"), "lang_pred", "score")
     )
 
@@ -231,4 +231,4 @@ def keep_recognised(docs: DataFrame, model: Model | None = None, min_score: floa
     row = F.struct(*[docs[c] for c in docs.columns])
     packed = docs.select(row.alias("row"), F.col("text"))
     kind = packed.schema["row"].dataType.simpleString()
-    return packed.mapInArrow(_predicting(sent), f"row {kind}, lang_pred string, score double").filter((F.col("lang_pred") != "und") & (F.col("score") >= min_score)).select("row.*")
+    return packed.mapInArrow(thrifty(_predicting(sent)), f"row {kind}, lang_pred string, score double").filter((F.col("lang_pred") != "und") & (F.col("score") >= min_score)).select("row.*")

@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import thrifty
 from .license_texts import templates
 
 TEMPLATES = templates()
@@ -167,5 +168,5 @@ def scan_licenses(
     sent = docs.sparkSession.sparkContext.broadcast(pairs)  # stated templates, not data
     kind = docs.schema[id_col].dataType.simpleString()
     return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(
-        _scanning(sent, threshold), f"doc_id {kind}, license string, dice double, unit string, place bigint, licenses string"
+        thrifty(_scanning(sent, threshold)), f"doc_id {kind}, license string, dice double, unit string, place bigint, licenses string"
     )

@@ -18,7 +18,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import staged
+from .common import staged, thrifty
 
 SHINGLE = 5
 #: A shingle is called frequent if tasks together report it in so many texts, or in more where too
@@ -530,7 +530,7 @@ def _filter_of(df: DataFrame, column: str):
             for i in range(0, len(filled), 1 << 16):
                 yield pa.record_batch([pa.array(filled[i : i + (1 << 16)].astype(np.int32)), pa.array(whole[filled[i : i + (1 << 16)]])], names=["at", "bits"])
 
-    rows = df.select(column).mapInArrow(part, "at int, bits bigint").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
+    rows = df.select(column).mapInArrow(thrifty(part), "at int, bits bigint").groupBy("at").agg(F.bit_or("bits").alias("bits")).toArrow()
     out = np.zeros(FILTER_BITS >> 6, np.int64)
     out[rows.column("at").to_numpy()] = rows.column("bits").to_numpy()
     return df.sparkSession.sparkContext.broadcast(out.tobytes())
@@ -566,7 +566,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     rows link to each other. Rows with a null id form components without lending an id to them.
     """
     base = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    tagged = staged(base.mapInArrow(_task_counts, "kind int, doc_id bigint, n bigint, sa bigint, sb bigint"), "shingles")
+    tagged = staged(base.mapInArrow(thrifty(_task_counts), "kind int, doc_id bigint, n bigint, sa bigint, sb bigint"), "shingles")
     rows = tagged.filter("kind = 0").select("doc_id", "n", "sa", "sb")
     classes = rows.filter("n > 0").groupBy("sa", "sb").agg(F.min("doc_id").alias("rep"))
     counted = tagged.filter("kind = 1").groupBy("doc_id").agg(F.sum("n").alias("df")).filter(F.col("df") >= FREQUENT)
@@ -578,16 +578,16 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
             threshold = 1 << r.power + 1
             break
     filt = _filter_of(counted.filter(F.col("df") >= threshold).select("doc_id"), "doc_id")
-    entries = base.select("text").mapInArrow(_entry_batches(filt), "key bigint, sa bigint, sb bigint, ns int")
+    entries = base.select("text").mapInArrow(thrifty(_entry_batches(filt)), "key bigint, sa bigint, sb bigint, ns int")
     found = staged(
-        entries.repartition("key").sortWithinPartitions("key", "ns", "sa", "sb").mapInArrow(_candidates, "kind int, key bigint, a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int, small boolean"),
+        entries.repartition("key").sortWithinPartitions("key", "ns", "sa", "sb").mapInArrow(thrifty(_candidates), "kind int, key bigint, a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int, small boolean"),
         "candidates",
     )
     pairs = ["a1", "a2", "an", "b1", "b2", "bn"]
 
     # One more pass over the texts makes the sets that any pair can name; they are few beside all texts.
     named = found.select("a1").union(found.filter("kind = 0").select("b1"))
-    every = staged(base.select("text").mapInArrow(_wanted_sets(_filter_of(named, "a1")), "s1 bigint, s2 bigint, shingles array<bigint>, mark binary"), "sets")
+    every = staged(base.select("text").mapInArrow(thrifty(_wanted_sets(_filter_of(named, "a1"))), "s1 bigint, s2 bigint, shingles array<bigint>, mark binary"), "sets")
 
     def with_sets(c: DataFrame, column: str) -> DataFrame:
         """Pairs with a column of their sets as x and y; only sets that a pair names are dealt out."""
@@ -601,7 +601,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     def likely(candidates: DataFrame) -> DataFrame:
         """Distinct pairs that their bitmaps leave."""
         c = staged(candidates.select(*pairs).distinct(), "pairs")
-        return staged(with_sets(c, "mark").mapInArrow(_likely, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "likely")
+        return staged(with_sets(c, "mark").mapInArrow(thrifty(_likely), "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "likely")
 
     def exact(c: DataFrame) -> DataFrame:
         shared = F.size(F.array_intersect("x", "y"))
@@ -631,7 +631,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     split = labelled.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("c")).filter("lo <> hi").select("key", "c")
     left = staged(_blocks(labelled.select("key", "sa", "sb", "n", "small", "comp"), split), "split")
     marks = every.select(F.col("s1").alias("sa"), F.col("s2").alias("sb"), "mark").join(left.select("sa", "sb").distinct(), ["sa", "sb"], "left_semi").dropDuplicates(["sa", "sb"])
-    cross = staged(left.join(marks, ["sa", "sb"]).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "n", "sa", "sb").mapInArrow(_cross, "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
+    cross = staged(left.join(marks, ["sa", "sb"]).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "n", "sa", "sb").mapInArrow(thrifty(_cross), "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
     if cross.limit(1).count():
         more = exact(likely(cross))
         if more.limit(1).count():

@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import thrifty
+
 LENGTH = 2048
 END = 1
 #: Costs in tokens of padding.
@@ -58,9 +60,10 @@ class Encoder:
         self.kept: dict[str, bytes] = {}
         vocab = self.whole.get_vocab()
         size = max(vocab.values()) + 1
-        self.ends, self.starts = np.zeros(size, bool), np.zeros(size, bool)
+        self.ends, self.starts, self.blank = (np.zeros(size, bool) for _ in range(3))
         for token, i in vocab.items():
             self.ends[i] = token[-1:] in ".!?\u010a"  # U+010A spells a line feed, U+0120 a blank
+            self.blank[i] = token[:1] == "\u0120"
             self.starts[i] = token[:1] in "\u0120\u010a" or token == "\u010a"
         self.fast = self._fast(vocab)
 
@@ -81,6 +84,14 @@ class Encoder:
         found = self.fast(text) if self.fast else self.whole.encode(text, add_special_tokens=False).ids
         return array("I", found).tobytes()
 
+    def _pieces(self, words: list[str]) -> Iterator[bytes]:
+        """Ids of each word with a blank before it; encoded at once, as only a word's first token begins with a blank."""
+        ids = self._ids(" " + " ".join(words))
+        at = (4 * np.flatnonzero(self.blank[np.frombuffer(ids, "<u4")])).tolist()
+        if len(at) != len(words):
+            return (self._ids(" " + w) for w in words)
+        return (ids[a:b] for a, b in zip(at, [*at[1:], len(ids)], strict=True))
+
     def encode(self, text: str) -> np.ndarray:
         if not text:
             return np.empty(0, "<u4")
@@ -93,8 +104,9 @@ class Encoder:
         kept = self.kept
         if len(kept) > CACHE_WORDS:
             kept.clear()
-        for w in set(rest).difference(kept):
-            kept[w] = self._ids(" " + w)
+        new = list(set(rest).difference(kept))
+        if new:
+            kept.update(zip(new, self._pieces(new), strict=True))
         return np.frombuffer(self._ids(first) + b"".join(map(kept.__getitem__, rest)), "<u4")
 
 
@@ -250,5 +262,5 @@ def pack(docs: DataFrame, path: str, length: int = LENGTH) -> DataFrame:
     the partition's number in its high bits. Repeated rows are packed each. Extra columns are ignored.
     """
     return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(
-        _packing(path, length), "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
+        thrifty(_packing(path, length)), "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
     )
