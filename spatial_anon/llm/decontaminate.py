@@ -5,13 +5,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import lower_ascii
+from .common import lower_ascii, staged
 
 # Fixed value: a word, with A-Z still in place (they are lower-cased after the split).
 WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 WINDOW = 10
-#: Windows of the items up to which a set of their hashes travels with the plan and their texts by broadcast.
+#: Windows of the items up to which their texts are broadcast, and the largest set of hashes that travels with the plan.
 MAX_BROADCAST_WINDOWS = 200_000
+MAX_SET_WORDS = 1 << 18
 
 
 def words(text: Column) -> Column:
@@ -47,17 +48,18 @@ def _longest(length: int) -> str:
     return f"h{1 << length.bit_length() - 1}"
 
 
-def _hash_set(hashes: list[int]) -> list[int]:
-    """A set of hashes as words of 64 bits, at least 64 bits for each member."""
-    words_ = 1
-    while words_ < len(hashes):
-        words_ *= 2
-    bits = [0] * words_
-    for h in hashes:
-        for probe in (0, 1):
-            at = ((h & (2**64 - 1)) >> (32 * probe)) & (64 * words_ - 1) & 0x7FFFFFFF
-            bits[at >> 6] |= 1 << (at & 63)
-    return [b - (1 << 64) if b >> 63 else b for b in bits]
+def _hash_set(windows: DataFrame, n: int) -> list[int]:
+    """The set of the windows' hashes as words of 64 bits: at least 64 bits for each of n, up to MAX_SET_WORDS words."""
+    size = 1
+    while size < min(n, MAX_SET_WORDS):
+        size *= 2
+    mask = (64 * size - 1) & 0x7FFFFFFF
+    bits = windows.select(F.explode(F.expr(f"array(hash & {mask}L, shiftrightunsigned(hash, 32) & {mask}L)")).alias("at"))
+    rows = bits.select(F.shiftright("at", 6).alias("w"), F.expr("shiftleft(1L, cast(at & 63 AS int))").alias("b")).groupBy("w").agg(F.bit_or("b").alias("b"))
+    held = [0] * size
+    for r in rows.collect():
+        held[r.w] = r.b
+    return held
 
 
 def _in_set(bits: list[int], hash_sql: str) -> str:
@@ -95,28 +97,30 @@ def scan(
 
     Returns, for each row of docs, doc_id, n_words, spans (sorted distinct structs of place and
     length in words), n_hit (words inside any of them), item_ids (sorted as strings) and, if asked
-    for by carry, the whole row as a struct named row, so that its columns cannot clash. The windows' 64-bit hashes are a set in the plan; a hit of it is verified
-    by the text. Beyond max_broadcast distinct windows neither travels with the plan: all places
-    are then joined by a shuffle on the window's text. Null text has no words; repeated rows stay.
+    for by carry, the whole row as a struct named row, so that its columns cannot clash. The
+    windows' 64-bit hashes are a set of bounded size in the plan; a hit of it is verified by the
+    text. The texts are broadcast up to max_broadcast distinct windows; beyond, what the set lets
+    through is shuffled. Null text has no words; repeated rows stay; without items nothing is hit.
     """
     row = F.struct(*[docs[c] for c in docs.columns]) if carry else F.lit(None).cast("string")
-    windows = item_windows(items, window)
+    windows = staged(item_windows(items, window), "windows")
     n = windows.count()
     small = n <= max_broadcast
     lengths = sorted(r.len for r in windows.select("len").distinct().collect())
-    held = _hash_set([r.hash for r in windows.select("hash").distinct().collect()]) if small else None
+    held = _hash_set(windows, n)
     base = _with_hashes(
         docs.select(F.monotonically_increasing_id().alias("uid"), "doc_id", row.alias("row"), words(F.col("text")).alias("words")), max([1, *lengths])
     )
     parts = [
-        f"array_compact(transform({_longest(length)}, (x, i) -> CASE WHEN i <= size(words) - {length}{' AND ' + _in_set(held, _span_hash(length, 'i', 'x')) if small else ''} THEN named_struct('place', i, 'len', {length}) END))"
+        f"array_compact(transform({_longest(length)}, (x, i) -> CASE WHEN i <= size(words) - {length} AND {_in_set(held, _span_hash(length, 'i', 'x'))} THEN named_struct('place', i, 'len', {length}) END))"
         for length in lengths
     ]
     cand = f"concat({', '.join(parts)})" if parts else "cast(array() as array<struct<place:int,len:int>>)"
     found = base.select("uid", "doc_id", "row", F.size("words").cast("long").alias("n_words"), F.expr(cand).alias("cand"), "words")
     each = found.select("uid", "doc_id", "row", "n_words", F.explode_outer("cand").alias("c"), "words").select(
         "uid", "doc_id", "row", "n_words", "c",
-        F.when(F.col("c").isNotNull(), F.array_join(F.slice("words", F.col("c.place") + 1, F.col("c.len")), " ")).alias("at_text"),
+        # A key of its own for each text without a hit, so that these do not meet in one task. No window begins so.
+        F.when(F.col("c").isNotNull(), F.array_join(F.slice("words", F.col("c.place") + 1, F.col("c.len")), " ")).otherwise(F.concat(F.lit(" "), F.col("uid").cast("string"))).alias("at_text"),
     )
     texts = windows.select("win", "item_ids")
     joined = each.join(F.broadcast(texts) if small else texts, F.col("at_text") == F.col("win"), "left")
@@ -151,12 +155,18 @@ def report(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
 
 
 def drop_documents(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """The rows of docs in which no window of an item occurs, with all their columns."""
+    """The rows of docs in which no window of an item occurs, with all their columns.
+
+    Null and empty texts stay; repeated rows are treated alike.
+    """
     return scan(docs, items, carry=True, **options).filter("n_hit = 0").select("row.*")
 
 
 def strip_spans(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """All rows of docs; in text, hit words go together with what separates them from the next word."""
+    """All rows of docs; in text, hit words go together with what separates them from the next word.
+
+    Null texts stay null; repeated rows are treated alike; overlapping hits go once.
+    """
     marked = scan(docs, items, carry=True, **options)
     text = F.when(F.col("n_hit") > 0, F.col("row.text"))  # only texts with hits are taken apart
     parts = marked.select(

@@ -151,9 +151,19 @@ def parse(page: str) -> Page:
     return out
 
 
-#: Weights where no labelled page says otherwise: a word, a tag of unknown key.
+#: Weights where no labelled page says otherwise: a word, a tag of running text, a tag of another key.
 WORD_WEIGHT = 1.0
+TEXT_TAG_WEIGHT = -0.25
 TAG_WEIGHT = -1.5
+# Elements of running text.
+TEXT_TAGS = frozenset("p h1 h2 h3 h4 h5 h6 b i em strong blockquote pre code br li ul ol dl dt dd figure figcaption".split())
+
+
+def _weight(key: str, weights: dict[str, float]) -> float:
+    known = weights.get(key)
+    if known is not None:
+        return known
+    return TEXT_TAG_WEIGHT if key.partition(".")[0] in TEXT_TAGS else TAG_WEIGHT
 
 
 def train(pages: list[str]) -> dict[str, float]:
@@ -180,7 +190,7 @@ def best_region(page: Page, weights: dict[str, float]) -> tuple[int, int]:
     best, best_range = 0.0, (0, 0)
     run, start = 0.0, 0
     for i, item in enumerate(page.items):
-        run += len(item[1].split()) * WORD_WEIGHT if item[0] == "t" else weights.get(item[1], TAG_WEIGHT)
+        run += len(item[1].split()) * WORD_WEIGHT if item[0] == "t" else _weight(item[1], weights)
         if run <= 0:
             run, start = 0.0, i + 1
         elif run > best:

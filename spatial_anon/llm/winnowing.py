@@ -7,44 +7,42 @@ from pyspark.sql import functions as F
 
 K = 3
 W = 4
-#: Low bits of a fingerprint entry that hold the place; the others hold the hash.
-PLACE_BITS = 24
 #: Rows of a block whose successors are found together, and the most blocks.
 BLOCK_ROWS = 4096
 MAX_BLOCKS = 200_000
 
 
 def _entries(df: DataFrame, text_col: str, out: str, k: int, w: int) -> DataFrame:
-    """Adds `out`: the selected entries in order of place; helper columns are dropped again.
+    """Adds `out`: the selected entries, structs of hash and place, in order of place; helper columns are dropped again.
 
-    An entry is (hash of k words, place), packed so that the least entry of a window has the least
-    hash and, among equal hashes, the rightmost place.
+    A gram's hash comes from the hashes of its k words, so that each word is hashed once. Of every w
+    consecutive grams the one with the least hash is selected, of equal ones the rightmost.
     """
-    mask = (1 << PLACE_BITS) - 1
-    t, h, g = f"{out}_t", f"{out}_h", f"{out}_g"
+    t, h, g, p = (f"{out}_{x}" for x in "thgp")
     df = df.withColumn(t, F.array_remove(F.split(F.coalesce(F.col(text_col), F.lit("")), r"\s+"), ""))
     df = df.withColumn(h, F.transform(t, lambda x: F.xxhash64(x)))
     n = F.size(h)
-
-    def gram(x: Column, i: Column) -> Column:
-        mixed = F.xxhash64(x, *[F.get(F.col(h), i + j) for j in range(1, k)])
-        return mixed.bitwiseAND(F.lit(~mask)).bitwiseOR(F.lit(mask) - F.pmod(i, F.lit(mask + 1)))
-
     grams = F.greatest(n - (k - 1), F.least(n, F.lit(1)))
-    df = df.withColumn(g, F.slice(F.transform(h, gram), F.lit(1), grams))
+    df = df.withColumn(g, F.slice(F.transform(h, lambda x, i: F.xxhash64(x, *[F.get(F.col(h), i + j) for j in range(1, k)])), F.lit(1), grams))
     m = F.size(g)
     windows = F.greatest(m - (w - 1), F.least(m, F.lit(1)))
-    least = F.transform(g, (lambda x, i: F.least(x, *[F.get(F.col(g), i + j) for j in range(1, w)])) if w > 1 else (lambda x: x))
-    return df.withColumn(out, F.array_distinct(F.slice(least, F.lit(1), windows))).drop(t, h, g)
 
+    def chosen(x: Column, i: Column) -> Column:
+        """Place of the least hash of the window from i on; past the end there is null, which is never least."""
+        seen, at = x, i
+        for j in range(1, w):
+            y = F.get(F.col(g), i + j)
+            at, seen = F.when(y <= seen, i + j).otherwise(at), F.least(seen, y)
+        return at
 
-def hashes(entries: Column) -> Column:
-    return F.array_distinct(F.transform(entries, lambda x: F.shiftright(x, PLACE_BITS)))
+    df = df.withColumn(p, F.array_distinct(F.slice(F.transform(g, chosen), F.lit(1), windows)))
+    entries = F.transform(p, lambda i: F.struct(F.get(F.col(g), i).alias("hash"), i.alias("place")))
+    # Named outside the lambda too, so that the optimiser does not inline it there.
+    return df.withColumn(out, F.when(F.size(g) >= 0, entries)).drop(t, h, g, p)
 
 
-def places(entries: Column) -> Column:
-    mask = (1 << PLACE_BITS) - 1
-    return F.transform(entries, lambda x: F.lit(mask) - x.bitwiseAND(F.lit(mask)))
+def hashes(entries: Column) -> Column:
+    return F.array_distinct(F.transform(entries, lambda x: x["hash"]))
 
 
 def likeness(a: Column, b: Column) -> Column:
@@ -55,14 +53,7 @@ def likeness(a: Column, b: Column) -> Column:
 
 
 def as_text(entries: Column) -> Column:
-    mask = (1 << PLACE_BITS) - 1
-    return F.array_join(
-        F.transform(
-            entries,
-            lambda x: F.concat(F.lower(F.hex(F.shiftrightunsigned(x, PLACE_BITS))), F.lit("@"), (F.lit(mask) - x.bitwiseAND(F.lit(mask))).cast("string")),
-        ),
-        " ",
-    )
+    return F.array_join(F.transform(entries, lambda x: F.concat(F.lower(F.hex(x["hash"])), F.lit("@"), x["place"].cast("string"))), " ")
 
 
 def fingerprint(docs: DataFrame, k: int = K, w: int = W, text_col: str = "text", out: str = "fingerprint") -> DataFrame:
@@ -72,9 +63,7 @@ def fingerprint(docs: DataFrame, k: int = K, w: int = W, text_col: str = "text",
     that two texts share yields a shared hash. A text with fewer than k words has one gram, null
     and empty texts have none. Equal texts have equal fingerprints.
     """
-    e = f"{out}_entries"
-    df = _entries(docs, text_col, e, k, w)
-    return df.withColumn(out, F.arrays_zip(F.transform(e, lambda x: F.shiftright(x, PLACE_BITS)).alias("hash"), places(F.col(e)).alias("place"))).drop(e)
+    return _entries(docs, text_col, out, k, w)
 
 
 def _cuts(docs: DataFrame) -> list[int]:
