@@ -482,7 +482,7 @@ def _blocks(members: DataFrame, split: DataFrame) -> DataFrame:
     return met.withColumn("i", F.least("block", "other")).withColumn("j", F.greatest("block", "other")).drop("other", "blocks")
 
 
-#: Ends of pairs up to which they are broadcast to the sets.
+#: Rows up to which ends of pairs, components and keys are broadcast: some fifty bytes each.
 MAX_BROADCAST_ENDS = 200_000
 
 
@@ -553,10 +553,15 @@ def _components(edges: DataFrame) -> DataFrame:
         new = staged(small, "edges")
         now = name(new)
         if now == held:
-            return new.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(new.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct())
+            return staged(new.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(new.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct()), "comps")
         e, held = new, now
 
 
+def _checked(df: DataFrame) -> DataFrame:
+    """df, to be broadcast if it has at most MAX_BROADCAST_ENDS rows."""
+    return F.broadcast(df) if df.limit(MAX_BROADCAST_ENDS + 1).count() <= MAX_BROADCAST_ENDS else df
+
+
 def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id for each row of docs.
 
@@ -590,13 +595,13 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     every = staged(base.select("text").mapInArrow(thrifty(_wanted_sets(_filter_of(named, "a1"))), "s1 bigint, s2 bigint, shingles array<bigint>, mark binary"), "sets")
 
     def with_sets(c: DataFrame, column: str) -> DataFrame:
-        """Pairs with a column of their sets as x and y; only sets that a pair names are dealt out."""
-        ends = staged(c.select(F.col("a1").alias("s1"), F.col("a2").alias("s2")).union(c.select("b1", "b2")).distinct(), "ends")
-        ends = F.broadcast(ends) if ends.count() <= MAX_BROADCAST_ENDS else ends
-        sets = every.select("s1", "s2", F.col(column).alias("set")).join(ends, ["s1", "s2"], "left_semi").dropDuplicates(["s1", "s2"])
-        x = sets.select(F.col("s1").alias("a1"), F.col("s2").alias("a2"), F.col("set").alias("x"))
-        y = sets.select(F.col("s1").alias("b1"), F.col("s2").alias("b2"), F.col("set").alias("y"))
-        return c.join(x, ["a1", "a2"]).join(y, ["b1", "b2"])
+        """Pairs with a column of their sets as x and y: each set is dealt once to each pair that names it."""
+        side = lambda p, i: c.select(F.col(f"{p}1").alias("s1"), F.col(f"{p}2").alias("s2"), F.lit(i).alias("side"), *pairs)
+        ends = _checked(side("a", 0).union(side("b", 1)))
+        rows = every.select("s1", "s2", F.col(column).alias("set")).join(ends, ["s1", "s2"])
+        # The same set may come from several tasks.
+        of = lambda i: F.first(F.when(F.col("side") == i, F.col("set")), ignorenulls=True)
+        return rows.groupBy(*pairs).agg(of(0).alias("x"), of(1).alias("y"))
 
     def likely(candidates: DataFrame) -> DataFrame:
         """Distinct pairs that their bitmaps leave."""
@@ -612,7 +617,7 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
     def apart(c: DataFrame, comps: DataFrame) -> DataFrame:
         """Pairs whose ends are in different components so far: no other pair can change the components."""
-        of = lambda p: comps.select(F.col("node.s1").alias(f"{p}1"), F.col("node.s2").alias(f"{p}2"), F.col("comp").alias(f"{p}c"))
+        of = lambda p: _checked(comps).select(F.col("node.s1").alias(f"{p}1"), F.col("node.s2").alias(f"{p}2"), F.col("comp").alias(f"{p}c"))
         return c.join(of("a"), ["a1", "a2"], "left").join(of("b"), ["b1", "b2"], "left").filter("ac IS NULL OR bc IS NULL OR ac <> bc").select(*pairs)
 
     possible = likely(found.filter("kind = 0"))
@@ -627,8 +632,9 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
         comps = _components(edges(links))
     members = found.filter("kind = 1").select("key", F.col("a1").alias("sa"), F.col("a2").alias("sb"), F.col("an").alias("n"), "small")
     own = F.struct(F.col("sa").alias("s1"), F.col("sb").alias("s2"))
-    labelled = members.withColumn("node", own).join(comps, "node", "left").withColumn("comp", F.xxhash64(F.coalesce("comp", "node")))
+    labelled = members.withColumn("node", own).join(_checked(comps), "node", "left").withColumn("comp", F.xxhash64(F.coalesce("comp", "node")))
     split = labelled.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("c")).filter("lo <> hi").select("key", "c")
+    split = _checked(staged(split, "split-keys"))
     left = staged(_blocks(labelled.select("key", "sa", "sb", "n", "small", "comp"), split), "split")
     marks = every.select(F.col("s1").alias("sa"), F.col("s2").alias("sb"), "mark").join(left.select("sa", "sb").distinct(), ["sa", "sb"], "left_semi").dropDuplicates(["sa", "sb"])
     cross = staged(left.join(marks, ["sa", "sb"]).repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "n", "sa", "sb").mapInArrow(thrifty(_cross), "a1 bigint, a2 bigint, an int, b1 bigint, b2 bigint, bn int"), "cross")
