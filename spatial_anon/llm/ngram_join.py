@@ -595,13 +595,12 @@ def jaccard_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     every = staged(base.select("text").mapInArrow(thrifty(_wanted_sets(_filter_of(named, "a1"))), "s1 bigint, s2 bigint, shingles array<bigint>, mark binary"), "sets")
 
     def with_sets(c: DataFrame, column: str) -> DataFrame:
-        """Pairs with a column of their sets as x and y: each set is dealt once to each pair that names it."""
-        side = lambda p, i: c.select(F.col(f"{p}1").alias("s1"), F.col(f"{p}2").alias("s2"), F.lit(i).alias("side"), *pairs)
-        ends = _checked(side("a", 0).union(side("b", 1)))
-        rows = every.select("s1", "s2", F.col(column).alias("set")).join(ends, ["s1", "s2"])
-        # The same set may come from several tasks.
-        of = lambda i: F.first(F.when(F.col("side") == i, F.col("set")), ignorenulls=True)
-        return rows.groupBy(*pairs).agg(of(0).alias("x"), of(1).alias("y"))
+        """Pairs with a column of their sets as x and y; only sets that a pair names are dealt out."""
+        ends = _checked(staged(c.select(F.col("a1").alias("s1"), F.col("a2").alias("s2")).union(c.select("b1", "b2")).distinct(), "ends"))
+        sets = every.select("s1", "s2", F.col(column).alias("set")).join(ends, ["s1", "s2"], "left_semi").dropDuplicates(["s1", "s2"])
+        x = sets.select(F.col("s1").alias("a1"), F.col("s2").alias("a2"), F.col("set").alias("x"))
+        y = sets.select(F.col("s1").alias("b1"), F.col("s2").alias("b2"), F.col("set").alias("y"))
+        return c.join(x, ["a1", "a2"]).join(y, ["b1", "b2"])
 
     def likely(candidates: DataFrame) -> DataFrame:
         """Distinct pairs that their bitmaps leave."""
