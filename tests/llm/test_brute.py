@@ -120,7 +120,7 @@ def test_very_long_text(spark):
     assert rows(license_scan.scan_licenses(d))[0].license == "MIT"
     items = spark.createDataFrame([(1, " ".join(f"q{i}" for i in range(10)))], "item_id bigint, text string")
     hit = rows(decontaminate.report(d, items))
-    assert hit[0].n_hit == 10 and hit[0].n_words == len(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text)) and hit[1].n_hit == 0
+    assert hit[0].n_hit == 10 and hit[0].n_words == len(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text.lower())) and hit[1].n_hit == 0
     assert rows(winnowing.fingerprint(d))[0].fingerprint[-1].place >= len(words) - 7
     assert rows(disclosure.report(d))[0].n_email == 1
     sets = rows(ngram_join.jaccard_components(d))
