@@ -12,22 +12,27 @@ from spatial_anon.llm.queries import tokenizer_path
 
 
 def recognised_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in a recognised language; null texts and texts without a letter go, ties go to the first language by name."""
     return language_id.keep_recognised(docs)
 
 
 def recurring_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Texts without recurring lines; all rows stay, null texts stay null, repeated rows are treated alike."""
     return line_templates.drop_recurring_lines(docs)
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near copies, that with the least doc_id; rows with a null id and texts without words stay."""
     return ngram_join.keep_one_of_each(docs)
 
 
 def benchmark_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without a passage of a benchmark item; null and empty texts stay."""
     return decontaminate.drop_documents(docs, table(spark, sf_dir, "benchmark"))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents in sequences; a null text is its end token alone, repeated rows are packed each."""
     return packing.pack(docs, tokenizer_path())
 
 
@@ -44,7 +49,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over the whole of documents, each reading what the one before has written."""
+    """All stages over the whole of documents, each reading what the one before has written.
+
+    An empty table gives an empty result; extra columns are carried up to packing.
+    """
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
         docs = staged(stage(spark, docs, sf_dir), f"stage-{name}")
