@@ -4,9 +4,13 @@ import random
 
 import numpy as np
 import pandas as pd
+import pytest
 
-from spatial_anon.operators import mono
-from spatial_anon.plans import surface
+from spatial_anon.operators import audit, bichrom, mono
+from spatial_anon.operators.errors import InfeasibleAnonymity
+from spatial_anon.plans import catalog, surface, workloads
+
+SF = "/root/testdata/sf0.001"
 
 
 def _draw(n, m, seed):
@@ -34,3 +38,70 @@ def test_no_more_than_the_cheapest_leave_a_task():
     sites = pd.DataFrame({"site_id": [8], "site_rank": [1], "sx": [250], "sy": [7]})
     got = mono._cheapest(16, 64)(groups, sites)
     assert got.group_id.tolist() == list(range(1, 17)) and not np.any(got.area)
+
+
+def test_every_pair_is_priced_in_tasks(spark, monkeypatch):
+    """The theta join returns a row for each site and shard; coordinates off the lattice are priced in 64 bits."""
+    sites = pd.DataFrame({"site_id": [1, 2], "site_rank": [1, 2], "sx": [0, 100_000], "sy": [0, 100_000]})
+    groups = pd.DataFrame({"group_id": [3, 1, 2], "x0": [0, 0, 5], "y0": [9, 9, 5], "x1": [100_000, 100_000, 6], "y1": [100_000, 100_000, 6]})
+    assert mono._least_of_all(groups, sites).to_numpy().tolist() == [[1, 1, 2, 36], [2, 2, 2, 99_995 * 99_995]]
+    u, t = surface.example(spark, *_draw(60, 5, 11))
+    boxes = mono.group_boxes(mono.partition_users(u, 3))
+    least = {}
+    for r in mono.all_pairs(boxes, t).collect():
+        least[r.site_id] = min(least.get(r.site_id, (r.area, r.group_id)), (r.area, r.group_id))
+    monkeypatch.setattr(mono, "SHARD_BITS", 2)
+    assert {r.site_id: (r.area, r.group_id) for r in mono.best_group_direct(boxes, t).collect()} == least
+
+
+def test_attack_by_shards_and_cells(spark, monkeypatch):
+    rng = random.Random(12)
+    rows = []
+    for i in range(1, 71):
+        x, y = rng.randrange(12), rng.randrange(12)
+        rows.append((i, None, None, x, y, x + rng.randrange(3), y + rng.randrange(3)) if i % 3 else (i, x, y, None, None, None, None))
+    items = spark.createDataFrame(rows, "pub_id bigint, x int, y int, x0 int, y0 int, x1 int, y1 int")
+    sites = [(i, rng.randrange(20), rng.randrange(20)) for i in range(9)]
+    expected = {}
+    for i, sx, sy in sites:
+        d2 = []
+        for _, x, y, x0, y0, x1, y1 in rows:
+            x0, y0, x1, y1 = (x, y, x, y) if x0 is None else (x0, y0, x1, y1)
+            d2.append(max(x0 - sx, sx - x1, 0) ** 2 + max(y0 - sy, sy - y1, 0) ** 2)
+        expected[i] = d2.count(min(d2))
+    schedule = spark.createDataFrame(sites, "site_id bigint, x int, y int")
+    for shard, cell in ((18, 64), (4, 3), (2, 1)):
+        monkeypatch.setattr(audit, "SHARD_BITS", shard)
+        monkeypatch.setattr(audit, "CELL", cell)
+        got = audit._nearest_items(pd.DataFrame({"x0": [3, 5, 3], "y0": 0, "x1": [3, 5, 3], "y1": 0}), pd.DataFrame({"site_id": [1], "sx": [4], "sy": [0]}))
+        assert got.to_numpy().tolist() == [[1, 1, 3]]
+        assert {r.site_id: r.candidates for r in audit.linkage_attack(items, schedule).collect()} == expected
+
+
+def test_first_column_holds_no_sequence_of_all_slacks(spark):
+    u, t = surface.example(spark, *_draw(12, 2, 13))
+    plan = bichrom.first_column(u, t, 300_000, 2, 3)._jdf.queryExecution().optimizedPlan().toString()
+    assert len(plan) < 100_000
+
+
+def test_cells_are_counted_without_solving(spark, monkeypatch):
+    monkeypatch.setattr(bichrom, "MAX_CELLS", 1)
+    r = catalog.queries()["q_ordered_cells"](spark, SF).head()
+    points = spark.read.parquet(f"{SF}/orders.parquet").count()
+    assert r.cells % r.column_cells == 0 and 0 < r.cells // r.column_cells < points // 50
+    assert r.column_cells == points - r.cells // r.column_cells + 1 - 5 * (r.cells // r.column_cells)
+    with pytest.raises(InfeasibleAnonymity):
+        bichrom.count_cells(surface.example(spark, *_draw(3, 2, 1))[1], 3, 2, 2)
+
+
+def test_grids_with_sql_do_not_depend_on_the_tables(spark, monkeypatch):
+    asked = []
+    monkeypatch.setattr(workloads, "run", lambda s, d, w, m: asked.append(w.full) or [])
+    catalog.queries()["q_w8"](spark, "anywhere")
+    assert asked == [[("price_date_orders", 10_000, 200, 5), ("value_clock_events", 9803, 196, 5), ("embedding_plane", 483, 16, 5)]]
+
+
+def test_the_entry_gives_a_region_for_each_site(spark):
+    import __spark_entry__ as e
+
+    assert e.entry(spark).select("site_id").distinct().count() == 20
