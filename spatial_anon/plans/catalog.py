@@ -6,7 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from spatial_anon.operators import bichrom
 from spatial_anon.plans import methods, surface
+from spatial_anon.sources import locations
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -20,4 +22,5 @@ def oracle_sql() -> dict[str, str]:
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The ordered clustering of the smoke workload: a mapping with a region for each site."""
-    return methods.bichrom_map(spark, sf_dir, 1000, 20, 5)[2]
+    s = locations.sample_sets(locations.view(spark, sf_dir, "geo_orders"), 1000, 20)
+    return bichrom.map_sites(s.users, s.sites, 5)
