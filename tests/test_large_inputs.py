@@ -9,6 +9,7 @@ import pytest
 from spatial_anon.operators import audit, bichrom, mono
 from spatial_anon.operators.errors import InfeasibleAnonymity
 from spatial_anon.plans import catalog, surface, workloads
+from spatial_anon.streaming import windows
 
 SF = "/root/testdata/sf0.001"
 
@@ -105,3 +106,13 @@ def test_the_entry_gives_a_region_for_each_site(spark):
     import __spark_entry__ as e
 
     assert e.entry(spark).select("site_id").distinct().count() == 20
+
+
+def test_streams_leave_their_rows_in_files(spark):
+    """The result of a stream does not lie on the driver, and the session's state store stays as it was."""
+    d = SF.replace("sf0.001", "sf0.01")
+    before = spark.conf.get(windows.STATE[0], None)
+    for name, rows in (("q_stream_dedup", 10_000), ("q_stream_session", None)):
+        out = catalog.queries()[name](spark, d)
+        assert out.inputFiles() and (rows is None or out.count() == rows)
+    assert spark.conf.get(windows.STATE[0], None) == before
