@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import staged
@@ -87,26 +87,43 @@ def _founders(lines: DataFrame, similarity: float) -> tuple[DataFrame, DataFrame
 def _joining(spread: DataFrame, found: DataFrame, similarity: float) -> DataFrame:
     """line_hash of lines that agree with a template which others founded.
 
-    A template's constants are the tokens that nine tenths of its founders share. A line is held
-    against the largest template that has one of its tokens as a constant, for each token: at most
-    as many templates as it has places, however many there are.
+    A template's constants are the tokens that nine tenths of its founders share. Templates of the
+    same constants are one, and so are lines that hold the same constants of their leaf. The constants
+    of a leaf are put in one order, those of few templates first. Where a line with c of them agrees
+    with a template of d in m places, one of the line's c - m + 1 first is among the template's
+    d - m + 1 first, so these alone decide which of them are held against each other.
     """
     kinds = found.groupBy("template").agg(F.count(F.lit(1)).alias("kinds"))
     constant = (
         spread.join(found, "line_hash")
-        .groupBy("template", "leaf", "place", "token")
+        .groupBy("template", "leaf", "n", "place", "token")
         .agg(F.count(F.lit(1)).alias("same"))
         .join(kinds, "template")
         .filter(F.col("same") >= 0.9 * F.col("kinds"))
     )
-    constant = staged(constant, "line-constants")
-    largest = constant.groupBy("leaf", "place", "token").agg(F.max_by("template", F.struct("kinds", "template")).alias("template"))
-    others = spread.join(found, "line_hash", "left_anti")
-    asked = others.join(largest, ["leaf", "place", "token"]).select("template", "line_hash").distinct()
-    have = others.groupBy("line_hash", "n").agg(F.map_from_entries(F.collect_list(F.struct("place", "token"))).alias("at"))
-    wanted = constant.groupBy("template").agg(F.collect_list(F.struct("place", "token")).alias("t"))
-    agree = F.size(F.filter("t", lambda t: F.try_element_at(F.col("at"), t["place"]) == t["token"]))
-    return asked.join(have, "line_hash").join(wanted, "template").filter(agree >= _must(similarity)).select("line_hash")
+    at = ["leaf", "place", "token"]
+
+    def sets(rows: DataFrame, key: str, name: str) -> DataFrame:
+        """leaf, n, t and a hash of each set t of constants; what has the same set is one for the search."""
+        own = rows.groupBy(key, "leaf", "n").agg(F.sort_array(F.collect_list(F.struct("place", "token"))).alias("t"))
+        return own.filter(F.size("t") >= _must(similarity)).withColumn(name, F.xxhash64("leaf", "t"))
+
+    def first(rows: DataFrame, key: str) -> DataFrame:
+        """The first constants of each set, one more than may disagree."""
+        own = Window.partitionBy(key)
+        each = rows.select(key, "leaf", "n", F.explode("t").alias("e")).select(key, "leaf", "n", "e.place", "e.token").join(common, at)
+        each = each.withColumns({"p": F.row_number().over(own.orderBy("templates", "place", "token")), "c": F.count(F.lit(1)).over(own)})
+        return each.filter(F.col("p") <= F.col("c") - _must(similarity) + 1).select(key, *at)
+
+    wanted = staged(sets(constant, "template", "wanted").dropDuplicates(["wanted"]).select("wanted", "leaf", "n", "t"), "line-constants")
+    common = wanted.select("leaf", F.explode("t").alias("e")).groupBy("leaf", F.col("e.place").alias("place"), F.col("e.token").alias("token")).agg(F.count(F.lit(1)).alias("templates"))
+    others = spread.join(found, "line_hash", "left_anti").join(common, at, "left_semi")
+    lines = staged(sets(others, "line_hash", "have").select("line_hash", "have", "leaf", "n", "t"), "line-sets")
+    have = lines.dropDuplicates(["have"]).select("have", "leaf", "n", "t")
+    asked = first(have, "have").join(first(wanted, "wanted"), at).select("have", "wanted").distinct()
+    both = asked.join(have.select("have", "n", "t"), "have").join(wanted.select("wanted", F.col("t").alias("w")), "wanted")
+    agreed = both.filter(F.size(F.array_intersect("t", "w")) >= _must(similarity)).select("have")
+    return lines.join(agreed, "have", "left_semi").select("line_hash")
 
 
 def _of_enough_texts(members: DataFrame, template: str, held: DataFrame, sure: DataFrame, min_docs: int) -> DataFrame:
