@@ -116,3 +116,18 @@ def test_streams_leave_their_rows_in_files(spark):
         out = catalog.queries()[name](spark, d)
         assert out.inputFiles() and (rows is None or out.count() == rows)
     assert spark.conf.get(windows.STATE[0], None) == before
+
+
+def test_the_source_and_the_curve_take_given_tables(spark):
+    orders = spark.read.parquet(f"{SF}/orders.parquet").count()
+    for name in ("q_point_source", "q_example_curve"):
+        out = catalog.queries()[name](spark, SF)
+        assert out.count() == orders and "orders" in catalog.oracle_sql()[name]
+    step = lambda v: (v * 1103515245 + 12345) % 2147483648
+    for r in catalog.queries()["q_point_source"](spark, SF).limit(20).collect():
+        x = step(r.id % surface.POINTS)
+        assert (r.x, r.y, r.wkt) == (x >> 15, step(x) >> 15, f"POINT({x >> 15} {step(x) >> 15})")
+    # The worked example's order.
+    known = spark.createDataFrame([(1, 0, 5), (6, 1, 6), (3, 2, 7), (5, 4, 5), (2, 5, 2), (4, 6, 0)], "id bigint, x int, y int")
+    wide = known.selectExpr("id", "x << 13 AS x", "y << 13 AS y")
+    assert {r.user_id: r["rank"] for r in surface.coarse(wide).collect()} == {1: 1, 6: 2, 3: 3, 5: 4, 2: 5, 4: 6}
