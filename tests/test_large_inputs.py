@@ -6,7 +6,7 @@ import numpy as np
 import pandas as pd
 import pytest
 
-from spatial_anon.operators import audit, bichrom, mono
+from spatial_anon.operators import audit, baselines, bichrom, mono
 from spatial_anon.operators.errors import InfeasibleAnonymity
 from spatial_anon.plans import catalog, surface, workloads
 from spatial_anon.streaming import windows
@@ -131,3 +131,30 @@ def test_the_source_and_the_curve_take_given_tables(spark):
     known = spark.createDataFrame([(1, 0, 5), (6, 1, 6), (3, 2, 7), (5, 4, 5), (2, 5, 2), (4, 6, 0)], "id bigint, x int, y int")
     wide = known.selectExpr("id", "x << 13 AS x", "y << 13 AS y")
     assert {r.user_id: r["rank"] for r in surface.coarse(wide).collect()} == {1: 1, 6: 2, 3: 3, 5: 4, 2: 5, 4: 6}
+
+
+def test_nearest_users_by_shards(spark, monkeypatch):
+    """A crowded place sends no more than `count` users a site and shard; lists longer than a shard, ties and long turns come out whole."""
+    crowd = pd.DataFrame({"user_rank": range(1, 5001), "ux": 7, "uy": 7})
+    sites = pd.DataFrame({"site_id": [1, 2], "sx": [7, 900], "sy": [7, 7], "bound": [None, 5]})
+    assert baselines._nearest_in_shard(3)(crowd, sites)[["site_id", "user_rank", "d2"]].to_numpy().tolist() == [[1, 1, 0], [1, 2, 0], [1, 3, 0]]
+    users, places = _draw(60, 7, 15)
+    u, t = surface.example(spark, users, places)
+    at = {r["rank"]: (r.x, r.y) for r in u.collect()}
+    turns = {o: [r.site_id for r in baselines.site_order(t, o).orderBy("turn", "site_id").collect()] for o in ("given", "curve", "random")}
+    monkeypatch.setattr(baselines, "SHARD_BITS", 3)
+    monkeypatch.setattr(baselines, "FIRST", 1)
+    near = {s: sorted(((ux - x) ** 2 + (uy - y) ** 2, r) for r, (ux, uy) in at.items()) for s, x, y in places}
+    for count in (1, 5, 20, 60):
+        got = {}
+        for r in baselines.nearest(t, u, count).orderBy("place").collect():
+            got.setdefault(r.site_id, []).append((r.d2, r.user_rank))
+        assert got == {s: v[:count] for s, v in near.items()}
+    lists = baselines.first_lists(u, t, 8)
+    for order, sequence in turns.items():
+        taken, expected = set(), set()
+        for s in sequence:
+            own = [r for _, r in near[s] if r not in taken][:8]
+            taken.update(own)
+            expected |= {(s, r) for r in own}
+        assert {(r.site_id, r["rank"]) for r in baselines.nearest_users(u, t, 8, order, lists=lists).collect()} == expected
