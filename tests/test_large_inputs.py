@@ -158,3 +158,23 @@ def test_nearest_users_by_shards(spark, monkeypatch):
             taken.update(own)
             expected |= {(s, r) for r in own}
         assert {(r.site_id, r["rank"]) for r in baselines.nearest_users(u, t, 8, order, lists=lists).collect()} == expected
+
+
+def test_the_pruned_clustering_is_that_of_the_whole_matrix(spark, monkeypatch):
+    """Same slacks, ties alike, for any sizes of cells and reach; and no limit of cells holds it up."""
+    rng = np.random.default_rng(16)
+    for i in range(300):
+        for name, of in (("CELL", (1, 2, 8)), ("CELLS", (1, 2, 4)), ("REACH", (0, 1, 3, 10))):
+            monkeypatch.setattr(bichrom, name, int(rng.choice(of)))
+        k, m, side = int(rng.integers(1, 5)), int(rng.integers(1, 10)), int(rng.choice((3, 8, 1000)))
+        n = k * m + int(rng.integers(0, 60))
+        uh, sh = (np.sort(rng.integers(0, side * side, c)) for c in (n, m))
+        # Places along the curve, or anywhere.
+        at = [uh % side, uh // side, uh, sh % side, sh // side, sh] if i % 2 else [*rng.integers(0, side, (2, n)), uh, *rng.integers(0, side, (2, m)), sh]
+        for cost in ("area", "extent"):
+            whole, pruned = bichrom.solve(*at, k, cost), bichrom.solve_pruned(*at, k, cost)
+            assert whole[0].tolist() == pruned[0].tolist() and whole[1:] == pruned[1:]
+    u, t = surface.example(spark, *_draw(40, 4, 17))
+    expected = sorted(bichrom.map_sites(u, t, 3, memory="bitmap").collect())
+    monkeypatch.setattr(bichrom, "MAX_CELLS", 1)
+    assert sorted(bichrom.map_sites(u, t, 3).collect()) == expected
