@@ -1,6 +1,7 @@
 """What large tables need of the searches: shards of items and parts of sites, against the plain result."""
 
 import random
+import threading
 
 import numpy as np
 import pandas as pd
@@ -178,3 +179,20 @@ def test_the_pruned_clustering_is_that_of_the_whole_matrix(spark, monkeypatch):
     expected = sorted(bichrom.map_sites(u, t, 3, memory="bitmap").collect())
     monkeypatch.setattr(bichrom, "MAX_CELLS", 1)
     assert sorted(bichrom.map_sites(u, t, 3).collect()) == expected
+
+
+def test_windows_are_published_side_by_side(spark, tmp_path):
+    """Two windows wait for one another; an error in one of them is not lost."""
+    both = threading.Barrier(2)
+
+    def publish(rows):
+        both.wait(60)
+        return rows.groupBy().count()
+
+    at = lambda m: f"2024-01-01 00:{m}:00"
+    spark.createDataFrame([(i, at(m)) for i, m in enumerate((10, 15, 30))], "event_id bigint, ts string").selectExpr("event_id", "timestamp(ts) AS ts").write.parquet(f"{tmp_path}/in")
+    stream = lambda: spark.readStream.schema("event_id bigint, ts timestamp").parquet(f"{tmp_path}/in")
+    done = windows.publish_windows(stream(), publish, "20 minutes", f"{tmp_path}/out", flush=False, late="-20 minutes")
+    assert sorted(r["count"] for r in done.published.collect()) == [1, 2]
+    with pytest.raises(Exception, match="no boxes"):
+        windows.publish_windows(stream(), lambda rows: (_ for _ in ()).throw(RuntimeError("no boxes")), "20 minutes", f"{tmp_path}/bad", flush=True)
