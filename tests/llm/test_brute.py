@@ -231,3 +231,14 @@ def test_pipeline(spark, tmp_path):
             assert r.start == at and r.ids_crc32 == zlib.crc32(ids[at : at + r.length].tobytes())
             at += r.length
         assert at == len(ids)
+
+
+def test_keys_of_the_same_sets_are_compared_once(spark):
+    from spatial_anon.llm import ngram_join
+
+    member = lambda key, sets: [(key, s, -s, small, s % 2) for s, small in sets]
+    same, other = [(1, True), (2, False), (3, True)], [(1, True), (2, True), (3, True)]
+    # 50 has the members of 40 as a set, one of them twice; 60 has one component only.
+    rows = member(10, same) + member(20, same[::-1]) + member(30, other) + member(40, [(1, True), (2, True)]) + member(50, [(1, True), (1, True), (2, True)]) + member(60, [(1, True), (3, True)])
+    got = ngram_join._different(spark.createDataFrame(rows, "key bigint, sa bigint, sb bigint, small boolean, comp bigint"))
+    assert sorted(tuple(r) for r in got.collect()) == [(10, 3), (30, 3), (40, 2), (50, 3)]
